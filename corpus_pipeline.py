@@ -4,16 +4,43 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from edgemine.llm import near_dup
+from edgemine.llm import mixing, near_dup, pieces, quality, secrets
 from edgemine.session import table, written
 
 
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that fail the base rule or lie beyond their group's fences go."""
+    return quality.accepted(docs)
+
+
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near copies stays (five-word shingles, similarity 0.8 or more)."""
     return near_dup.deduplicated(docs, n=5, percent=80)
 
 
-STAGES = [("near-dedup", near_dedup)]
+def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Secrets are masked; every document stays."""
+    return secrets.redacted(docs)
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents occur as often as the mix of sources uses them."""
+    return mixing.repeated(docs)
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Each document with its token ids."""
+    return pieces.encoded(docs)
+
+
+STAGES = [
+    ("quality rules", quality_rules),
+    ("near-dedup", near_dedup),
+    ("secret scan", secret_scan),
+    ("mix", mix),
+    ("encode", encode),
+]
+#: Set similarity over components, a trained forest and a tokenizer have no SQL form; the tests compare with brute force.
 ORACLE_SQL = None
 
 
@@ -22,5 +49,5 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for k, (name, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if k < len(STAGES) - 1:
-            docs = written(docs, f"stage-{name}")
+            docs = written(docs, f"stage-{name.replace(' ', '-')}")
     return docs

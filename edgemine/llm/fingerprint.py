@@ -35,11 +35,13 @@ def paragraphs(text) -> Column:
     return F.regexp_extract_all(text, F.lit(r"[^.!?\n]+[.!?\n]*|[.!?\n]+"), F.lit(0))
 
 
-def summed(items: Column) -> Column:
-    """Fingerprint (array of 5 + LONGS longs) of an array of paragraphs."""
+def _hashes(items, seed: int) -> Column:
+    return F.transform(items, lambda p: F.xxhash64(p, F.lit(seed)))
+
+
+def _sums(a, b) -> Column:
+    """The fingerprint (5 + LONGS longs) from the two hashes of every paragraph."""
     zero, low = F.lit(0).cast("bigint"), F.lit(0xFFFFFFFF).cast("bigint")
-    a = F.transform(items, lambda p: F.xxhash64(p, F.lit(1)))
-    b = F.transform(items, lambda p: F.xxhash64(p, F.lit(2)))
 
     def total(hashes, part):
         return F.aggregate(hashes, zero, lambda acc, h: acc.bitwiseAND(F.lit(_MODULUS)) + part(h))
@@ -48,7 +50,19 @@ def summed(items: Column) -> Column:
     halves = [total(x, part) for x in (a, b) for part in (lambda h: h.bitwiseAND(low), lambda h: F.shiftrightunsigned(h, 32))]
     lanes = [total(a, lambda h, k=k: F.shiftrightunsigned(h, k).bitwiseAND(spread)) for k in range(WIDTH)]
     top = total(a, lambda h: F.shiftrightunsigned(h, 63))
-    return F.transform(F.array(F.size(items).cast("bigint"), *halves, *lanes, top), lambda v: v.bitwiseAND(F.lit(_MODULUS)))
+    return F.transform(F.array(F.size(a).cast("bigint"), *halves, *lanes, top), lambda v: v.bitwiseAND(F.lit(_MODULUS)))
+
+
+def summed(items: Column) -> Column:
+    """Fingerprint of an array of paragraphs."""
+    return _sums(_hashes(items, 1), _hashes(items, 2))
+
+
+def with_fingerprint(df: DataFrame, text: str, name: str) -> DataFrame:
+    """``df`` with the fingerprint of a text column; each step is a column of its own, so that it is computed once."""
+    df = df.withColumn("_items", paragraphs(F.coalesce(F.col(text).cast("string"), F.lit(""))))
+    df = df.withColumn("_a", _hashes("_items", 1)).withColumn("_b", _hashes("_items", 2)).drop("_items")
+    return df.withColumn(name, _sums(F.col("_a"), F.col("_b"))).drop("_a", "_b")
 
 
 def joined(x: Column, y: Column, sign: int = 1) -> Column:
@@ -69,18 +83,20 @@ def _signed(fingerprint: Column) -> Column:
 
 def likeness(x: Column, y: Column) -> Column:
     """0 to 1: cosine of the two lane vectors; 1 for equal fingerprints."""
+    return _likeness(x, y, _signed(x), _signed(y))
+
 
-    def dot(p, q):
-        return F.aggregate(F.zip_with(p, q, lambda u, v: u.cast("double") * v), F.lit(0.0), lambda acc, v: acc + v)
+def _likeness(x, y, p, q) -> Column:
+    def dot(u, v):
+        return F.aggregate(F.zip_with(u, v, lambda s, t: s.cast("double") * t), F.lit(0.0), lambda acc, s: acc + s)
 
-    p, q = _signed(x), _signed(y)
     size = F.sqrt(dot(p, p)) * F.sqrt(dot(q, q))
     return F.when(x == y, 1.0).when(size > 0, F.greatest(F.lit(0.0), F.least(F.lit(1.0), dot(p, q) / size))).otherwise(0.0)
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
     """``docs`` with ``fingerprint``."""
-    return docs.withColumn("fingerprint", summed(paragraphs(F.coalesce(F.col("text").cast("string"), F.lit("")))))
+    return with_fingerprint(docs, "text", "fingerprint")
 
 
 def bucketed(docs: DataFrame) -> DataFrame:
@@ -135,13 +151,17 @@ def compared(docs: DataFrame) -> DataFrame:
     half = F.floor(n / 2).cast("int")
     edited = F.concat(F.substr("text", F.lit(1), n - half), F.substr("next_text", F.lit(1), half))
     met = met.select("doc_id", n.cast("long").alias("n_chars"), "fingerprint", "next_fingerprint", edited.alias("edited"))
-    met = met.withColumn("edited_fingerprint", summed(paragraphs(F.col("edited"))))
+    met = with_fingerprint(met, "edited", "edited_fingerprint")
+    for name in ("fingerprint", "edited_fingerprint", "next_fingerprint"):
+        met = met.withColumn(f"_{name}", _signed(F.col(name)))
     return met.select(
         "doc_id",
         "n_chars",
         F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"),
         as_text(F.col("fingerprint")).alias("fingerprint"),
         as_text(F.col("edited_fingerprint")).alias("edited_fingerprint"),
-        likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"),
-        likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"),
+        *(
+            _likeness(F.col("fingerprint"), F.col(other), F.col("_fingerprint"), F.col(f"_{other}")).alias(name)
+            for name, other in (("near_edited", "edited_fingerprint"), ("near_next", "next_fingerprint"))
+        ),
     )

@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from edgemine.llm import fingerprint, mixing, near_dup, pieces, quality, repeats, url_filter
+from edgemine.llm import chat, fingerprint, main_text, mixing, near_dup, pieces, quality, repeats, secrets, url_filter
 from edgemine.session import table
 
 #: The rules of the URL query: host, path, verdict.
@@ -36,6 +37,18 @@ def op4_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprint.compared(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op5_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return main_text.extracted(table(spark, sf_dir, "pages")).withColumn("n_chars", F.length("text").cast("long"))
+
+
+def op6_chat_preferences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.preferences(chat.branches(table(spark, sf_dir, "conversations")))
+
+
+def op7_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.findings(table(spark, sf_dir, "documents"))
+
+
 def op8_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"), n=2, percent=80)
 
@@ -49,7 +62,7 @@ def op10_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    found = (op1_url_filter, op2_mixing, op3_quality_rules, op4_fingerprints, op8_near_duplicates, op9_repeats, op10_pieces)
+    found = (op1_url_filter, op2_mixing, op3_quality_rules, op4_fingerprints, op5_main_text, op6_chat_preferences, op7_secrets, op8_near_duplicates, op9_repeats, op10_pieces)
     return {q.__name__: q for q in found}
 
 
@@ -70,4 +83,4 @@ GROUP BY r, page_id
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_url_filter": OP1_SQL, "op2_mixing": mixing.SQL}
+    return {"op1_url_filter": OP1_SQL, "op2_mixing": mixing.SQL, "op6_chat_preferences": chat.SQL}
