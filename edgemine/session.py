@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -38,6 +40,14 @@ def written(df: DataFrame, label: str) -> DataFrame:
     return again
 
 
+def settle(spark: SparkSession) -> None:
+    """Let the context cleaner free the shuffle files of steps that have ended."""
+    for _ in range(2):  # the first frees plans, the second what only they held
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.2)
+
+
 def dropped(df: DataFrame) -> None:
     """Delete a table made by :func:`written` once nothing will read it again."""
     path = getattr(df, "_edgemine_path", None)
