@@ -30,14 +30,10 @@ def branches(turns: DataFrame) -> DataFrame:
     c, t = F.col("conv_id"), F.col("turn")
     other = c.bitwiseXOR(F.lit(1).cast("long"))
     cut = lambda x: F.lit(1) + F.pmod(x, F.lit(3))
-    uses = F.array(
-        F.struct(c.alias("pair_id"), F.lit(True).alias("chosen")),
-        F.when(t < cut(c), F.struct(c, F.lit(False))),
-        F.when(t >= cut(other), F.struct(other, F.lit(False))),
-    )
+    use = lambda pair, chosen: F.struct(pair.alias("pair_id"), F.lit(chosen).alias("chosen"))
+    uses = F.array(use(c, True), F.when(t < cut(c), use(c, False)), F.when(t >= cut(other), use(other, False)))
     rows = turns.select("turn", "role", "text", F.explode(F.filter(uses, lambda u: u.isNotNull())).alias("u"))
-    rows = rows.select("u.pair_id", "u.chosen", "turn", "role", "text")
-    return rows
+    return rows.select("u.pair_id", "u.chosen", "turn", "role", "text")
 
 
 def _rendered(turns):
@@ -107,13 +103,13 @@ met AS (
 common AS (SELECT pair_id, coalesce(min(CASE WHEN NOT same THEN i END) - 1, max(i)) AS n FROM met GROUP BY pair_id),
 placed AS (
   SELECT l.*, n, i > n AS late,
-         CAST(coalesce(sum(length(head || tail)) OVER (PARTITION BY l.pair_id, side, i > n ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS at
+         CAST(coalesce(sum(length(head || tail)) OVER (PARTITION BY l.pair_id, side, i > n ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS begin_at
   FROM lines l JOIN common USING (pair_id))
 SELECT pair_id, any_value(n) AS n_common,
        coalesce(string_agg(head || tail, '' ORDER BY i) FILTER (side AND NOT late), '') AS prompt,
        coalesce(string_agg(head || tail, '' ORDER BY i) FILTER (side AND late), '') AS chosen,
-       coalesce(string_agg((at + length(head)) || ':' || (at + length(head || tail)), ';' ORDER BY i) FILTER (side AND late AND role = 'assistant'), '') AS chosen_spans,
+       coalesce(string_agg((begin_at + length(head)) || ':' || (begin_at + length(head || tail)), ';' ORDER BY i) FILTER (side AND late AND role = 'assistant'), '') AS chosen_spans,
        coalesce(string_agg(head || tail, '' ORDER BY i) FILTER (NOT side AND late), '') AS rejected,
-       coalesce(string_agg((at + length(head)) || ':' || (at + length(head || tail)), ';' ORDER BY i) FILTER (NOT side AND late AND role = 'assistant'), '') AS rejected_spans
+       coalesce(string_agg((begin_at + length(head)) || ':' || (begin_at + length(head || tail)), ';' ORDER BY i) FILTER (NOT side AND late AND role = 'assistant'), '') AS rejected_spans
 FROM placed GROUP BY pair_id
 """

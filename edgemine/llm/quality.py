@@ -104,20 +104,22 @@ def measured(docs: DataFrame) -> DataFrame:
     """``docs`` with a struct column ``q`` of the counts, ratios and the base verdict."""
     s = docs.withColumn("q", _stats(F.col("text").cast("string")))
     count = {c: F.col(f"q.{c}") for c in STATS}
+    over = lambda top, bottom: F.when(F.col(f"q.{bottom}") > 0, F.expr(f"{top} div nullif(q.{bottom}, 0)")).otherwise(0).cast("long")
     ratios = {
-        "m_symbols": F.expr("1000 * q.n_symbols div q.word_chars"),
-        "m_dup_lines": F.expr("1000 * q.n_dup_lines div q.n_lines"),
-        "m_repeats": F.expr("1000 * q.n_repeat_words div q.n_words"),
-        "m_length": F.least(F.lit(1000), F.expr("10 * q.word_chars div q.n_words")),
+        "m_symbols": over("1000 * q.n_symbols", "word_chars"),
+        "m_dup_lines": over("1000 * q.n_dup_lines", "n_lines"),
+        "m_repeats": over("1000 * q.n_repeat_words", "n_words"),
+        "m_length": F.least(F.lit(1000), over("10 * q.word_chars", "n_words")),
     }
     failed = (count["n_words"] < 50) | (100 * count["n_repeat_words"] > 50 * count["n_words"])
-    return s.withColumn("q", F.struct(*(v.alias(c) for c, v in count.items()), *(F.coalesce(v, F.lit(0)).cast("long").alias(k) for k, v in ratios.items()), failed.alias("base_failed")))
+    return s.withColumn("q", F.struct(*(v.alias(c) for c, v in count.items()), *(v.alias(k) for k, v in ratios.items()), failed.alias("base_failed")))
 
 
 def sketches(measured_docs: DataFrame) -> DataFrame:
     """``(lang, source, metric, bin, n)`` over the documents that pass the base rule; merging adds n."""
     passed = measured_docs.where("not q.base_failed").select("lang", "source", *(F.col(f"q.{m}").alias(m) for m in FENCES))
-    return passed.groupBy("lang", "source", F.explode(F.create_map(*(x for m in FENCES for x in (F.lit(m), F.col(m))))).alias("metric", "bin")).agg(F.count(F.lit(1)).alias("n"))
+    each = passed.select("lang", "source", F.explode(F.create_map(*(x for m in FENCES for x in (F.lit(m), F.col(m))))).alias("metric", "bin"))
+    return each.groupBy("lang", "source", "metric", "bin").agg(F.count(F.lit(1)).alias("n"))
 
 
 def _quantiles(sketch: DataFrame, keys: list[str]) -> DataFrame:

@@ -138,8 +138,8 @@ def scanned(docs: DataFrame, forest=None, least: float = 0.5) -> DataFrame:
     cut = F.split(F.regexp_replace(text, f"({CANDIDATE})", "\x01$1\x01"), "\x01", -1)
     parts = docs.withColumn("_parts", F.when(text.rlike(CANDIDATE), cut))
     sizes = F.transform("_parts", lambda p: F.length(p))
-    ends = F.aggregate(sizes, F.array().cast("array<int>"), lambda acc, n: F.concat(acc, F.array(F.coalesce(F.element_at(acc, -1), F.lit(0)) + n)))
-    parts = parts.withColumn("_ends", F.when(F.size("_parts") > 0, F.concat(F.array(F.lit(0)), ends)))
+    ends = F.aggregate(sizes, F.array(F.lit(0)), lambda acc, n: F.concat(acc, F.array(F.element_at(acc, -1) + n)))
+    parts = parts.withColumn("_ends", F.when(F.size("_parts") > 0, ends))
     odd = F.when(F.size("_parts") > 2, F.sequence(F.lit(2), F.size("_parts") - 1, F.lit(2))).otherwise(F.array().cast("array<int>"))
 
     def seen(i):
