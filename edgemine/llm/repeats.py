@@ -31,12 +31,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from edgemine.llm.words import CHUNK, U, bytes_of, chunks, mix, powers, prefix
-from edgemine.session import dropped, written
+from edgemine.session import settle, written
 
 GRAM = 40
 #: A piece of a very long document, and the bits that hold a position in it.
 SEGMENT, MASK = 1 << 22, U((1 << 23) - 1)
 LAST = (1 << 63) - 1
+#: A run of windows is one number: first start * SPAN + number of windows.
+SPAN = 1 << 24
 
 
 class LevelFamily:
@@ -137,7 +139,16 @@ def _out(key, ctx, doc, pos):
 
 
 def _late(doc: np.ndarray, pos: np.ndarray):
-    """Rows that need no more comparing, spread evenly; their pos is even, that of open entries odd."""
+    """Runs that need no more comparing, joined where they touch and spread evenly; their pos is even, that of open entries odd."""
+    if len(doc):
+        order = np.lexsort((pos, doc))
+        doc, pos = doc[order], pos[order]
+        other = np.concatenate([[False], doc[1:] != doc[:-1]])
+        shift = np.cumsum(other) << 40
+        begin, end = pos // SPAN + shift, np.maximum.accumulate(pos // SPAN + pos % SPAN + shift)
+        new = np.concatenate([[True], (begin[1:] > end[:-1]) | other[1:]])
+        last = np.append(np.flatnonzero(new)[1:] - 1, len(pos) - 1)
+        doc, pos = doc[new], (begin[new] - shift[new]) * SPAN + end[last] - begin[new]
     return _out(mix(doc.view(np.uint64) * U(31) + pos.view(np.uint64)), np.zeros(len(doc), np.uint64), doc, pos * 2)
 
 
@@ -149,7 +160,7 @@ def _index(length: int, gram: int):
             data, offs = bytes_of(batch.column(1))
             for i, j in chunks(offs):
                 for row, start, span, suffix, whole in suffix_runs(data[offs[i] : offs[j]], offs[i : j + 1] - offs[i], length, gram):
-                    doc, pos = ids[i + row], start * 128 + span
+                    doc, pos = ids[i + row], start * SPAN + span
                     yield _late(*family.add([mix(suffix * U(3) + whole), doc, pos, suffix, whole]))
         for _, doc, pos, suffix, whole in family.entries():
             for a in range(0, len(doc), 100_000):
@@ -210,13 +221,13 @@ def _windows(length: int):
             data, offs = bytes_of(batch.column(1))
             for row, runs in enumerate(batch.column(2)):
                 pos = np.unique(runs.values.to_numpy(zero_copy_only=False))
-                start, span = pos // 128, pos % 128
+                start, span = pos // SPAN, pos % SPAN
                 total = int(span.sum())
                 at = np.repeat(start - np.concatenate([[0], np.cumsum(span)[:-1]]), span) + np.arange(total)
                 text = data[offs[row] : offs[row + 1]]
                 sums, (_, inv) = prefix(text), powers(len(text) + 1)
                 mark = mix((sums[at + length] - sums[at]) * inv[at])
-                yield _late(*family.add([mark, np.full(total, ids[row]), at * 128 + 1]))
+                yield _late(*family.add([mark, np.full(total, ids[row]), at * SPAN + 1]))
         for mark, doc, pos in family.entries():
             for a in range(0, len(doc), 100_000):
                 b = a + 100_000
@@ -228,7 +239,7 @@ def _windows(length: int):
 def _joined(runs: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
     """Begin and end of maximal removed runs."""
     pos = np.unique(runs)
-    begin, end = pos // 128, pos // 128 + pos % 128 - 1 + length
+    begin, end = pos // SPAN, pos // SPAN + pos % SPAN - 1 + length
     end = np.maximum.accumulate(end)
     new = np.ones(len(pos), bool)
     new[1:] = begin[1:] > end[:-1]
@@ -243,7 +254,7 @@ def _sorted_by_key(entries: DataFrame) -> DataFrame:
 
 
 def repeated_ranges(docs: DataFrame, length: int = 100, gram: int = GRAM) -> DataFrame:
-    """``(doc, pos)``: window runs to remove, ``pos`` = first start * 128 + number of windows.
+    """``(doc, pos)``: window runs to remove, ``pos`` = first start * SPAN + number of windows.
 
     ``docs`` is ``(doc, text)`` with an ordering key without nulls.
     """
@@ -251,11 +262,11 @@ def repeated_ranges(docs: DataFrame, length: int = 100, gram: int = GRAM) -> Dat
         raise ValueError("length - gram must lie between 1 and 126")
     entries = docs.select("doc", "text").mapInArrow(_index(length, gram), ENTRIES)
     met = written(_sorted_by_key(entries).mapInArrow(_meet, RANGES), "met")
-    docs.sparkSession.sparkContext._jvm.System.gc()  # frees the shuffle files of the step that ended
+    settle(docs.sparkSession)
     runs = met.where("open = 1").groupBy("doc").agg(F.collect_list("pos").alias("runs"))
     windows = docs.join(runs, "doc").select("doc", "text", "runs").mapInArrow(_windows(length), ENTRIES)
     late = written(_sorted_by_key(windows).mapInArrow(_meet, RANGES).where("open = 0"), "late-windows")
-    docs.sparkSession.sparkContext._jvm.System.gc()
+    settle(docs.sparkSession)
     return met.where("open = 0").unionByName(late).select("doc", "pos")
 
 
