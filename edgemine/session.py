@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import gc
+import os
+import shutil
 import tempfile
 import time
 import uuid
@@ -59,5 +61,18 @@ def dropped(df: DataFrame) -> None:
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def shipped(spark: SparkSession) -> None:
+    """Send the package to Python workers that could not import it by path."""
+    home = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    context = spark.sparkContext
+    reachable = os.getcwd() == home or home in os.environ.get("PYTHONPATH", "").split(os.pathsep)
+    if reachable or getattr(context, "_edgemine_shipped", False):
+        return
+    folder = tempfile.mkdtemp(prefix="edgemine-code-")  # the driver serves the archive from here
+    context.addPyFile(shutil.make_archive(f"{folder}/edgemine", "zip", home, "edgemine"))
+    context._edgemine_shipped = True
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    shipped(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")

@@ -2,12 +2,540 @@
 
 from __future__ import annotations
 
-FLAGSHIP = "seed_order_forest"
+from collections.abc import Callable
 
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-def queries() -> dict:
-    return {}
+from edgemine.functions.canonical import code_from_text, named_text
+from edgemine.model import Budget, LabeledGraph, ParallelPolicy
+from edgemine.operators import overlap, relational
+from edgemine.operators import support as supports
+from edgemine.operators.extend import Pattern, accepted_children, extend, materialize, register_extensions, seed_embeddings, seeds
+from edgemine.operators.prepare import graph_stats, incidence, labelled_edges, prune_edges
+from edgemine.plans import metrics, schedule
+from edgemine.plans.miner import live_edges, mine
+from edgemine.sources.builders import GRAPHS
+from edgemine.streaming import edges as streams
+
+FLAGSHIP = "mine_upper_order_forest_k2"
+SQL_GRAPHS = ("order_forest", "order_rings", "supply_net", "event_chain", "dialogue_chain")
+
+#: Edges of each stand-in graph as SQL: (comp, u, lu, le, v, lv), and its vertices (comp, u, lu).
+LINES = """lines AS (SELECT *, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity,
+  l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) AS n FROM lineitem)"""
+GRAPH_SQL = {
+    "order_forest": LINES
+    + """,
+v AS (SELECT c_custkey AS comp, 'c' || c_custkey AS u, 'C:' || c_mktsegment AS lu FROM customer
+  UNION ALL SELECT o_custkey, 'o' || o_orderkey, 'O:' || o_orderpriority FROM orders
+  UNION ALL SELECT o_custkey, 'l' || l_orderkey || '.' || n, 'L:' || l_returnflag || l_linestatus FROM lines JOIN orders ON l_orderkey = o_orderkey),
+g AS (SELECT o_custkey AS comp, 'c' || o_custkey AS u, 'C:' || c_mktsegment AS lu, 'placed' || o_orderstatus AS le, 'o' || o_orderkey AS v, 'O:' || o_orderpriority AS lv
+  FROM orders JOIN customer ON o_custkey = c_custkey
+  UNION ALL SELECT o_custkey, 'o' || o_orderkey, 'O:' || o_orderpriority, 'has', 'l' || l_orderkey || '.' || n, 'L:' || l_returnflag || l_linestatus
+  FROM lines JOIN orders ON l_orderkey = o_orderkey)""",
+    "order_rings": LINES
+    + """,
+v AS (SELECT o_orderkey AS comp, 'o' || o_orderkey AS u, 'O:' || o_orderpriority AS lu FROM orders
+  UNION ALL SELECT l_orderkey, 'l' || l_orderkey || '.' || n, 'L:' || l_returnflag || l_linestatus FROM lines),
+g AS (SELECT l_orderkey AS comp, 'o' || o_orderkey AS u, 'O:' || o_orderpriority AS lu, 'has' AS le, 'l' || l_orderkey || '.' || n AS v, 'L:' || l_returnflag || l_linestatus AS lv
+  FROM lines JOIN orders ON l_orderkey = o_orderkey
+  UNION ALL SELECT b.l_orderkey, 'l' || a.l_orderkey || '.' || a.n, 'L:' || a.l_returnflag || a.l_linestatus, 'next', 'l' || b.l_orderkey || '.' || b.n, 'L:' || b.l_returnflag || b.l_linestatus
+  FROM lines a JOIN lines b ON a.l_orderkey = b.l_orderkey AND b.n = a.n + 1)""",
+    "supply_net": """
+g AS (SELECT DISTINCT 0 AS comp, 'p' || l_partkey AS u, 'P:' || p_brand AS lu, 'supplies' AS le, 's' || l_suppkey AS v, 'S:' || n_name AS lv
+  FROM lineitem JOIN part ON l_partkey = p_partkey JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey),
+v AS (SELECT DISTINCT comp, u, lu FROM (SELECT comp, u, lu FROM g UNION ALL SELECT comp, v, lv FROM g))""",
+    "event_chain": """
+chain AS (SELECT *, lag(event_id) OVER w AS p, lag(event_type) OVER w AS pt FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
+v AS (SELECT user_id AS comp, 'e' || event_id AS u, event_type AS lu FROM events),
+g AS (SELECT user_id AS comp, 'e' || p AS u, pt AS lu, 'then' AS le, 'e' || event_id AS v, event_type AS lv FROM chain WHERE p IS NOT NULL)""",
+    "dialogue_chain": """
+turns AS (SELECT conv_id, turn, role || CAST(least(4, length(text) // 200) AS VARCHAR) AS lu FROM conversations),
+chain AS (SELECT *, lag(turn) OVER w AS p, lag(lu) OVER w AS pl FROM turns WINDOW w AS (PARTITION BY conv_id ORDER BY turn)),
+v AS (SELECT conv_id AS comp, conv_id || '.' || turn AS u, lu FROM turns),
+g AS (SELECT conv_id AS comp, conv_id || '.' || p AS u, pl AS lu, 'reply' AS le, conv_id || '.' || turn AS v, lu AS lv FROM chain WHERE p IS NOT NULL)""",
+}
+BOTH_WAYS = "w AS (SELECT comp, u, lu, le, v, lv, u || '>' || v AS e FROM g UNION ALL SELECT comp, v, lv, le, u, lu, u || '>' || v FROM g)"
+
+
+def _sql(graph: str, *ctes: str, body: str) -> str:
+    return "WITH " + ",\n".join([GRAPH_SQL[graph].strip(), *ctes]) + "\n" + body
+
+
+def _build(name: str) -> Callable[[SparkSession, str], LabeledGraph]:
+    return GRAPHS[name]
+
+
+def _named(df: DataFrame, graph: LabeledGraph, **columns: str) -> DataFrame:
+    """Label numbers of some columns replaced by names: ``column='v'`` or ``'e'``."""
+    for c, kind in columns.items():
+        names = graph.labels.where(F.col("kind") == kind).select(F.col("label").alias(c), F.col("name").alias(f"{c}_name"))
+        df = df.join(names, c).drop(c).withColumnRenamed(f"{c}_name", c)
+    return df
+
+
+def _gstats(name):
+    return lambda spark, sf_dir: graph_stats(_build(name)(spark, sf_dir))
+
+
+def _gstats_sql(name):
+    return _sql(
+        name,
+        "per AS (SELECT comp, count(*) AS n FROM g GROUP BY comp)",
+        body="""SELECT count(*) AS n_comps, min(n) AS min_edges, max(n) AS max_edges, round(avg(n), 4) AS avg_edges, CAST(sum(n) AS BIGINT) AS n_edges,
+  (SELECT count(*) FROM v) AS n_vertices, (SELECT count(DISTINCT lu) FROM v) AS n_vlabels, (SELECT count(DISTINCT le) FROM g) AS n_elabels FROM per""",
+    )
+
+
+def _degrees(name):
+    def query(spark, sf_dir):
+        g = _build(name)(spark, sf_dir)
+        d = incidence(g).groupBy("vid").agg(F.count(F.lit(1)).alias("degree"))
+        all_ = g.vertices.join(d, "vid", "left").groupBy("vlabel", F.coalesce("degree", F.lit(0)).alias("degree")).agg(F.count(F.lit(1)).alias("n_vertices"))
+        return _named(all_, g, vlabel="v").select(F.col("vlabel").alias("label"), "degree", "n_vertices")
+
+    return query
+
+
+def _degrees_sql(name):
+    return _sql(
+        name,
+        BOTH_WAYS,
+        "d AS (SELECT u, count(*) AS degree FROM w GROUP BY u)",
+        body="SELECT lu AS label, coalesce(degree, 0) AS degree, count(*) AS n_vertices FROM v LEFT JOIN d USING (u) GROUP BY ALL",
+    )
+
+
+def _components(name):
+    def query(spark, sf_dir):
+        g = _build(name)(spark, sf_dir)
+        v, e = g.vertices.groupBy("comp").agg(F.count(F.lit(1)).alias("n_vertices")), g.edges.groupBy("comp").agg(F.count(F.lit(1)).alias("n_edges"))
+        sizes = v.join(e, "comp", "left").select("n_vertices", F.coalesce("n_edges", F.lit(0)).alias("n_edges"))
+        return sizes.groupBy("n_vertices", "n_edges").agg(F.count(F.lit(1)).alias("n_comps"))
+
+    return query
+
+
+def _components_sql(name):
+    return _sql(
+        name,
+        "a AS (SELECT comp, count(*) AS n_vertices FROM v GROUP BY comp)",
+        "b AS (SELECT comp, count(*) AS n_edges FROM g GROUP BY comp)",
+        body="SELECT n_vertices, coalesce(n_edges, 0) AS n_edges, count(*) AS n_comps FROM a LEFT JOIN b USING (comp) GROUP BY ALL",
+    )
+
+
+def _labels(name):
+    return lambda spark, sf_dir: _build(name)(spark, sf_dir).labels
+
+
+def _labels_sql(name):
+    return _sql(
+        name,
+        body="""SELECT 'v' AS kind, CAST(row_number() OVER (ORDER BY lu) - 1 AS INTEGER) AS label, lu AS name FROM (SELECT DISTINCT lu FROM v)
+UNION ALL SELECT 'e', CAST(row_number() OVER (ORDER BY le) - 1 AS INTEGER), le FROM (SELECT DISTINCT le FROM g)""",
+    )
+
+
+def _seed(name):
+    def query(spark, sf_dir):
+        g = _build(name)(spark, sf_dir)
+        from edgemine.operators.prepare import seed_patterns
+
+        named = _named(seed_patterns(labelled_edges(g), 1), g, la="v", lb="v", le="e")
+        return named.select(F.least("la", "lb").alias("la"), "le", F.greatest("la", "lb").alias("lb"), "support")
+
+    return query
+
+
+def _seed_sql(name):
+    return _sql(name, body="SELECT least(lu, lv) AS la, le, greatest(lu, lv) AS lb, count(*) AS support FROM g GROUP BY ALL")
+
+
+def _level(spark, graph: LabeledGraph, k: int, min_freq: int = 1) -> tuple[list[Pattern], DataFrame]:
+    """All patterns of ``k`` edges and their embeddings, without a support measure in between."""
+    from edgemine.session import written
+
+    edges = written(labelled_edges(graph), "labelled-edges")
+    inc = written(incidence(graph, edges), "incidence")
+    patterns = seeds(edges, min_freq)
+    rows = seed_embeddings(spark, edges, patterns)
+    for _ in range(k - 1):
+        raw = extend(rows, inc, graph.forest)
+        children = accepted_children(register_extensions(raw).collect(), {p.pid: p for p in patterns}, "generating_parent", Budget())
+        patterns, rows = list(children.patterns.values()), written(materialize(raw, children), "embeddings")
+    return patterns, rows
+
+
+def _pattern_names(spark, graph: LabeledGraph, patterns: list[Pattern]) -> DataFrame:
+    names = graph.names()
+    return spark.createDataFrame([(p.pid, named_text(p.code, names)) for p in patterns], "pid bigint, pattern string")
+
+
+def _legs(spark, graph: LabeledGraph, patterns: list[Pattern]) -> DataFrame:
+    """Two-edge patterns as center and sorted legs, the form that the SQL uses."""
+    names = graph.names()
+    rows = []
+    for p in patterns:
+        center = next(x for x in (0, 1, 2) if sum(x in (i, j) for i, j, *_ in p.code) == 2)
+        legs = sorted(names["e"][le] + "~" + names["v"][lj if i == center else li] for i, j, li, le, lj in p.code)
+        label = next(li if i == center else lj for i, j, li, le, lj in p.code if center in (i, j))
+        rows.append((p.pid, names["v"][label], legs[0], legs[1]))
+    return spark.createDataFrame(rows, "pid bigint, center string, leg1 string, leg2 string")
+
+
+def _cherries(name):
+    """Two-edge patterns: embeddings, and the budget and image bounds per component, summed."""
+
+    def query(spark, sf_dir):
+        g = _build(name)(spark, sf_dir)
+        patterns, rows = _level(spark, g, 2)
+        per = supports.plain_bounds(rows, patterns).groupBy("pid").agg(F.sum("count").alias("n_emb"), F.sum("budget").alias("budget"), F.sum("image").alias("image"), F.sum(F.least("budget", "image")).alias("upper"))
+        return per.join(_legs(spark, g, patterns), "pid").select("center", "leg1", "leg2", "n_emb", "budget", "image", "upper")
+
+    return query
+
+
+CHERRIES = """c AS (SELECT a.comp, a.u, a.lu AS center, a.le || '~' || a.lv AS leg1, b.le || '~' || b.lv AS leg2, a.e AS e1, b.e AS e2
+  FROM w a JOIN w b ON a.u = b.u AND a.e <> b.e
+  WHERE a.le || '~' || a.lv < b.le || '~' || b.lv OR (a.le || '~' || a.lv = b.le || '~' || b.lv AND a.e < b.e))"""
+
+
+def _cherries_sql(name):
+    return _sql(
+        name,
+        BOTH_WAYS,
+        CHERRIES,
+        "n AS (SELECT comp, center, leg1, leg2, count(*) AS n_emb, count(DISTINCT e1) AS d1, count(DISTINCT e2) AS d2 FROM c GROUP BY ALL)",
+        "b AS (SELECT comp, center, leg1, leg2, count(DISTINCT e) AS d FROM (SELECT comp, center, leg1, leg2, e1 AS e FROM c UNION ALL SELECT comp, center, leg1, leg2, e2 FROM c) GROUP BY ALL)",
+        "m AS (SELECT n.*, d // 2 AS budget, CASE WHEN leg1 = leg2 THEN d // 2 ELSE least(d1, d2) END AS image FROM n JOIN b USING (comp, center, leg1, leg2))",
+        body="""SELECT center, leg1, leg2, CAST(sum(n_emb) AS BIGINT) AS n_emb, CAST(sum(budget) AS BIGINT) AS budget,
+  CAST(sum(image) AS BIGINT) AS image, CAST(sum(least(budget, image)) AS BIGINT) AS upper FROM m GROUP BY ALL""",
+    )
+
+
+def cherry_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Exact support of all two-edge patterns of the order forest by search, to hold against closed forms."""
+    g = _build("order_forest")(spark, sf_dir)
+    patterns, rows = _level(spark, g, 2)
+    out = supports.support(rows, patterns, "exact").join(_legs(spark, g, patterns), "pid")
+    return out.select("center", "leg1", "leg2", "n_emb", F.col("low").alias("support"))
+
+
+CHERRY_EXACT_SQL = _sql(
+    "order_forest",
+    BOTH_WAYS,
+    "d AS (SELECT u, lu AS center, le || '~' || lv AS leg, count(*) AS d FROM w GROUP BY ALL)",
+    body="""SELECT a.center, a.leg AS leg1, b.leg AS leg2, CAST(sum(CASE WHEN a.leg = b.leg THEN a.d * (a.d - 1) // 2 ELSE a.d * b.d END) AS BIGINT) AS n_emb,
+  CAST(sum(CASE WHEN a.leg = b.leg THEN a.d // 2 ELSE least(a.d, b.d) END) AS BIGINT) AS support
+FROM d a JOIN d b ON a.u = b.u AND (a.leg < b.leg OR a.leg = b.leg AND a.d > 1) GROUP BY ALL""",
+)
+
+
+def cherry_event_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Exact support of two-edge patterns on event chains."""
+    g = _build("event_chain")(spark, sf_dir)
+    patterns, rows = _level(spark, g, 2)
+    return supports.support(rows, patterns, "exact").join(_legs(spark, g, patterns), "pid").select("center", "leg1", "leg2", "n_emb", F.col("low").alias("support"))
+
+
+#: Cherries of a chain conflict only with the next position, so runs of consecutive ones give ceil(length / 2).
+CHERRY_EVENT_SQL = """WITH s AS (SELECT user_id, row_number() OVER w AS i, event_type AS t, lag(event_type) OVER w AS a, lead(event_type) OVER w AS b
+  FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
+c AS (SELECT user_id, i, t AS center, 'then~' || least(a, b) AS leg1, 'then~' || greatest(a, b) AS leg2 FROM s WHERE a IS NOT NULL AND b IS NOT NULL),
+r AS (SELECT *, i - row_number() OVER (PARTITION BY user_id, center, leg1, leg2 ORDER BY i) AS run FROM c),
+n AS (SELECT center, leg1, leg2, count(*) AS n FROM r GROUP BY user_id, center, leg1, leg2, run)
+SELECT center, leg1, leg2, CAST(sum(n) AS BIGINT) AS n_emb, CAST(sum((n + 1) // 2) AS BIGINT) AS support FROM n GROUP BY ALL"""
+
+
+def star_closed_form(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three equal legs at a center of the order forest: embeddings and exact support without making any."""
+    g = _build("order_forest")(spark, sf_dir)
+    e = labelled_edges(g)
+    d = incidence(g, e).join(g.vertices.select("vid", F.col("vlabel").alias("center")), "vid").groupBy("vid", "center", "elabel", "nlabel").agg(F.count(F.lit(1)).alias("d")).where("center <> nlabel and d >= 3")
+    n = F.expr("d * (d - 1) * (d - 2) div 6")
+    out = d.groupBy("center", "elabel", "nlabel").agg(F.sum(n).alias("n_emb"), F.sum(F.expr("d div 3")).alias("support"))
+    named = _named(out, g, center="v", nlabel="v", elabel="e")
+    return named.select("center", F.concat("elabel", F.lit("~"), "nlabel").alias("leg"), "n_emb", "support")
+
+
+STAR_SQL = _sql(
+    "order_forest",
+    BOTH_WAYS,
+    "d AS (SELECT u, lu AS center, le || '~' || lv AS leg, count(*) AS d FROM w WHERE lu <> lv GROUP BY ALL HAVING count(*) >= 3)",
+    body="SELECT center, leg, CAST(sum(d * (d - 1) * (d - 2) // 6) AS BIGINT) AS n_emb, CAST(sum(d // 3) AS BIGINT) AS support FROM d GROUP BY ALL",
+)
+
+
+def triangles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Triangles of the order rings by closing edges only: order label, sorted line labels, embeddings and edge budget."""
+    g = _build("order_rings")(spark, sf_dir)
+    patterns, rows = _level(spark, g, 2)
+    inc = incidence(g)
+    raw = extend(rows, inc, kind="close")
+    children = accepted_children(register_extensions(raw).collect(), {p.pid: p for p in patterns}, "generating_parent", Budget())
+    names = g.names()["v"]
+    made = materialize(raw, children)
+    kinds = list(children.patterns.values())
+    label = {}
+    for p in kinds:
+        corners = sorted({(i, li) for i, _, li, _, _ in p.code} | {(j, lj) for _, j, _, _, lj in p.code})
+        order = [names[x] for _, x in corners if names[x].startswith("O:")]
+        lines = sorted(names[x] for _, x in corners if names[x].startswith("L:"))
+        label[p.pid] = (order[0], *lines)
+    table = spark.createDataFrame([(k, *v) for k, v in label.items()], "pid bigint, o string, l1 string, l2 string")
+    per = supports.plain_bounds(made, kinds).join(table, "pid")
+    return per.groupBy("o", "l1", "l2").agg(F.sum("count").alias("n_emb"), F.sum("budget").alias("budget"))
+
+
+TRIANGLE_SQL = "WITH " + LINES + """,
+t AS (SELECT a.l_orderkey AS comp, 'O:' || o_orderpriority AS o, a.n,
+  least('L:' || a.l_returnflag || a.l_linestatus, 'L:' || b.l_returnflag || b.l_linestatus) AS l1, greatest('L:' || a.l_returnflag || a.l_linestatus, 'L:' || b.l_returnflag || b.l_linestatus) AS l2
+  FROM lines a JOIN lines b ON a.l_orderkey = b.l_orderkey AND b.n = a.n + 1 JOIN orders ON a.l_orderkey = o_orderkey),
+e AS (SELECT comp, o, l1, l2, unnest([2 * n, 2 * n + 2, 2 * n + 1]) AS e FROM t),
+m AS (SELECT comp, o, l1, l2, count(DISTINCT e) // 3 AS budget, count(*) // 3 AS n_emb FROM e GROUP BY ALL)
+SELECT o, l1, l2, CAST(sum(n_emb) AS BIGINT) AS n_emb, CAST(sum(budget) AS BIGINT) AS budget FROM m GROUP BY ALL"""
+
+
+def overlap_pairs_cherry(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = _build("order_forest")(spark, sf_dir)
+    patterns, rows = _level(spark, g, 2)
+    pairs = overlap.overlap_pairs(rows).groupBy("pid").agg(F.count(F.lit(1)).alias("n_pairs"))
+    return pairs.join(_legs(spark, g, patterns), "pid").select("center", "leg1", "leg2", "n_pairs")
+
+
+#: Two cherries of one center share a leg: with equal legs, d * C(d - 1, 2) pairs; with unequal, d1 * C(d2, 2) + d2 * C(d1, 2).
+PAIRS_SQL = _sql(
+    "order_forest",
+    BOTH_WAYS,
+    "d AS (SELECT u, lu AS center, le || '~' || lv AS leg, count(*) AS d FROM w GROUP BY ALL)",
+    "p AS (SELECT a.center, a.leg AS leg1, b.leg AS leg2, CASE WHEN a.leg = b.leg THEN a.d * ((a.d - 1) * (a.d - 2) // 2) ELSE a.d * (b.d * (b.d - 1) // 2) + b.d * (a.d * (a.d - 1) // 2) END AS n FROM d a JOIN d b ON a.u = b.u AND a.leg <= b.leg)",
+    body="SELECT center, leg1, leg2, CAST(sum(n) AS BIGINT) AS n_pairs FROM p GROUP BY ALL HAVING sum(n) > 0",
+)
+
+
+def overlap_degree_cherry(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per pattern: overlap pairs, greatest degree, and the degree bound summed over components."""
+    g = _build("order_forest")(spark, sf_dir)
+    patterns, rows = _level(spark, g, 2)
+    per = overlap.overlap_degree(rows).groupBy("pid").agg(F.sum("pairs").alias("n_pairs"), F.max("max_degree").alias("max_degree"), F.sum("bound").alias("bound"))
+    return per.join(_legs(spark, g, patterns), "pid").select("center", "leg1", "leg2", "n_pairs", "max_degree", "bound")
+
+
+def _scale(spark: SparkSession, sf_dir: str) -> float:
+    """Size of a folder's tables relative to scale 1 (1,500,000 orders)."""
+    return spark.read.parquet(f"{sf_dir}/orders.parquet").count() / 1_500_000
+
+
+def _mined(graph: str, per_unit: int, kind: str, k: int, **how):
+    """A mining query with a threshold that grows with the tables: ``per_unit`` at scale 0.01."""
+
+    def query(spark, sf_dir):
+        g = _build(graph)(spark, sf_dir)
+        f = max(2, round(per_unit * _scale(spark, sf_dir) / 0.01))
+        result = mine(g, f, support=kind, max_edges=k, **how)
+        names = g.names()
+        rows = [(r.pid, named_text(code_from_text(r.code), names)) for r in result.patterns.collect()]
+        table = spark.createDataFrame(rows, "pid bigint, pattern string")
+        return result.patterns.join(table, "pid").select("pattern", "k", "n_emb", "support")
+
+    return query
+
+
+def _mined_k2(kind: str):
+    """Mining to two edges in the form the closed-form SQL has."""
+
+    def query(spark, sf_dir):
+        g = _build("order_forest")(spark, sf_dir)
+        f = max(2, round(200 * _scale(spark, sf_dir) / 0.01))
+        result = mine(g, f, support=kind, max_edges=2)
+        rows = result.patterns.collect()
+        two = [Pattern(code_from_text(r.code), r.parent_pid) for r in rows if r.k == 2]
+        legs = _legs(spark, g, two)
+        return result.patterns.where("k = 2").join(legs, "pid").select("center", "leg1", "leg2", "n_emb", "support")
+
+    return query
+
+
+MINED_UPPER_K2_SQL = f"""SELECT center, leg1, leg2, n_emb, upper AS support FROM ({_cherries_sql("order_forest")}) WHERE upper >= greatest(2, round(200 * (SELECT count(*) FROM orders) / 15000.0))"""
+MINED_K2_SQL = f"""SELECT * FROM ({CHERRY_EXACT_SQL}) WHERE support >= greatest(2, round(200 * (SELECT count(*) FROM orders) / 15000.0))"""
+
+
+def live_edges_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Live edges and maps at one and two edges with no threshold but 1."""
+    g = _build("order_forest")(spark, sf_dir)
+    result = mine(g, 1, max_edges=2, keep_embeddings=True)
+    maps = result.patterns.groupBy("k").agg(F.sum("n_emb").alias("n_maps"), F.count(F.lit(1)).alias("n_patterns"))
+    return live_edges(result).join(maps, "k").select(F.col("k").cast("int").alias("k"), "live_edges", "n_maps", "n_patterns")
+
+
+LIVE_SQL = _sql(
+    "order_forest",
+    BOTH_WAYS,
+    CHERRIES,
+    body="""SELECT 1 AS k, count(*) AS live_edges, count(*) AS n_maps, (SELECT count(*) FROM (SELECT DISTINCT least(lu, lv), le, greatest(lu, lv) FROM g)) AS n_patterns FROM g
+UNION ALL SELECT 2, (SELECT count(*) FROM (SELECT e1 FROM c UNION SELECT e2 FROM c)), count(*), (SELECT count(*) FROM (SELECT DISTINCT center, leg1, leg2 FROM c)) FROM c""",
+)
+
+
+def disjoint_check(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges used twice by the embeddings that the rounds algorithm chooses: none."""
+    g = _build("order_rings")(spark, sf_dir)
+    _, rows = _level(spark, g, 2)
+    bad = overlap.disjoint_violations(supports.chosen_embeddings(rows))
+    return bad.agg(F.count(F.lit(1)).alias("violations"))
+
+
+MODES = {
+    "serial": ParallelPolicy(high=False, low=False, workers=1, schedule="serial"),
+    "high": ParallelPolicy(high=True, low=False),
+    "low": ParallelPolicy(high=False, low=True),
+    "both": ParallelPolicy(high=True, low=True),
+}
+SCHEDULES = {
+    "queue": ParallelPolicy(schedule="queue"),
+    "queues": ParallelPolicy(schedule="queue", queues=3),
+    "fixed": ParallelPolicy(schedule="fixed"),
+    "static": ParallelPolicy(schedule="static"),
+}
+
+
+def mode_identity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each mode, schedule and order: whether its result equals the serial one (dialogue chains)."""
+    g = _build("dialogue_chain")(spark, sf_dir)
+    f = max(2, round(60 * _scale(spark, sf_dir) / 0.01))
+    base, rows = None, []
+    runs = [(f"mode {m}", "breadth", p) for m, p in MODES.items()] + [(f"schedule {s}", "depth", p) for s, p in SCHEDULES.items()] + [("order frontier", "frontier", ParallelPolicy())]
+    for name, order, policy in runs:
+        mark = mine(g, f, support="exact", order=order, max_edges=3, parallel=policy, budget=Budget(frontier_rows=200)).fingerprint()
+        base = base or mark
+        rows.append((name, mark == base))
+    return spark.createDataFrame(rows, "run string, same boolean")
+
+
+IDENTITY_SQL = "SELECT unnest(['mode serial', 'mode high', 'mode low', 'mode both', 'schedule queue', 'schedule queues', 'schedule fixed', 'schedule static', 'order frontier']) AS run, true AS same"
+
+
+def support_gap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Precision and recall of the upper and greedy pattern sets against exact on the order rings."""
+    g = _build("order_rings")(spark, sf_dir)
+    f = max(2, round(250 * _scale(spark, sf_dir) / 0.01))
+    found = [mine(g, f, support=kind, max_edges=3).patterns for kind in ("upper", "exact", "greedy")]
+    return metrics.support_gap(*found)
+
+
+def decided(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many two-edge patterns each measure of the cascade settles, and how many are frequent."""
+    g = _build("order_rings")(spark, sf_dir)
+    patterns, rows = _level(spark, g, 2)
+    f = max(2, round(250 * _scale(spark, sf_dir) / 0.01))
+    return supports.decide(rows, patterns, f).groupBy("decided_by", "frequent").agg(F.count(F.lit(1)).alias("n_patterns"))
+
+
+def speedup_published(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.speedup_table(metrics.published_runs(spark)).select("graph", "min_freq", "mode", "workers", "seconds", "speedup", "efficiency", "marginal", "superlinear")
+
+
+def _published_sql() -> str:
+    rows = ", ".join(f"('{g}', {f}, '{m}', {p}, {s}::DOUBLE, {metrics.READ[g]}::DOUBLE, {metrics.SERIAL[g, f]}::DOUBLE)" for (g, f, m), runs in metrics.PUBLISHED.items() for p, s in runs.items())
+    return f"""WITH r(graph, min_freq, mode, workers, seconds, t, serial) AS (VALUES {rows}),
+x AS (SELECT *, (serial - t) / (seconds - t) AS gain FROM r)
+SELECT graph, min_freq, mode, workers, seconds, round(gain, 2) AS speedup, round(gain / workers, 3) AS efficiency,
+  round(lag(seconds) OVER (PARTITION BY graph, min_freq, mode ORDER BY workers) / seconds, 3) AS marginal, round(gain / workers, 3) > 1 AS superlinear FROM x"""
+
+
+def speedup_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Published seconds with one column for each number of workers."""
+    runs = metrics.published_runs(spark).withColumn("p", F.concat(F.lit("p"), "workers"))
+    return runs.groupBy("graph", "min_freq", "mode").pivot("p", ["p2", "p4", "p8", "p16", "p30", "p60"]).agg(F.min("seconds"))
+
+
+def _pivot_sql() -> str:
+    rows = ", ".join(f"('{g}', {f}, '{m}', {p}, {s}::DOUBLE)" for (g, f, m), runs in metrics.PUBLISHED.items() for p, s in runs.items())
+    cells = ", ".join(f"min(seconds) FILTER (workers = {p}) AS p{p}" for p in (2, 4, 8, 16, 30, 60))
+    return f"WITH r(graph, min_freq, mode, workers, seconds) AS (VALUES {rows}) SELECT graph, min_freq, mode, {cells} FROM r GROUP BY ALL"
+
+
+def queue_demo(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The two-branch recursion through one queue and through three: items run and the term computed."""
+    rows = [(n, q, *schedule.queue_recursion_demo(n, 4, q)) for n in (1, 2, 10, 18) for q in (1, 3)]
+    return spark.createDataFrame(rows, "n int, queues int, items bigint, term bigint")
+
+
+QUEUE_SQL = """WITH RECURSIVE f(n, a, b) AS (SELECT 1, 1::BIGINT, 1::BIGINT UNION ALL SELECT n + 1, b, a + b FROM f WHERE n < 18)
+SELECT f.n, q.queues, 2 * a - 1 AS items, a AS term FROM f, (VALUES (1), (3)) q(queues) WHERE f.n IN (1, 2, 10, 18)"""
+
+
+def pruned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges of the order forest that survive the type threshold, by type."""
+    g = _build("order_forest")(spark, sf_dir)
+    f = max(2, round(500 * _scale(spark, sf_dir) / 0.01))
+    kept = prune_edges(labelled_edges(g), f)
+    named = _named(kept, g, slabel="v", dlabel="v", elabel="e")
+    return named.groupBy(F.least("slabel", "dlabel").alias("la"), F.col("elabel").alias("le"), F.greatest("slabel", "dlabel").alias("lb")).agg(F.count(F.lit(1)).alias("n_edges"))
+
+
+PRUNED_SQL = _sql("order_forest", body="SELECT least(lu, lv) AS la, le, greatest(lu, lv) AS lb, count(*) AS n_edges FROM g GROUP BY ALL HAVING count(*) >= greatest(2, round(500 * (SELECT count(*) FROM orders) / 15000.0))")
+
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    found: dict[str, Callable] = {}
+    for name in GRAPHS:
+        found[f"gstats_{name}"] = _gstats(name)
+    for name in SQL_GRAPHS:
+        found |= {f"components_{name}": _components(name), f"degree_hist_{name}": _degrees(name), f"label_dict_{name}": _labels(name), f"seed_{name}": _seed(name)}
+    for name in ("order_forest", "order_rings", "event_chain"):
+        found[f"cherry_{name}"] = _cherries(name)
+    found |= {
+        "cherry_exact_order_forest": cherry_exact,
+        "cherry_exact_event_chain": cherry_event_exact,
+        "star3_order_forest": star_closed_form,
+        "triangle_order_rings": triangles,
+        "overlap_pairs_cherry": overlap_pairs_cherry,
+        "overlap_degree_cherry": overlap_degree_cherry,
+        "mine_upper_order_forest_k2": _mined_k2("upper"),
+        "mine_exact_order_forest_k2": _mined_k2("exact"),
+        "mine_upper_order_rings": _mined("order_rings", 250, "upper", 3),
+        "mine_exact_order_rings": _mined("order_rings", 250, "exact", 3),
+        "mine_greedy_order_rings": _mined("order_rings", 250, "greedy", 3),
+        "mine_frontier_order_forest": _mined("order_forest", 300, "upper", 3, order="frontier", budget=Budget(frontier_rows=50_000)),
+        "mine_depth_dialogue": _mined("dialogue_chain", 40, "exact", 3, order="depth"),
+        "mine_global_event_chain": _mined("event_chain", 200, "exact", 3, dedup="global"),
+        "mine_giant_supply_net": _mined("supply_net", 400, "upper", 2),
+        "live_edges_order_forest": live_edges_forest,
+        "disjoint_check": disjoint_check,
+        "mode_identity": mode_identity,
+        "support_gap": support_gap,
+        "cascade": decided,
+        "speedup_table_published": speedup_published,
+        "speedup_pivot": speedup_pivot,
+        "queue_demo": queue_demo,
+        "prune_edges_order_forest": pruned,
+    }
+    return found | relational.queries() | streams.queries()
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    found = {}
+    for name in SQL_GRAPHS:
+        found |= {f"gstats_{name}": _gstats_sql(name), f"components_{name}": _components_sql(name), f"degree_hist_{name}": _degrees_sql(name), f"label_dict_{name}": _labels_sql(name), f"seed_{name}": _seed_sql(name)}
+    for name in ("order_forest", "order_rings", "event_chain"):
+        found[f"cherry_{name}"] = _cherries_sql(name)
+    found |= {
+        "cherry_exact_order_forest": CHERRY_EXACT_SQL,
+        "cherry_exact_event_chain": CHERRY_EVENT_SQL,
+        "star3_order_forest": STAR_SQL,
+        "triangle_order_rings": TRIANGLE_SQL,
+        "overlap_pairs_cherry": PAIRS_SQL,
+        "mine_upper_order_forest_k2": MINED_UPPER_K2_SQL,
+        "mine_exact_order_forest_k2": MINED_K2_SQL,
+        "live_edges_order_forest": LIVE_SQL,
+        "disjoint_check": "SELECT CAST(0 AS BIGINT) AS violations",
+        "mode_identity": IDENTITY_SQL,
+        "speedup_table_published": _published_sql(),
+        "speedup_pivot": _pivot_sql(),
+        "queue_demo": QUEUE_SQL,
+        "prune_edges_order_forest": PRUNED_SQL,
+    }
+    return found | relational.oracle_sql() | streams.oracle_sql()
