@@ -21,7 +21,8 @@ TRAINED = "assistant"
 
 def paired(turns: DataFrame, pairs: DataFrame) -> DataFrame:
     """Turns of every conversation named in ``pairs(pair_id, chosen, rejected)``, labelled with pair and side."""
-    sides = pairs.select("pair_id", F.explode(F.array(F.struct(F.lit(True).alias("chosen"), F.col("chosen").alias("conv_id")), F.struct(F.lit(False), F.col("rejected")))).alias("s"))
+    side = lambda c: F.struct(F.lit(c == "chosen").alias("chosen"), F.col(c).alias("conv_id"))
+    sides = pairs.select("pair_id", F.explode(F.array(side("chosen"), side("rejected"))).alias("s"))
     return turns.join(sides.select("pair_id", "s.chosen", "s.conv_id"), "conv_id").select("pair_id", "chosen", "turn", "role", "text")
 
 
