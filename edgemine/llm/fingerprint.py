@@ -48,9 +48,14 @@ def _sums(a, b) -> Column:
 
     spread = F.lit(sum(1 << WIDTH * k for k in range(PER_LONG))).cast("bigint")
     halves = [total(x, part) for x in (a, b) for part in (lambda h: h.bitwiseAND(low), lambda h: F.shiftrightunsigned(h, 32))]
-    lanes = [total(a, lambda h, k=k: F.shiftrightunsigned(h, k).bitwiseAND(spread)) for k in range(WIDTH)]
+    lanes = F.transform(F.sequence(F.lit(0), F.lit(WIDTH - 1)), lambda k: total(a, lambda h: _shifted(h, k).bitwiseAND(spread)))
     top = total(a, lambda h: F.shiftrightunsigned(h, 63))
-    return F.transform(F.array(F.size(a).cast("bigint"), *halves, *lanes, top), lambda v: v.bitwiseAND(F.lit(_MODULUS)))
+    whole = F.concat(F.array(F.size(a).cast("bigint"), *halves), lanes, F.array(top))
+    return F.transform(whole, lambda v: v.bitwiseAND(F.lit(_MODULUS)))
+
+
+def _shifted(value, places) -> Column:
+    return F.call_function("shiftrightunsigned", value, places)
 
 
 def summed(items: Column) -> Column:
@@ -77,8 +82,14 @@ def as_text(fingerprint: Column) -> Column:
 def _signed(fingerprint: Column) -> Column:
     """The 64 lanes as sums of +1 and -1."""
     field = F.lit((1 << WIDTH) - 1).cast("bigint")
-    where = [(FIRST + lane % WIDTH, WIDTH * (lane // WIDTH)) for lane in range(LANES - 1)] + [(FIRST + WIDTH, 0)]
-    return F.array(*(2 * F.shiftrightunsigned(F.get(fingerprint, F.lit(at)), shift).bitwiseAND(field) - F.get(fingerprint, F.lit(0)) for at, shift in where))
+    n = F.get(fingerprint, F.lit(0))
+
+    def lane(x):
+        at = F.lit(FIRST) + F.when(x < LANES - 1, x % WIDTH).otherwise(WIDTH)
+        places = F.when(x < LANES - 1, F.floor(x / WIDTH) * WIDTH).otherwise(0).cast("int")
+        return 2 * _shifted(F.get(fingerprint, at), places).bitwiseAND(field) - n
+
+    return F.transform(F.sequence(F.lit(0), F.lit(LANES - 1)), lane)
 
 
 def likeness(x: Column, y: Column) -> Column:
