@@ -49,9 +49,9 @@ def overlap_components(embeddings: DataFrame) -> DataFrame:
     inc = overlap_incidence(embeddings)
     first = inc.groupBy("pid", "comp", "eid").agg(F.min("emb").alias("first"))
     met = inc.join(first, ["pid", "comp", "eid"]).where("emb <> first").select(F.col("emb").alias("src"), F.col("first").alias("dst")).distinct()
-    found = components(met)
+    found = components(met).select(F.col("id").alias("emb"), F.col("comp").alias("part"))
     base = numbered(embeddings).select("pid", "comp", "emb")
-    return base.join(found, base["emb"] == found["id"], "left").select("pid", "comp", "emb", F.coalesce(found["comp"], F.col("emb")).alias("part"))
+    return base.join(found, "emb", "left").select("pid", "comp", "emb", F.coalesce("part", "emb").alias("part"))
 
 
 def disjoint_violations(chosen: DataFrame) -> DataFrame:
