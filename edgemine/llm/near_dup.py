@@ -1,15 +1,16 @@
 """Near-duplicate documents by b-bit MinHash.
 
-Per document: the set of distinct n-word shingles, 128 minima, their low 4 bits packed
-into eight longs, and 32 band keys of 4 minima each.  Candidates come from equal band
-keys; the packed signatures give a collision-corrected estimate by bit counts; full sets
-confirm each link.  At the threshold a link is missed by all bands with probability
+Per document: the set of distinct n-word shingles, 256 minima, their low 4 bits packed
+into longs, and 32 band keys of 4 minima each.  Candidates come from equal band keys; the
+packed signatures give a collision-corrected estimate by bit counts; full sets confirm each
+link.  At the threshold a link is missed by all bands with probability
 (1 - 0.8**4)**32 < 1e-7 and by the estimate (cut five deviations lower) with less.
 
 Groups are never expanded into pairs.  Documents with the same set collapse into one
-node.  Each band bucket first links its members to its least member (a star); buckets
-that then still span several components compare members of different components only,
-in blocks, by an equi-join on (bucket, block pair).
+node.  In two linear rounds every node is compared with one member of its buckets (the
+least, then the greatest of another component).  Buckets that then still span several
+components compare members of different components only, in blocks, by an equi-join on
+(bucket, block pair); a pair comes from the first band it shares.
 
 Defined cases: a null or word-less text has an empty set and is linked with nothing;
 with fewer than n words the whole sequence is the one shingle; rows that share a
@@ -27,10 +28,10 @@ from pyspark.sql import functions as F
 
 from edgemine.llm.words import CHUNK, U, bytes_of, chunks, grams, mix, words
 from edgemine.operators.components import components
-from edgemine.session import dropped, written
+from edgemine.session import settle, written
 
 BANDS, ROWS, BITS = 32, 4, 4
-MINIMA = BANDS * ROWS
+MINIMA = 256
 LONGS = MINIMA * BITS // 64
 #: Members of a bucket in one block of the cross-component comparison.
 BLOCK = 256
@@ -78,7 +79,7 @@ def _packed(minima: np.ndarray) -> np.ndarray:
 
 
 def _band_keys(minima: np.ndarray) -> np.ndarray:
-    rows = minima.reshape(len(minima), BANDS, ROWS)
+    rows = minima[:, : BANDS * ROWS].reshape(len(minima), BANDS, ROWS)
     acc = np.arange(BANDS, dtype=np.uint64) * U(0xE7037ED1A0B428DB)
     for r in range(ROWS):
         acc = mix(acc * U(0x2545F4914F6CDD1D) + rows[:, :, r])
@@ -185,17 +186,25 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
         full.join(same, "digest").where("doc_id = rep").dropDuplicates(["rep"]).select("rep", F.col("n_shingles").alias("n"), *_SIG, "bands"),
         "nodes",
     )
-    buckets = nodes.select("rep", F.explode("bands").alias("key"))
-    centers = written(buckets.groupBy("key").agg(F.min("rep").alias("center"), F.count(F.lit(1)).alias("size")).where("size > 1"), "centers")
-    stars = written(buckets.join(centers, "key").where("rep <> center").select(F.col("rep").alias("a"), F.col("center").alias("b")).distinct(), "stars")
     slim = nodes.select("rep", "n", *_SIG)
 
     def side(prefix: str) -> DataFrame:
         return slim.select(F.col("rep").alias(prefix[0]), *(F.col(c).alias(f"{prefix}{c}") for c in ("n", *_SIG)))
 
-    likely = stars.join(side("a_"), "a").join(side("b_"), "b").where(_plausible(percent)).select("a", "b")
-    links = written(_confirmed(likely, docs, n, percent), "links")
-    comps = written(components(links, "a", "b"), "components")
+    links, comps = None, None
+    for pick in (F.min, F.max):
+        placed = nodes.select("rep", "bands").withColumn("comp", F.col("rep"))
+        if comps is not None:
+            placed = nodes.select("rep", "bands").join(comps, F.col("rep") == F.col("id"), "left").select("rep", "bands", F.coalesce("comp", "rep").alias("comp"))
+        buckets = placed.select("rep", "comp", F.explode("bands").alias("key"))
+        hubs = buckets.groupBy("key").agg(pick(F.struct("rep", "comp")).alias("hub"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi")
+        hubs = written(hubs.select("key", F.col("hub.rep").alias("hub"), F.col("hub.comp").alias("hub_comp")), "hubs")
+        stars = buckets.join(hubs, "key").where("comp <> hub_comp").groupBy(F.col("rep").alias("a")).agg(pick("hub").alias("b"))
+        likely = written(stars, "stars").join(side("a_"), "a").join(side("b_"), "b").where(_plausible(percent)).select("a", "b")
+        found = written(_confirmed(likely, docs, n, percent), "links")
+        settle(docs.sparkSession)
+        links = found if links is None else links.unionByName(found)
+        comps = written(components(links, "a", "b"), "components")
 
     placed = nodes.join(comps, F.col("rep") == F.col("id"), "left").select("rep", "n", *_SIG, "bands", F.coalesce("comp", "rep").alias("comp"))
     placed = written(placed, "placed")
@@ -206,23 +215,26 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
         .where("lo <> hi")
     )
     mixed = written(mixed.select("key", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks")), "mixed")
-    members = placed.select("rep", "n", *_SIG, "comp", F.explode("bands").alias("key")).join(mixed, "key")
-    members = written(members.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")), "members")
+    brief = F.transform("bands", lambda k: F.shiftright(k, 32).cast("int"))
+    asked = placed.select("rep", F.posexplode("bands").alias("band", "key")).join(mixed, "key")
+    asked = written(asked.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")), "asked")
+    members = asked.join(placed.select("rep", "n", *_SIG, "comp", brief.alias("brief")), "rep")
     every = F.sequence(F.lit(0), F.col("blocks") - 1)
 
     def dealt(prefix: str, mine: str, other: str) -> DataFrame:
-        named = [F.col(c).alias(f"{prefix}{c}") for c in ("rep", "n", *_SIG, "comp")]
-        return members.select("key", *named, F.col("block").alias(mine), F.explode(every).alias(other)).where("i <= j")
+        named = [F.col(c).alias(f"{prefix}{c}") for c in ("rep", "n", *_SIG, "comp", "brief")]
+        return members.select("key", "band", *named, F.col("block").alias(mine), F.explode(every).alias(other)).where("i <= j")
 
+    shared = F.zip_with("a_brief", "b_brief", lambda x, y: x == y)
     cross = (
         dealt("a_", "i", "j")
-        .join(dealt("b_", "j", "i"), ["key", "i", "j"])
+        .join(dealt("b_", "j", "i"), ["key", "band", "i", "j"])
         .where((F.col("a_comp") != F.col("b_comp")) & ((F.col("i") < F.col("j")) | (F.col("a_rep") < F.col("b_rep"))) & _plausible(percent))
+        .where(F.array_position(shared, True) == F.col("band") + 1)
         .select(F.greatest("a_rep", "b_rep").alias("a"), F.least("a_rep", "b_rep").alias("b"))
         .distinct()
     )
     more = written(_confirmed(cross, docs, n, percent), "cross-links")
-    dropped(members)
     if not more.isEmpty():
         comps = written(components(links.unionByName(more), "a", "b"), "components")
     ends = written(same.join(comps, F.col("rep") == F.col("id"), "left").select("digest", F.coalesce("comp", "rep").alias("comp")), "ends")
