@@ -10,8 +10,6 @@ Defined cases: a null text has no words; a null language or source is a group of
 rows are judged one by one, so repeated rows and ids do not matter; other columns pass through.
 """
 
-from __future__ import annotations
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -92,12 +90,10 @@ def text_stats(texts: pa.Array):
         ]
 
 
-@F.pandas_udf(T.StructType([T.StructField(c, T.LongType()) for c in STATS]))
-def _stats(texts):
-    import pandas as pd
-
-    parts = list(text_stats(pa.Array.from_pandas(texts, type=pa.large_string())))
-    return pd.DataFrame({c: np.concatenate([p[k] for p in parts]) if parts else np.empty(0, np.int64) for k, c in enumerate(STATS)})
+@F.arrow_udf(T.StructType([T.StructField(c, T.LongType()) for c in STATS]))
+def _stats(texts: pa.Array) -> pa.Array:
+    parts = list(text_stats(texts))
+    return pa.StructArray.from_arrays([pa.array(np.concatenate([p[k] for p in parts]) if parts else [], pa.int64()) for k in range(len(STATS))], STATS)
 
 
 def measured(docs: DataFrame) -> DataFrame:
