@@ -36,7 +36,6 @@ RAW = frozenset("script style noscript template textarea title svg iframe".split
 OUT = frozenset("head nav header footer aside form menu dialog button select fieldset object".split())
 INLINE = frozenset("a abbr b bdi bdo big cite code del dfn em font i ins kbd label mark q s samp small span strike strong sub sup tt u var wbr".split())
 BODY = frozenset("p h1 h2 h3 h4 h5 h6 pre blockquote".split())
-CLOSED_BY_P = frozenset("p".split())
 NOISE = re.compile(
     r"(?:^|[-_\s])(?:ads?|advert\w*|sponsor\w*|promo\w*|banner|sidebar|side-bar|menu|nav\w*|breadcrumb\w*|cookie\w*|consent|notice\w*|gdpr|popup|modal|overlay|newsletter|subscribe|signup|login|search\w*|share|sharing|social\w*|related|recommend\w*|comments?|disqus|reply|replies|respond|header|footer|masthead|toolbar|pagination|pager|widget\w*|skip\w*|toc)(?:$|[-_\s\d])",
     re.I,
@@ -140,7 +139,10 @@ def parsed(page: str) -> _Node:
                         break
         top = stack[-1]
         noise, named = _noisy(tag, attributes)
-        node = _Node(tag, f"{top.path}/{tag}.{named}" if tag not in INLINE else top.path, noise, tag in ("article", "main"))
+        path = top.path
+        if tag not in INLINE:  # a hash of the path, so that deep pages stay small
+            path = hashlib.blake2b(f"{path}/{tag}.{named}".encode("utf-8", "surrogatepass"), digest_size=8).hexdigest()
+        node = _Node(tag, path, noise, tag in ("article", "main"))
         if tag in BODY:
             for up in reversed(stack):
                 if up.own:
