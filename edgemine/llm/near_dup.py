@@ -2,8 +2,11 @@
 
 Per document: the set of distinct n-word shingles, 256 minima, their low 4 bits packed
 into longs, and 32 band keys of 4 minima each.  Candidates come from equal band keys; the
-packed signatures give a collision-corrected estimate by bit counts; full sets confirm each
-link.  At the threshold a link is missed by all bands with probability
+packed signatures give a collision-corrected estimate by bit counts.  A parity sketch (one
+bit for each of 512 cells: is the number of shingles there odd?) bounds it from the other
+side: cells in which two sketches differ are never more than the shingles that only one set
+has, so a pair with too many differing cells is surely below the similarity.  Full sets
+confirm each link.  At the threshold a link is missed by all bands with probability
 (1 - 0.8**4)**32 < 1e-7 and by the estimate (cut five deviations lower) with less.
 
 Groups are never expanded into pairs.  Documents with the same set collapse into one
@@ -20,6 +23,7 @@ doc_id are one node; a null doc_id is linked with nothing and kept.
 from __future__ import annotations
 
 import hashlib
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -33,11 +37,13 @@ from edgemine.session import settle, written
 BANDS, ROWS, BITS = 32, 4, 4
 MINIMA = 256
 LONGS = MINIMA * BITS // 64
+CELLS = 512
 #: Members of a bucket in one block of the cross-component comparison.
 BLOCK = 256
 _SEEDS = mix(np.arange(1, 2 * MINIMA + 1, dtype=np.uint64) * U(0xA0761D6478BD642F))
 _XOR, _MUL = _SEEDS[:MINIMA], _SEEDS[MINIMA:] | U(1)
 _SIG = [f"s{i}" for i in range(LONGS)]
+_ODD = [f"o{i}" for i in range(CELLS // 64)]
 
 
 def shingle_sets(texts: pa.Array, n: int):
@@ -78,6 +84,15 @@ def _packed(minima: np.ndarray) -> np.ndarray:
     return np.bitwise_or.reduce(low.reshape(len(minima), LONGS, per) << shifts, axis=2)
 
 
+def _parities(sets: list[np.ndarray]) -> np.ndarray:
+    """``(len(sets), CELLS / 64)`` parity sketches; the sketch of a symmetric difference is the XOR of two."""
+    flat = np.concatenate(sets) * U(0x9E3779B97F4A7C15)
+    row = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+    cell = (flat >> U(65 - CELLS.bit_length())).astype(np.int64)
+    odd = (np.bincount(row * CELLS + cell, minlength=len(sets) * CELLS) & 1).astype(np.uint8)
+    return np.packbits(odd.reshape(len(sets), CELLS), axis=1).view(np.int64)
+
+
 def _band_keys(minima: np.ndarray) -> np.ndarray:
     rows = minima[:, : BANDS * ROWS].reshape(len(minima), BANDS, ROWS)
     acc = np.arange(BANDS, dtype=np.uint64) * U(0xE7037ED1A0B428DB)
@@ -86,11 +101,11 @@ def _band_keys(minima: np.ndarray) -> np.ndarray:
     return acc.view(np.int64)
 
 
-SIGNATURES = f"doc_id bigint, n_shingles bigint, digest binary, {', '.join(f'{s} bigint' for s in _SIG)}, bands array<bigint>"
+SIGNATURES = f"doc_id bigint, n_shingles bigint, digest binary, {', '.join(f'{s} bigint' for s in _SIG + _ODD)}, bands array<bigint>"
 
 
 def signatures(docs: DataFrame, n: int) -> DataFrame:
-    """One row per document: set size, set digest, packed signature and band keys."""
+    """One row per document: set size, set digest, packed signature, parity sketch and band keys."""
 
     def sign(batches):
         for batch in batches:
@@ -98,18 +113,18 @@ def signatures(docs: DataFrame, n: int) -> DataFrame:
             at = 0
             for sets in shingle_sets(batch.column(1), n):
                 some = [i for i, s in enumerate(sets) if len(s)]
-                packed = np.zeros((len(sets), LONGS), np.int64)
+                packed = np.zeros((len(sets), LONGS + len(_ODD)), np.int64)
                 bands: list = [[]] * len(sets)
                 if some:
                     minima = _minima([sets[i] for i in some])
-                    packed[some] = _packed(minima).view(np.int64)
+                    packed[some] = np.hstack([_packed(minima).view(np.int64), _parities([sets[i] for i in some])])
                     keys = _band_keys(minima)
                     for i, row in zip(some, keys, strict=True):
                         bands[i] = row
                 digests = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]
                 yield pa.RecordBatch.from_arrays(
-                    [ids.slice(at, len(sets)), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), *(pa.array(packed[:, i]) for i in range(LONGS)), pa.array(bands, pa.list_(pa.int64()))],
-                    names=["doc_id", "n_shingles", "digest", *_SIG, "bands"],
+                    [ids.slice(at, len(sets)), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), *(pa.array(packed[:, i]) for i in range(packed.shape[1])), pa.array(bands, pa.list_(pa.int64()))],
+                    names=["doc_id", "n_shingles", "digest", *_SIG, *_ODD, "bands"],
                 )
                 at += len(sets)
 
@@ -142,8 +157,10 @@ def _slack(percent: int) -> float:
 
 
 def _plausible(percent: int):
-    """Estimate and set sizes allow the similarity."""
-    return (estimated() >= _slack(percent)) & (F.least("a_n", "b_n") * 100 >= F.greatest("a_n", "b_n") * percent)
+    """Set sizes, parity sketches and the estimate allow the similarity; the first two are exact bounds."""
+    sizes = F.least("a_n", "b_n") * 100 >= F.greatest("a_n", "b_n") * percent
+    differ = reduce(lambda x, y: x + y, [F.bit_count(F.col(f"a_{o}").bitwiseXOR(F.col(f"b_{o}"))) for o in _ODD])
+    return sizes & (differ * (100 + percent) <= (F.col("a_n") + F.col("b_n")) * (100 - percent)) & (estimated() >= _slack(percent))
 
 
 def _confirmed(pairs: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
@@ -183,13 +200,13 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
     full = signed.where("n_shingles > 0 and doc_id is not null")
     same = written(full.groupBy("digest").agg(F.min("doc_id").alias("rep")), "same-sets")
     nodes = written(
-        full.join(same, "digest").where("doc_id = rep").dropDuplicates(["rep"]).select("rep", F.col("n_shingles").alias("n"), *_SIG, "bands"),
+        full.join(same, "digest").where("doc_id = rep").dropDuplicates(["rep"]).select("rep", F.col("n_shingles").alias("n"), *_SIG, *_ODD, "bands"),
         "nodes",
     )
-    slim = nodes.select("rep", "n", *_SIG)
+    slim = nodes.select("rep", "n", *_SIG, *_ODD)
 
     def side(prefix: str) -> DataFrame:
-        return slim.select(F.col("rep").alias(prefix[0]), *(F.col(c).alias(f"{prefix}{c}") for c in ("n", *_SIG)))
+        return slim.select(F.col("rep").alias(prefix[0]), *(F.col(c).alias(f"{prefix}{c}") for c in ("n", *_SIG, *_ODD)))
 
     links, comps = None, None
     for pick in (F.min, F.max):
@@ -206,7 +223,7 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
         links = found if links is None else links.unionByName(found)
         comps = written(components(links, "a", "b"), "components")
 
-    placed = nodes.join(comps, F.col("rep") == F.col("id"), "left").select("rep", "n", *_SIG, "bands", F.coalesce("comp", "rep").alias("comp"))
+    placed = nodes.join(comps, F.col("rep") == F.col("id"), "left").select("rep", "n", *_SIG, *_ODD, "bands", F.coalesce("comp", "rep").alias("comp"))
     placed = written(placed, "placed")
     mixed = (
         placed.select(F.explode("bands").alias("key"), "comp")
@@ -218,11 +235,11 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
     brief = F.transform("bands", lambda k: F.shiftright(k, 32).cast("int"))
     asked = placed.select("rep", F.posexplode("bands").alias("band", "key")).join(mixed, "key")
     asked = written(asked.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")), "asked")
-    members = asked.join(placed.select("rep", "n", *_SIG, "comp", brief.alias("brief")), "rep")
+    members = asked.join(placed.select("rep", "n", *_SIG, *_ODD, "comp", brief.alias("brief")), "rep")
     every = F.sequence(F.lit(0), F.col("blocks") - 1)
 
     def dealt(prefix: str, mine: str, other: str) -> DataFrame:
-        named = [F.col(c).alias(f"{prefix}{c}") for c in ("rep", "n", *_SIG, "comp", "brief")]
+        named = [F.col(c).alias(f"{prefix}{c}") for c in ("rep", "n", *_SIG, *_ODD, "comp", "brief")]
         return members.select("key", "band", *named, F.col("block").alias(mine), F.explode(every).alias(other)).where("i <= j")
 
     shared = F.zip_with("a_brief", "b_brief", lambda x, y: x == y)

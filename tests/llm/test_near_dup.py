@@ -1,7 +1,9 @@
 import random
 import re
 
-from edgemine.llm.near_dup import near_duplicates
+import numpy as np
+
+from edgemine.llm.near_dup import _parities, near_duplicates
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -51,3 +53,27 @@ def test_null_ids_and_empty_table(spark):
     got = sorted((str(r.doc_id), str(r.component_id), r.kept) for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 2).collect())
     assert got == [("3", "3", True), ("3", "3", True), ("4", "3", False), ("None", "None", True), ("None", "None", True)]
     assert near_duplicates(spark.createDataFrame([], "doc_id long, text string"), 2).count() == 0
+
+
+def test_parity_sketch_never_exceeds_the_difference():
+    rng = np.random.default_rng(5)
+    for size, changed in ((1, 1), (40, 3), (150, 30), (5000, 900)):
+        a = np.unique(rng.integers(0, 1 << 63, size, dtype=np.uint64))
+        b = np.unique(np.concatenate([a[changed:], rng.integers(0, 1 << 63, changed, dtype=np.uint64)]))
+        x, y = _parities([a, b]).view(np.uint64)
+        assert np.bitwise_count(x ^ y).sum() <= len(np.setxor1d(a, b))
+        assert not (_parities([a])[0] ^ _parities([a[::-1]])[0]).any()
+
+
+def test_one_large_family_of_edited_copies(spark):
+    rng = random.Random(8)
+    vocabulary = [f"w{i}" for i in range(3000)]
+    base = [rng.choice(vocabulary) for _ in range(120)]
+    rows = []
+    for i in range(300):
+        copy = list(base)
+        for _ in range(rng.randrange(0, 30)):
+            copy[rng.randrange(len(copy))] = rng.choice(vocabulary)
+        rows.append((i, " ".join(copy)))
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 2).collect()}
+    assert got == brute(rows, 2, 80)
