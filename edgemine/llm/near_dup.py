@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgemine.llm.words import CHUNK, U, bytes_of, chunks, grams, mix, words
+from edgemine.llm.words import CHUNK, U, bytes_of, chunks, grams, mix, release, words
 from edgemine.operators.components import components
 from edgemine.session import settle, written
 
@@ -127,6 +127,7 @@ def signatures(docs: DataFrame, n: int) -> DataFrame:
                     names=["doc_id", "n_shingles", "digest", *_SIG, *_ODD, "bands"],
                 )
                 at += len(sets)
+            release()
 
     return docs.select(F.col("doc_id").cast("bigint"), F.col("text").cast("string")).mapInArrow(sign, SIGNATURES)
 
@@ -186,6 +187,7 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, n: int, percent: int) -> DataF
                     hits.append(bool(both_n) and 100 * both_n >= percent * (len(s) + len(last_set) - both_n))
                 found = part.filter(pa.array(hits, pa.bool_()))
                 yield pa.RecordBatch.from_arrays([found.column(0), found.column(1)], names=["a", "b"])
+            release()
 
     return both.mapInArrow(confirm, "a bigint, b bigint").distinct()
 

@@ -21,9 +21,12 @@ import re
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from edgemine.llm.words import release
+
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE = "▁"
 #: Segments known to a task; beyond this it forgets them all and goes on.
@@ -233,12 +236,12 @@ def decode(model: Model, ids: np.ndarray) -> bytes:
     return data[1:] if data[:1] == b" " else data
 
 
-def _groups(texts: list[str | None]):
+def _groups(sizes: list[int | None]):
     at = 0
-    while at < len(texts):
+    while at < len(sizes):
         size, upto = 0, at
-        while upto < len(texts) and (upto == at or size + len(texts[upto] or "") < PART):
-            size += len(texts[upto] or "")
+        while upto < len(sizes) and (upto == at or size + (sizes[upto] or 0) < PART):
+            size += sizes[upto] or 0
             upto += 1
         yield at, upto
         at = upto
@@ -261,9 +264,9 @@ def encoded(docs: DataFrame, model_file: str = MODEL, digests: bool = False) ->
         model = Model(blob.value)
         encoder = Encoder(model)
         for batch in batches:
-            texts = batch.column(place).to_pylist()
-            for a, b in _groups(texts):
-                some = [t or "" for t in texts[a:b]]
+            texts = batch.column(place)
+            for a, b in _groups(pc.utf8_length(texts).to_pylist()):
+                some = [t or "" for t in texts.slice(a, b - a).to_pylist()]
                 rows = encoder.encode(some)
                 out = [batch.column(k).slice(a, b - a) for k in keep] + [pa.array([len(r) for r in rows], pa.int64())]
                 if digests:
@@ -276,6 +279,8 @@ def encoded(docs: DataFrame, model_file: str = MODEL, digests: bool = False) ->
                 else:
                     out.append(pa.array(rows, pa.list_(pa.int32())))
                 yield pa.RecordBatch.from_arrays(out, names=[*carried, "n_tokens", *(["ids_sha256", "decoded_sha256", "round_trip"] if digests else ["ids"])])
+        del encoder, model
+        release()
 
     return docs.mapInArrow(run, schema)
 

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from edgemine.llm.words import U, bytes_of, chunks, grams, mix, powers, prefix, words
+from edgemine.llm.words import CHUNK, U, bytes_of, chunks, grams, mix, powers, prefix, release, words
 from edgemine.session import written
 
 STATS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines"]
@@ -53,7 +53,7 @@ def _per_row(at: np.ndarray, offs: np.ndarray) -> np.ndarray:
 def text_stats(texts: pa.Array):
     """Arrays of :data:`STATS`, a chunk of rows at a time."""
     data, offs = bytes_of(texts)
-    for i, j in chunks(offs):
+    for i, j in chunks(offs, CHUNK // 4):
         part, rows = data[offs[i] : offs[j]], offs[i : j + 1] - offs[i]
         hashes, word_offs, start, end = words(part, rows)
         inside = np.zeros(len(part) + 1, np.int8)
@@ -93,6 +93,7 @@ def text_stats(texts: pa.Array):
 @F.arrow_udf(T.StructType([T.StructField(c, T.LongType()) for c in STATS]))
 def _stats(texts: pa.Array) -> pa.Array:
     parts = list(text_stats(texts))
+    release()
     return pa.StructArray.from_arrays([pa.array(np.concatenate([p[k] for p in parts]) if parts else [], pa.int64()) for k in range(len(STATS))], STATS)
 
 

@@ -6,6 +6,8 @@ prefix sums modulo 2**64, mixed afterwards, so the cost per byte is a few numpy
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -49,6 +51,15 @@ def chunks(offs: np.ndarray, limit: int = CHUNK):
         i = j
 
 
+def release() -> None:
+    """Give freed memory back to the system; Python workers live on between steps."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except AttributeError:  # another C library than glibc
+        pass
+
+
 _WHITE = np.zeros(256, bool)
 _WHITE[[9, 10, 11, 12, 13, 32]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
