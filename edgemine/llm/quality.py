@@ -2,9 +2,12 @@
 
 Four ratios of each text are summarised per language and source in mergeable quantile
 sketches (counts of whole per-mille bins: at most 1001 a group and metric, added when
-merged, the same in any order).  Each group's fence comes from its own quantiles; groups
-of few documents use the merged sketch of their language, or of everything.  A document
-is rejected if a ratio lies beyond its group's fence, or fails the base rule.
+merged, the same in any order).  Each group's fence comes from its own quartiles: the third
+plus :data:`SPREADS` times their distance, which counts as :data:`LEAST_SPREAD` at least; groups
+of few documents use the merged sketch of their language, or of everything.  No group's fence
+lies beyond that of its language, nor (word length aside, which differs by language) beyond
+that of everything, so a group full of junk cannot lift its own.  A document is rejected if a
+ratio lies beyond its group's fence, or fails the base rule.
 
 Defined cases: a null text has no words; a null language or source is a group of its own;
 rows are judged one by one, so repeated rows and ids do not matter; other columns pass through.
@@ -26,8 +29,12 @@ _SYMBOL[list(b"#*$%&|<>")] = True
 LEAST = 200
 #: Joining thresholds are broadcast up to this many groups, and joined by shuffle beyond.
 BROADCAST_GROUPS = 100_000
-#: Ratios (per mille; tenths of a character for the word length) that no fence may undercut.
-FENCES = {"m_symbols": 40, "m_dup_lines": 500, "m_repeats": 500, "m_length": 120}
+#: Least distance of the quartiles, per mille (tenths of a character for the word length): most texts have no symbol or
+#: repeat at all, so both quartiles are 0, while one line of three said twice is still clean text.
+LEAST_SPREAD = {"m_symbols": 3, "m_dup_lines": 60, "m_repeats": 60, "m_length": 3}
+METRICS = tuple(LEAST_SPREAD)
+#: Ratios that are held to one fence over all languages.
+ANY_LANGUAGE = ("m_symbols", "m_dup_lines", "m_repeats")
 SPREADS = 6
 
 
@@ -114,8 +121,8 @@ def measured(docs: DataFrame) -> DataFrame:
 
 def sketches(measured_docs: DataFrame) -> DataFrame:
     """``(lang, source, metric, bin, n)`` over the documents that pass the base rule; merging adds n."""
-    passed = measured_docs.where("not q.base_failed").select("lang", "source", *(F.col(f"q.{m}").alias(m) for m in FENCES))
-    each = passed.select("lang", "source", F.explode(F.create_map(*(x for m in FENCES for x in (F.lit(m), F.col(m))))).alias("metric", "bin"))
+    passed = measured_docs.where("not q.base_failed").select("lang", "source", *(F.col(f"q.{m}").alias(m) for m in METRICS))
+    each = passed.select("lang", "source", F.explode(F.create_map(*(x for m in METRICS for x in (F.lit(m), F.col(m))))).alias("metric", "bin"))
     return each.groupBy("lang", "source", "metric", "bin").agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -135,12 +142,13 @@ def thresholds(sketch: DataFrame) -> DataFrame:
     o, l, a = name(own, "o"), name(of_lang, "l"), name(of_all, "a")
     both = o.join(l, F.col("o_lang").eqNullSafe(F.col("l_lang")) & (F.col("o_metric") == F.col("l_metric"))).join(a, F.col("o_metric") == F.col("a_metric"))
 
-    def pick(c):
-        return F.when(F.col("o_total") >= LEAST, F.col(f"o_{c}")).when(F.col("l_total") >= LEAST, F.col(f"l_{c}")).otherwise(F.col(f"a_{c}"))
-
-    fence = pick("q3") + SPREADS * (pick("q3") - pick("q1"))
-    per = both.select(F.col("o_lang").alias("lang"), F.col("o_source").alias("source"), F.col("o_metric").alias("metric"), fence.alias("fence"))
-    return per.groupBy("lang", "source").agg(*(F.greatest(F.lit(low), F.max(F.when(F.col("metric") == m, F.col("fence")))).alias(f"t_{m}") for m, low in FENCES.items()))
+    enough = lambda p: F.col(f"{p}_total") >= LEAST
+    spread = F.element_at(F.create_map(*(F.lit(x) for item in LEAST_SPREAD.items() for x in item)), F.col("o_metric"))
+    fence = lambda p: F.col(f"{p}_q3") + SPREADS * F.greatest(F.col(f"{p}_q3") - F.col(f"{p}_q1"), spread)
+    of_language = F.when(~enough("l"), fence("a")).when(F.col("o_metric").isin(*ANY_LANGUAGE), F.least(fence("l"), fence("a"))).otherwise(fence("l"))
+    bounded = F.when(enough("o"), F.least(fence("o"), of_language)).otherwise(of_language)
+    per = both.select(F.col("o_lang").alias("lang"), F.col("o_source").alias("source"), F.col("o_metric").alias("metric"), bounded.alias("fence"))
+    return per.groupBy("lang", "source").agg(*(F.max(F.when(F.col("metric") == m, F.col("fence"))).alias(f"t_{m}") for m in METRICS))
 
 
 def judged(docs: DataFrame) -> DataFrame:
@@ -151,14 +159,14 @@ def judged(docs: DataFrame) -> DataFrame:
     if {"q", "kept"} & set(docs.columns):
         raise ValueError("columns named q or kept clash with the result")
     marked = measured(docs)
-    limits = written(thresholds(sketches(marked)).select(F.struct("lang", "source").alias("g"), *(f"t_{m}" for m in FENCES)), "thresholds")
-    limits = limits.select(F.xxhash64("g.lang", "g.source", F.isnull("g.lang"), F.isnull("g.source")).alias("_group"), F.col("g.lang").alias("_lang"), F.col("g.source").alias("_source"), *(f"t_{m}" for m in FENCES))
+    limits = written(thresholds(sketches(marked)).select(F.struct("lang", "source").alias("g"), *(f"t_{m}" for m in METRICS)), "thresholds")
+    limits = limits.select(F.xxhash64("g.lang", "g.source", F.isnull("g.lang"), F.isnull("g.source")).alias("_group"), F.col("g.lang").alias("_lang"), F.col("g.source").alias("_source"), *(f"t_{m}" for m in METRICS))
     if limits.count() <= BROADCAST_GROUPS:
         limits = F.broadcast(limits)
     keyed = marked.withColumn("_group", F.xxhash64("lang", "source", F.isnull("lang"), F.isnull("source")))
     met = keyed.join(limits, (keyed["_group"] == limits["_group"]) & F.col("lang").eqNullSafe(F.col("_lang")) & F.col("source").eqNullSafe(F.col("_source")), "left")
     within = F.lit(True)
-    for m in FENCES:
+    for m in METRICS:
         within = within & (F.col(f"q.{m}") <= F.coalesce(F.col(f"t_{m}"), F.lit(1000)))
     kept = ~F.col("q.base_failed") & within
     return met.select(*(F.col(c) for c in docs.columns), "q", F.coalesce(kept, F.lit(False)).alias("kept"))

@@ -57,3 +57,19 @@ def test_defined_cases(spark):
     assert quality.judged(empty).count() == 0 and quality.accepted(empty).columns == empty.columns
     with pytest.raises(ValueError):
         quality.judged(spark.createDataFrame([(1, "a", "en", "s", 1)], "doc_id long, text string, lang string, source string, kept int"))
+
+
+def test_quantiles_decide_and_junk_does_not_lift_its_own_fence(spark, monkeypatch):
+    monkeypatch.setattr(quality, "LEAST", 20)
+    rng = random.Random(3)
+    text = lambda n, end="": " ".join("".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(n)) + end for _ in range(100))
+    rows = [(i, text(5), "en", f"s{i % 4}") for i in range(160)] + [(1000 + i, text(9), "de", f"s{i % 4}") for i in range(160)]
+    rows += [(2000 + i, text(5, "###" if i % 2 else ""), "en", "dump") for i in range(40)]
+    once = text(5).split()
+    rows += [(3000, text(9), "en", "s0"), (3001, " ".join(once[:80] + once[:20]), "en", "s0"), (3002, " ".join(once[:77] + once[:23]), "en", "s0")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    got = {r.doc_id: (r.kept, r.q) for r in quality.judged(df).collect()}
+    assert all(got[i][0] for i in range(160)) and all(got[1000 + i][0] for i in range(160))
+    assert [got[2000 + i][0] for i in range(40)] == [True, False] * 20
+    assert got[3000][1].m_length < 120 and not got[3000][0]
+    assert [got[i][1].m_repeats for i in (3001, 3002)] == [400, 460] and not got[3001][1].base_failed and not got[3001][0] and not got[3002][0]
