@@ -6,9 +6,10 @@ over those pages.  A branch's importance is the larger of the two entropies, sca
 the number of pages; branches of low importance (the same thing on page after page) are
 removed from each page, as are elements that are no article text by their kind.
 
-Only containers without a heading or paragraph of their own can be removed as site style,
-so an article that a whole host repeats stays.  Statistics are counts, added before the
-shuffle; a host's list of removed paths has at most :data:`PATHS` rows per distinct template.
+Every branch can be removed, paragraphs included; single headings go only with their branch.
+An article that a whole host repeats stays: a branch with paragraphs that holds more than half of
+its page's text is kept, and if it is itself the same on page after page, with all that lies in it.
+Statistics are counts, added before the shuffle, of what is distinct within each page.
 
 Defined cases: null html or html without text gives an empty text; tags left open close with
 the page; repeated pages and ids are judged one by one; a null url shares one nameless host.
@@ -36,6 +37,8 @@ RAW = frozenset("script style noscript template textarea title svg iframe".split
 OUT = frozenset("head nav header footer aside form menu dialog button select fieldset object".split())
 INLINE = frozenset("a abbr b bdi bdo big cite code del dfn em font i ins kbd label mark q s samp small span strike strong sub sup tt u var wbr".split())
 BODY = frozenset("p h1 h2 h3 h4 h5 h6 pre blockquote".split())
+#: Elements that are never removed as site style by themselves.
+STAYING = frozenset("html body article main h1 h2 h3 h4 h5 h6".split())
 NOISE = re.compile(
     r"(?:^|[-_\s])(?:ads?|advert\w*|sponsor\w*|promo\w*|banner|sidebar|side-bar|menu|nav\w*|breadcrumb\w*|cookie\w*|consent|notice\w*|gdpr|popup|modal|overlay|newsletter|subscribe|signup|login|search\w*|share|sharing|social\w*|related|recommend\w*|comments?|disqus|reply|replies|respond|header|footer|masthead|toolbar|pagination|pager|widget\w*|skip\w*|toc)(?:$|[-_\s\d])",
     re.I,
@@ -46,11 +49,12 @@ _NAMED = re.compile(r"""(?:^|\s)(class|id|role|hidden)(?:\s*=\s*(?:"([^"]*)"|'([
 
 
 class _Node:
-    __slots__ = ("tag", "path", "noise", "main", "children", "parts", "own")
+    __slots__ = ("tag", "path", "noise", "main", "children", "parts", "own", "size", "digest")
 
     def __init__(self, tag, path, noise, main):
         self.tag, self.path, self.noise, self.main = tag, path, noise, main
-        self.children, self.parts, self.own = [], [], False
+        self.children, self.parts, self.own = [], [], tag in BODY
+        self.size, self.digest = 0, ""
 
 
 def _noisy(tag: str, attributes: str) -> tuple[bool, str]:
@@ -155,20 +159,45 @@ def parsed(page: str) -> _Node:
     return root
 
 
-def _text(node: _Node, dropped: frozenset, out: list[str]) -> None:
-    todo = [iter(node.parts)]
+def _measured(root: _Node) -> list[_Node]:
+    """Every node outside menus and the like, with the length of its text and a digest of its content."""
+    order = [root]
+    for node in order:
+        order.extend(c for c in node.children if not c.noise)
+    for node in reversed(order):
+        pieces = []
+        for part in node.parts:
+            if not isinstance(part, str):
+                if part.size:
+                    node.size += part.size
+                    pieces.append(f"<{part.digest}>")
+            elif words := (entities.unescape(part) if "&" in part else part).split():
+                node.size += sum(map(len, words))
+                pieces.append(" ".join(words).replace("<", "<<"))
+        node.digest = hashlib.blake2b("\n".join(pieces).encode("utf-8", "surrogatepass"), digest_size=8).hexdigest()
+    return order
+
+
+def _text(node: _Node, dropped: frozenset, total: int, out: list[str]) -> None:
+    """Appends the text of ``node`` without the ``dropped`` paths; ``total`` is the length of the page's text."""
+    most = lambda x: x.own and 2 * x.size > total
+    todo = [(iter(node.parts), frozenset() if node.path in dropped and most(node) else dropped)]
     tails = [""]
     while todo:
-        for part in todo[-1]:
+        parts, styles = todo[-1]
+        for part in parts:
             if isinstance(part, str):
                 out.append(entities.unescape(part) if "&" in part else part)
                 continue
-            if part.noise or part.path in dropped and not part.own and part.tag not in BODY and part.tag not in INLINE:
+            inner = styles
+            if not part.noise and part.path in styles and part.tag not in INLINE:
+                inner = frozenset() if most(part) else styles if part.tag in STAYING else None
+            if part.noise or inner is None:
                 out.append(" ")
                 continue
             edge = "" if part.tag in INLINE else " "
             out.append(edge)
-            todo.append(iter(part.parts))
+            todo.append((iter(part.parts), inner))
             tails.append(edge)
             break
         else:
@@ -195,52 +224,53 @@ def _mains(root: _Node) -> list[_Node]:
 
 
 def main_text(page: str | None, dropped: frozenset = frozenset()) -> str:
-    """Article text of a page; ``dropped`` are paths of containers that are site style."""
+    """Article text of a page; ``dropped`` are paths of branches that are site style."""
     if not page:
         return ""
     out: list[str] = []
-    for node in _mains(parsed(page)):
-        _text(node, dropped, out)
+    root = parsed(page)
+    nodes = _mains(root)
+    if dropped:
+        _measured(root)
+    total = sum(node.size for node in nodes)
+    for node in nodes:
+        _text(node, dropped, total, out)
         out.append(" ")
     return " ".join("".join(out).split())
 
 
 def containers(page: str | None):
-    """(path, layout, content) of every container that could be removed as site style."""
+    """(path, layout, content, 1 for the path's first row) of every branch, once for each distinct layout and content of a path."""
     if not page:
         return
-    todo = [parsed(page)]
-    while todo:
-        node = todo.pop()
-        for child in node.children:
-            if child.noise:
-                continue
-            todo.append(child)
-            if child.own or child.tag in INLINE or child.tag in BODY or child.tag in ("html", "body", "article", "main"):
-                continue
-            words: list[str] = []
-            _text(child, frozenset(), words)
-            content = " ".join("".join(words).split())
-            yield child.path, " ".join(c.tag for c in child.children), hashlib.blake2b(content.encode("utf-8", "surrogatepass"), digest_size=8).hexdigest()
+    rows, paths = set(), set()
+    for node in _measured(parsed(page))[1:]:
+        if node.tag in INLINE:
+            continue
+        layout = hashlib.blake2b(" ".join(c.tag for c in node.children).encode("utf-8", "surrogatepass"), digest_size=8).hexdigest()
+        row = (node.path, layout, node.digest)
+        if row not in rows:
+            rows.add(row)
+            yield *row, int(node.path not in paths)
+            paths.add(node.path)
 
 
 def site_styles(pages: DataFrame) -> DataFrame:
-    """``(host, path, pages, importance)`` of the containers of ``pages(host, html)``."""
+    """``(host, path, pages, importance)`` of the branches of ``pages(host, html)``."""
 
     def emit(batches):
         for batch in batches:
             rows = [(h, *c) for h, page in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) for c in containers(page)]
-            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.string()) for k in range(4)], names=["host", "path", "layout", "content"])
-
-    seen = pages.select("host", "html").mapInArrow(emit, "host string, path string, layout string, content string")
-    entropy = -F.sum(F.col("n") * F.log(F.col("n")))
-    per = {}
-    for kind in ("layout", "content"):
-        counts = seen.groupBy("host", "path", kind).agg(F.count(F.lit(1)).alias("n"))
-        m = F.sum("n")
-        per[kind] = counts.groupBy("host", "path").agg(m.alias("pages"), F.when(m > 1, (entropy / m + F.log(m)) / F.log(m)).otherwise(1.0).alias(kind))
-    both = per["layout"].join(per["content"].drop("pages"), ["host", "path"])
-    return both.select("host", "path", "pages", F.greatest("layout", "content").alias("importance"))
+            names = ["host", "path", "layout", "content", "page"]
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.string() if k < 4 else pa.int64()) for k in range(5)], names=names)
+
+    seen = pages.select("host", "html").mapInArrow(emit, "host string, path string, layout string, content string, page long")
+    each = seen.select("host", "path", "page", F.posexplode(F.array("layout", "content")).alias("kind", "value"))
+    counts = each.groupBy("host", "path", "kind", "value").agg(F.count(F.lit(1)).alias("n"), F.sum("page").alias("page"))
+    m = F.sum("n")
+    entropy = F.when(m > 1, (F.log(m) - F.sum(F.col("n") * F.log("n")) / m) / F.log(m)).otherwise(1.0)
+    per = counts.groupBy("host", "path", "kind").agg(F.sum("page").alias("pages"), entropy.alias("entropy"))
+    return per.groupBy("host", "path").agg(F.max("pages").alias("pages"), F.max("entropy").alias("importance"))
 
 
 def extracted(pages: DataFrame, url: str = "url") -> DataFrame:

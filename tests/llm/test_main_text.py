@@ -38,3 +38,16 @@ def test_site_style_is_removed(spark):
 def test_large_style_tables_join_by_salt(spark, monkeypatch):
     monkeypatch.setattr(mt, "BROADCAST_HOSTS", 0)
     test_site_style_is_removed(spark)
+
+
+def test_repeated_paragraphs_are_removed_and_repeated_articles_stay(spark):
+    notice = '<div class="x1"><h3>Letters</h3><p>Subscribe to our weekly letter</p></div><div class="x2"><p class="x3">All rights kept</p></div>'
+    story = "<p>Story {0} tells a long and winding tale of number {0}, which no other page has.</p>"
+    rows = [(i, f"https://a.example.com/{i}", f'<body>{notice}<div class="x4"><h2>Part</h2>{story.format(i)}<p>End of {i}</p></div></body>') for i in range(30)]
+    same = '<div class="x4"><p>The first half of the same article.</p><p>The second half of the same article.</p></div>'
+    rows += [(100 + i, f"https://b.example.com/{i}", f'<body><div class="x5"><p>Seen {i} times</p></div>{notice}{same}</body>') for i in range(200)]
+    rows += [(400, "https://c.example.com/", "<body>" + 6 * '<div class="x6"><p>said again</p></div>' + "<p>and once</p></body>")]
+    got = {r.page_id: r.text for r in mt.extracted(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(got[i] == f"Part Story {i} tells a long and winding tale of number {i}, which no other page has. End of {i}" for i in range(30))
+    assert all(got[100 + i] == f"Seen {i} times The first half of the same article. The second half of the same article." for i in range(200))
+    assert got[400] == " ".join(["said again"] * 6 + ["and once"])
