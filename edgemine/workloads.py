@@ -328,7 +328,7 @@ def _scale(spark: SparkSession, sf_dir: str) -> float:
     return spark.read.parquet(f"{sf_dir}/orders.parquet").count() / 1_500_000
 
 
-def _mined(graph: str, per_unit: int, kind: str, k: int, **how):
+def _mined(graph: str, per_unit: int, kind: str, k: int | None, **how):
     """A mining query with a threshold that grows with the tables: ``per_unit`` at scale 0.01."""
 
     def query(spark, sf_dir):
@@ -421,7 +421,7 @@ def support_gap(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Precision and recall of the upper and greedy pattern sets against exact on the order rings."""
     g = _build("order_rings")(spark, sf_dir)
     f = max(2, round(250 * _scale(spark, sf_dir) / 0.01))
-    found = [mine(g, f, support=kind, max_edges=3).patterns for kind in ("upper", "exact", "greedy")]
+    found = [mine(g, f, support=kind).patterns for kind in ("upper", "exact", "greedy")]
     return metrics.support_gap(*found)
 
 
@@ -496,13 +496,13 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "overlap_degree_cherry": overlap_degree_cherry,
         "mine_upper_order_forest_k2": _mined_k2("upper"),
         "mine_exact_order_forest_k2": _mined_k2("exact"),
-        "mine_upper_order_rings": _mined("order_rings", 250, "upper", 3),
-        "mine_exact_order_rings": _mined("order_rings", 250, "exact", 3),
-        "mine_greedy_order_rings": _mined("order_rings", 250, "greedy", 3),
-        "mine_frontier_order_forest": _mined("order_forest", 300, "upper", 3, order="frontier", budget=Budget(frontier_rows=50_000)),
-        "mine_depth_dialogue": _mined("dialogue_chain", 40, "exact", 3, order="depth"),
-        "mine_global_event_chain": _mined("event_chain", 200, "exact", 3, dedup="global"),
-        "mine_giant_supply_net": _mined("supply_net", 400, "upper", 2),
+        "mine_upper_order_rings": _mined("order_rings", 250, "upper", None),
+        "mine_exact_order_rings": _mined("order_rings", 250, "exact", None),
+        "mine_greedy_order_rings": _mined("order_rings", 250, "greedy", None),
+        "mine_frontier_order_forest": _mined("order_forest", 300, "upper", None, order="frontier", budget=Budget(frontier_rows=50_000)),
+        "mine_depth_dialogue": _mined("dialogue_chain", 40, "exact", None, order="depth"),
+        "mine_global_event_chain": _mined("event_chain", 200, "exact", None, dedup="global"),
+        "mine_giant_supply_net": _mined("supply_net", 400, "upper", None),
         "live_edges_order_forest": live_edges_forest,
         "disjoint_check": disjoint_check,
         "mode_identity": mode_identity,
