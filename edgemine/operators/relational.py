@@ -184,14 +184,9 @@ def props_label(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def pattern_lineage(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Ancestors along a chain of parents (events of a user, every event after its predecessor), ten steps back."""
-    _events(spark, sf_dir).createOrReplaceTempView("edgemine_events")
-    return spark.sql("""
-WITH RECURSIVE e AS (SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS p FROM edgemine_events),
-up(event_id, at, steps) AS (
-  SELECT event_id, p, 1 FROM e WHERE event_id % 97 = 0 AND p IS NOT NULL
-  UNION ALL SELECT up.event_id, e.p, steps + 1 FROM up JOIN e ON up.at = e.event_id WHERE e.p IS NOT NULL AND steps < 10)
-SELECT event_id, CAST(max(steps) AS INT) AS steps, max_by(at, steps) AS ancestor FROM up GROUP BY event_id""")
+    """The root and the depth of every event in its chain (events of a user, every event after its predecessor; a root is its own, at 0)."""
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    return _events(spark, sf_dir).select("event_id", (F.row_number().over(w) - 1).alias("steps"), F.first("event_id").over(w).alias("ancestor"))
 
 
 def sample_components(spark: SparkSession, sf_dir: str) -> DataFrame:

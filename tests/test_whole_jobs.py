@@ -22,3 +22,16 @@ def test_mining_queries_have_no_size_limit(spark, monkeypatch):
     for name in ("mine_exact_order_rings", "mine_giant_supply_net", "mine_depth_dialogue"):
         got = {(r.pattern, r.k, r.n_emb, r.support) for r in workloads.queries()[name](spark, "").collect()}
         assert got == want, name
+
+
+def test_lineage_of_every_event(spark, monkeypatch):
+    start = datetime.datetime(2024, 1, 1)
+    rows = [(100 - i, i % 2 if i < 20 else 0, start + datetime.timedelta(hours=i // 3)) for i in range(40)] + [(500, None, start), (501, 7, start)]
+    events = spark.createDataFrame(rows, "event_id long, user_id long, ts timestamp").selectExpr("*", "'a' event_type", "0.0 value", "'' props")
+    monkeypatch.setattr(relational, "table", lambda spark, sf_dir, name: events)
+    chains = {}
+    for e, u, ts in sorted(rows, key=lambda r: (r[2], r[0])):
+        chains.setdefault(u, []).append(e)
+    want = {e: (k, chain[0]) for chain in chains.values() for k, e in enumerate(chain)}
+    got = [(r.event_id, r.steps, r.ancestor) for r in relational.pattern_lineage(spark, "").collect()]
+    assert len(got) == 42 and {e: (k, a) for e, k, a in got} == want and max(k for _, k, _ in got) > 10
