@@ -225,11 +225,16 @@ def roundtrip_edge_list(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def udtf_mine(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Mining as a SQL table function over a folder and a graph name."""
+    """The dialogue chains mined with exact support, and the result counted by size through a SQL table function."""
+    from edgemine.plans.miner import mine
     from edgemine.plans.sqlapi import register
+    from edgemine.sources.builders import GRAPHS
+    from edgemine.workloads import _scale
 
     register(spark)
-    return spark.sql("SELECT k, count(*) AS n_patterns, sum(n_emb) AS n_maps FROM mined_codes('0,1,0,0,1;1,2,1,0,1|0,1,0,0,0', '7|9') GROUP BY k")
+    f = max(2, round(40 * _scale(spark, sf_dir) / 0.01))
+    mine(GRAPHS["dialogue_chain"](spark, sf_dir), f, support="exact").patterns.createOrReplaceTempView("edgemine_mined")
+    return spark.sql("SELECT m.k, count(*) AS n_patterns, sum(m.n_emb) AS n_maps FROM edgemine_mined p, LATERAL mined_codes(p.code, CAST(p.n_emb AS STRING)) m GROUP BY m.k")
 
 
 TYPES_SQL = "(SELECT c_mktsegment AS la, o_orderstatus AS le, o_orderpriority AS lb FROM orders JOIN customer ON o_custkey = c_custkey)"

@@ -35,3 +35,12 @@ def test_lineage_of_every_event(spark, monkeypatch):
     want = {e: (k, chain[0]) for chain in chains.values() for k, e in enumerate(chain)}
     got = [(r.event_id, r.steps, r.ancestor) for r in relational.pattern_lineage(spark, "").collect()]
     assert len(got) == 42 and {e: (k, a) for e, k, a in got} == want and max(k for _, k, _ in got) > 10
+
+
+def test_table_function_gets_a_mined_result(spark, monkeypatch):
+    g = graph(spark, PATHS)
+    monkeypatch.setitem(workloads.GRAPHS, "dialogue_chain", lambda spark, sf_dir: g)
+    monkeypatch.setattr(workloads, "_scale", lambda spark, sf_dir: 0.0)
+    sizes = [(len(m[0]), len(m)) for m in brute(PATHS, 8).values() if ind.measured(m, "exact")[0] >= 2]
+    want = {k: (n, sum(x for j, x in sizes if j == k)) for k, n in Counter(k for k, _ in sizes).items()}
+    assert {r.k: (r.n_patterns, r.n_maps) for r in relational.udtf_mine(spark, "").collect()} == want == {1: (4, 8), 2: (3, 6), 3: (2, 4), 4: (1, 2)}
