@@ -8,13 +8,13 @@ a distributed rounds algorithm (greedy) or are given as an interval (exact).
 from __future__ import annotations
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from edgemine.functions.independent import measured
 from edgemine.model import Budget, BudgetExceeded
 from edgemine.operators.extend import Pattern, orbit_rows
-from edgemine.operators.overlap import numbered, overlap_degree, overlap_incidence
+from edgemine.operators.overlap import numbered, overlap_components, overlap_degree, overlap_incidence
 from edgemine.session import written
 
 PLAIN = ("count", "budget", "image")
@@ -84,6 +84,25 @@ def _split(embeddings: DataFrame, budget: Budget) -> tuple[DataFrame, DataFrame]
     return embeddings.join(giant, ["pid", "comp"], "left_anti"), embeddings.join(giant, ["pid", "comp"], "left_semi")
 
 
+def _by_part(giant: DataFrame, patterns: list[Pattern], budget: Budget) -> DataFrame:
+    """Exact support of giant groups by their overlap components, over which it adds up; only a giant component is an interval."""
+    parts = overlap_components(giant)
+    rows = written(numbered(giant).join(parts, ["pid", "comp", "emb"]).withColumnRenamed("comp", "whole").withColumnRenamed("part", "comp"), "parts")
+    small, left = _split(rows, budget)
+    out = _by_group(small, "exact", budget)
+    if not left.isEmpty():
+        chosen = greedy_rounds(left).groupBy("pid", "comp").agg(F.count(F.lit(1)).alias("low"))
+        high = plain_bounds(left, patterns).select("pid", "comp", F.col("count").alias("n"), F.least("count", "budget", "image").cast("bigint").alias("high"))
+        out = out.unionByName(high.join(chosen, ["pid", "comp"]).select("pid", "comp", "n", "low", "high"))
+    met = out.join(rows.select("pid", "comp", "whole").distinct(), ["pid", "comp"])
+    return met.groupBy("pid", F.col("whole").alias("comp")).agg(F.sum("n").alias("n"), F.sum("low").alias("low"), F.sum("high").alias("high"))
+
+
+def settled() -> Column:
+    """The exact support; an interval raises instead of passing for a number."""
+    return F.when(F.col("low") == F.col("high"), F.col("low")).otherwise(F.raise_error(F.lit("exact support is only known as an interval")).cast("bigint"))
+
+
 def support_by_group(embeddings: DataFrame, patterns: list[Pattern], kind: str = "upper", bounds: tuple[str, ...] = ("budget", "image"), budget: Budget | None = None) -> DataFrame:
     """``(pid, comp, n, low, high)``: the measure of each pattern in each component of G."""
     budget = budget or Budget()
@@ -105,11 +124,12 @@ def support_by_group(embeddings: DataFrame, patterns: list[Pattern], kind: str =
         raise ValueError(f"support is upper, greedy or exact, not {kind}")
     small, giant = _split(embeddings, budget)
     out = _by_group(small, kind, budget)
+    if kind == "exact" and not giant.isEmpty():
+        return out.unionByName(_by_part(giant, patterns, budget))
     if not giant.isEmpty():
         chosen = greedy_rounds(giant).groupBy("pid", "comp").agg(F.count(F.lit(1)).alias("low"))
         high = plain_bounds(giant, patterns).select("pid", "comp", F.col("count").alias("n"), F.least("count", "budget", "image").cast("bigint").alias("high"))
-        met = high.join(chosen, ["pid", "comp"])
-        out = out.unionByName(met.select("pid", "comp", "n", "low", F.col("low").alias("high") if kind == "greedy" else F.col("high")))
+        out = out.unionByName(high.join(chosen, ["pid", "comp"]).select("pid", "comp", "n", "low", F.col("low").alias("high")))
     return out
 
 

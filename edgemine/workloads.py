@@ -220,7 +220,7 @@ def cherry_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = _build("order_forest")(spark, sf_dir)
     patterns, rows = _level(spark, g, 2)
     out = supports.support(rows, patterns, "exact").join(_legs(spark, g, patterns), "pid")
-    return out.select("center", "leg1", "leg2", "n_emb", F.col("low").alias("support"))
+    return out.select("center", "leg1", "leg2", "n_emb", supports.settled().alias("support"))
 
 
 CHERRY_EXACT_SQL = _sql(
@@ -237,7 +237,7 @@ def cherry_event_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Exact support of two-edge patterns on event chains."""
     g = _build("event_chain")(spark, sf_dir)
     patterns, rows = _level(spark, g, 2)
-    return supports.support(rows, patterns, "exact").join(_legs(spark, g, patterns), "pid").select("center", "leg1", "leg2", "n_emb", F.col("low").alias("support"))
+    return supports.support(rows, patterns, "exact").join(_legs(spark, g, patterns), "pid").select("center", "leg1", "leg2", "n_emb", supports.settled().alias("support"))
 
 
 #: Cherries of a chain conflict only with the next position, so runs of consecutive ones give ceil(length / 2).
@@ -338,7 +338,8 @@ def _mined(graph: str, per_unit: int, kind: str, k: int | None, **how):
         names = g.names()
         rows = [(r.pid, named_text(code_from_text(r.code), names)) for r in result.patterns.collect()]
         table = spark.createDataFrame(rows, "pid bigint, pattern string")
-        return result.patterns.join(table, "pid").select("pattern", "k", "n_emb", "support")
+        known = ["support_lo", "support_hi", (F.col("support_lo") == F.col("support_hi")).alias("exact")] if kind == "exact" else []
+        return result.patterns.join(table, "pid").select("pattern", "k", "n_emb", "support", *known)
 
     return query
 

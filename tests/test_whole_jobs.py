@@ -44,3 +44,16 @@ def test_table_function_gets_a_mined_result(spark, monkeypatch):
     sizes = [(len(m[0]), len(m)) for m in brute(PATHS, 8).values() if ind.measured(m, "exact")[0] >= 2]
     want = {k: (n, sum(x for j, x in sizes if j == k)) for k, n in Counter(k for k, _ in sizes).items()}
     assert {r.k: (r.n_patterns, r.n_maps) for r in relational.udtf_mine(spark, "").collect()} == want == {1: (4, 8), 2: (3, 6), 3: (2, 4), 4: (1, 2)}
+
+
+def test_giant_groups_are_solved_by_overlap_components(spark):
+    from edgemine.model import Budget
+    from edgemine.operators import support as supports
+
+    edges = [(i, i + 1, "x") for i in range(1, 8)]
+    edges += [(20, 30, "y"), (1, 20, "y"), (30, 31, "x"), (31, 32, "x"), (32, 33, "x")]
+    g = graph(spark, ({x: "A" for e in edges for x in e[:2]}, edges))
+    patterns, rows = workloads._level(spark, g, 2)
+    whole = {r.pid: (r.n_emb, r.low, r.high) for r in supports.support(rows, patterns, "exact").collect()}
+    parts = {r.pid: (r.n_emb, r.low, r.high) for r in supports.support(rows, patterns, "exact", budget=Budget(max_group_rows=6)).collect()}
+    assert max(n for n, *_ in whole.values()) == 8 and all(low == high for _, low, high in whole.values()) and parts == whole
