@@ -30,6 +30,30 @@ def test_same_ids_as_the_library(library, model):
         assert pieces.decode(model, ids).decode() == text.replace("▁", " ")
 
 
+def test_long_segments_without_a_space(library, model):
+    rng = random.Random(4)
+    for letters in ("ab", "abcdefghijklmnopqrstuvwxyz", "etaoinshrdlu", "0123456789abcdef", "aAbB中文é\u0000", "ACGT", "xyz\U0001f600-_="):
+        for n in (257, 300, 4000):
+            text = "".join(rng.choice(letters) for _ in range(n))
+            assert pieces.Encoder(model).encode([text])[0].tolist() == library.encode(text)
+
+
+def test_a_spaceless_text_of_many_blocks_stays_small(spark, library):
+    text = "etaoinshrdlu" * 100_000
+    docs = spark.createDataFrame([(1, text), (2, "short text")], "doc_id long, text string")
+    got = {r.doc_id: r for r in pieces.encoded(docs).collect()}
+    assert got[1].ids == library.encode(text) and got[2].ids == library.encode("short text")
+    assert all(r.round_trip for r in pieces.encoded(docs, digests=True).collect())
+
+
+def test_forgetting_segments_changes_nothing(model, library, monkeypatch):
+    monkeypatch.setattr(pieces, "KNOWN", 40)
+    encoder = pieces.Encoder(model)
+    texts = [f"word{i} and word{i % 7} again\n" * 3 for i in range(60)]
+    for k in range(0, 60, 10):
+        assert [x.tolist() for x in encoder.encode(texts[k : k + 10])] == library.encode(texts[k : k + 10])
+
+
 def test_edges_are_all_occurrences(model):
     import numpy as np
 
