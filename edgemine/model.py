@@ -64,7 +64,7 @@ class Budget:
     """Limits that fail loudly."""
 
     max_rows_per_level: int | None = None
-    max_group_rows: int = 20_000
+    max_group_rows: int = 20_000  # rows that one task takes of a (pattern, component) group; larger ones are split by overlap
     node_budget: int = 200_000
     frontier_rows: int = 5_000_000
     max_descriptors: int = 2_000_000
@@ -74,8 +74,12 @@ class Budget:
 class ParallelPolicy:
     """Which levels run in parallel, and how patterns reach the workers.
 
-    schedule: serial, queue (one queue for all depths), fixed (workers held per depth),
-    static (seeds dealt to workers once).  chunk: embeddings a task when low is on.
+    high: patterns run side by side; without it one after the other.  low: the embeddings of a step are dealt to
+    tasks, each with its own partial set of extensions, merged at the end; without it a step is one task.
+    workers: patterns in flight when high is on.  tasks: tasks of a step when low is on; None leaves that to the session.
+    With both levels and neither ``tasks`` nor ``chunk``, a step takes all its patterns in one plan.
+    schedule: serial, queue (one queue for all depths), fixed (workers held for the depth that took them),
+    static (seeds dealt to workers once).  chunk: embeddings that a task of a low-level step takes together.
     """
 
     high: bool = True
@@ -84,12 +88,18 @@ class ParallelPolicy:
     schedule: str = "queue"
     queues: int = 1
     chunk: int | None = None
+    tasks: int | None = None
 
     def __post_init__(self) -> None:
         if self.schedule not in ("serial", "queue", "fixed", "static"):
             raise ValueError(f"unknown schedule {self.schedule}")
-        if self.workers < 1 or self.queues < 1:
-            raise ValueError("workers and queues are at least 1")
+        if min(self.workers, self.queues) < 1 or any(x is not None and x < 1 for x in (self.chunk, self.tasks)):
+            raise ValueError("workers, queues, chunk and tasks are at least 1")
+
+    @property
+    def whole(self) -> bool:
+        """Whether a step is one plan over all its patterns, as the session deals it."""
+        return self.high and self.low and self.tasks is None and self.chunk is None
 
 
 @dataclass
@@ -100,7 +110,7 @@ class MiningResult:
     levels: dict = field(default_factory=dict)
 
     def fingerprint(self) -> str:
-        """SHA-256 over the sorted (code, k, n_emb, support) rows."""
-        row = F.concat_ws("|", "code", "k", "n_emb", "support")
-        joined = F.array_join(F.sort_array(F.collect_list(row)), "\n")
-        return self.patterns.agg(F.sha2(joined, 256)).first()[0]
+        """Count of the (code, k, n_emb, support) rows and the sums of their 128 hash bits: the same in any order."""
+        parts = ("code", "k", "n_emb", "support")
+        total = lambda *seed: F.coalesce(F.sum(F.xxhash64(*seed, *parts).cast("decimal(38,0)")), F.lit(0))
+        return "-".join(map(str, self.patterns.agg(F.count(F.lit(1)), total(), total(F.lit(1))).first()))

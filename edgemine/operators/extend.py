@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgemine.functions.canonical import Canonical, Code, canonicalize, code_text, is_generating_parent, orbits, pattern_id
+from edgemine.functions.canonical import Canonical, Code, canonicalize, code_text, is_generating_parent, pattern_id
 from edgemine.model import EMBEDDINGS, Budget, BudgetExceeded, assert_schema
 
 KEY = ["pid", "from_pos", "to_pos", "elabel", "nlabel"]
@@ -49,14 +49,16 @@ def seed_embeddings(spark: SparkSession, edges: DataFrame, patterns: list[Patter
     """One row an edge: equal end labels give one embedding, since its edge set is one."""
     rows = [(p.pid, *p.code[0][2:]) for p in patterns]
     kinds = spark.createDataFrame(rows, "pid bigint, la int, le int, lb int")
+    kinds = F.broadcast(kinds) if len(rows) <= BROADCAST_CHILDREN else kinds
     swap = F.col("slabel") > F.col("dlabel")
     typed = edges.select("comp", "eid", "src", "dst", F.col("elabel").alias("le"), F.least("slabel", "dlabel").alias("la"), F.greatest("slabel", "dlabel").alias("lb"), swap.alias("swap"))
     ends = F.when(F.col("swap"), F.array("dst", "src")).otherwise(F.array("src", "dst"))
-    return assert_schema(typed.join(F.broadcast(kinds), ["la", "le", "lb"]).select("pid", "comp", F.array("eid").alias("emap"), ends.alias("vmap")), EMBEDDINGS)
+    return assert_schema(typed.join(kinds, ["la", "le", "lb"]).select("pid", "comp", F.array("eid").alias("emap"), ends.alias("vmap")), EMBEDDINGS)
 
 
-def extend(embeddings: DataFrame, inc: DataFrame, forest: bool = False, kind: str = "both") -> DataFrame:
-    """Every way to add one edge: closing (both ends known) or growing (a new vertex)."""
+def extend(embeddings: DataFrame, inc: DataFrame, forest: bool = False, kind: str = "both", small: bool = False) -> DataFrame:
+    """Every way to add one edge: closing (both ends known) or growing (a new vertex).  ``small``: the incidence has a checked size and is broadcast."""
+    inc = F.broadcast(inc) if small else inc
     at = embeddings.select("pid", "comp", "emap", "vmap", F.posexplode("vmap").alias("p", "vid"))
     met = at.join(inc, ["comp", "vid"]).where(~F.array_contains("emap", F.col("eid")))
     raw = met.select("pid", "comp", "emap", "vmap", "eid", "nbr", "elabel", "nlabel", (F.col("p") + 1).alias("from_pos"), F.array_position("vmap", F.col("nbr")).cast("int").alias("to_pos"))
@@ -124,15 +126,6 @@ def materialize(raw: DataFrame, children: Children) -> DataFrame:
     return assert_schema(one.select("pid", "comp", F.col("m.emap").alias("emap"), F.col("m.vmap").alias("vmap")), EMBEDDINGS)
 
 
-def orbit_rows(patterns: list[Pattern]) -> list[tuple]:
-    """(pid, position, orbit, orbit size) of every edge of the patterns."""
-    out = []
-    for p in patterns:
-        o = orbits(p.code)
-        out += [(p.pid, q, x, o.count(x)) for q, x in enumerate(o)]
-    return out
-
-
 def tables_of(spark: SparkSession, patterns: list[Pattern]) -> DataFrame:
     rows = [(p.pid, p.k, code_text(p.code), p.parent, p.n_emb, p.support, p.low, p.high) for p in patterns]
     from edgemine.model import PATTERNS

@@ -15,10 +15,23 @@ MISSING = "∅"
 
 
 def normalize_edges(raw: DataFrame) -> DataFrame:
-    """``(eid, src, dst, name)``: undirected, no loops, one edge a pair (its least label name), ids by pair."""
+    """``(eid, src, dst, name)``: undirected, no loops, one edge a pair (its least label name), numbered."""
     ends = raw.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"), "name").where("src <> dst")
-    one = ends.groupBy("src", "dst").agg(F.min("name").alias("name"))
-    return one.select((F.col("src") * (1 << 31) + F.col("dst")).alias("eid"), "src", "dst", "name")
+    return numbered_edges(ends.groupBy("src", "dst").agg(F.min("name").alias("name")))
+
+
+#: Ranges that edges are numbered in, and numbers set aside for each.
+EDGE_RANGES, EDGE_SHIFT = 64, 40
+
+
+def numbered_edges(pairs: DataFrame) -> DataFrame:
+    """``(eid, src, dst, name)`` of distinct pairs: a number of its own for each, whatever the vertex ids.
+
+    Pairs are sorted by range, numbered within it, and written at once, so that no later step can number them anew.
+    """
+    ranged = pairs.select("src", "dst", "name").repartitionByRange(EDGE_RANGES, "src", "dst").withColumn("part", F.spark_partition_id())
+    within = F.row_number().over(Window.partitionBy("part").orderBy("src", "dst"))
+    return written(ranged.select((F.shiftleft(F.col("part").cast("bigint"), EDGE_SHIFT) + within).alias("eid"), "src", "dst", "name"), "numbered-edges")
 
 
 def components(vertices: DataFrame, edges: DataFrame) -> tuple[DataFrame, DataFrame]:

@@ -19,9 +19,9 @@ def filter_types(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def join_broadcast_dict(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A dictionary of at most 25 rows joined by broadcast."""
-    nation = table(spark, sf_dir, "nation").limit(25)
-    return table(spark, sf_dir, "supplier").join(F.broadcast(nation), F.col("s_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(F.count(F.lit(1)).alias("n_suppliers"))
+    """A dictionary joined to its users: broadcast by the planner where its files are small enough, by shuffle else."""
+    nation = table(spark, sf_dir, "nation")
+    return table(spark, sf_dir, "supplier").join(nation, F.col("s_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(F.count(F.lit(1)).alias("n_suppliers"))
 
 
 def join_incidence(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -225,18 +225,48 @@ def roundtrip_edge_list(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def udtf_mine(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The dialogue chains mined with exact support, and the result counted by size through a SQL table function."""
-    from edgemine.plans.miner import mine
+    """Frequent patterns of any size of the dialogue chains, mined by a table function over each component and added up, by size."""
     from edgemine.plans.sqlapi import register
     from edgemine.sources.builders import GRAPHS
     from edgemine.workloads import _scale
 
     register(spark)
     f = max(2, round(40 * _scale(spark, sf_dir) / 0.01))
-    mine(GRAPHS["dialogue_chain"](spark, sf_dir), f, support="exact").patterns.createOrReplaceTempView("edgemine_mined")
-    return spark.sql("SELECT m.k, count(*) AS n_patterns, sum(m.n_emb) AS n_maps FROM edgemine_mined p, LATERAL mined_codes(p.code, CAST(p.n_emb AS STRING)) m GROUP BY m.k")
+    from edgemine.operators.prepare import labelled_edges
 
+    labelled_edges(GRAPHS["dialogue_chain"](spark, sf_dir)).createOrReplaceTempView("edgemine_edges")
+    mined = "SELECT code, any_value(k) AS k, sum(n_emb) AS n_emb, sum(support) AS support FROM mine_patterns(TABLE(SELECT comp, eid, src, dst, slabel, elabel, dlabel FROM edgemine_edges) PARTITION BY (comp), 1000000) GROUP BY code"
+    return spark.sql(f"SELECT k, count(*) AS n_patterns, sum(n_emb) AS n_maps FROM ({mined}) WHERE support >= {f} GROUP BY k")
 
+
+def source_labeled_graph(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The dialogue chains written as text records and read back by the data source of this package: rows by label."""
+    from edgemine.sources.builders import dialogue_chain
+    from edgemine.sources.datasource import register
+    from edgemine.sources.edge_list import text_of, write_lines
+
+    register(spark)
+    path = write_lines(text_of(dialogue_chain(spark, sf_dir)))
+    v = spark.read.format("labeled_graph").option("part", "vertices").load(path).select(F.lit("v").alias("kind"), "name")
+    e = spark.read.format("labeled_graph").option("part", "edges").load(path).select(F.lit("e").alias("kind"), "name")
+    return v.unionByName(e).groupBy("kind", "name").agg(F.count(F.lit(1)).alias("n"))
+
+
+def line_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The vertex number of every order line, from its place in the order."""
+    from edgemine.sources.builders import _lines
+
+    return _lines(spark, sf_dir).select("l_orderkey", "n", "vid", "name")
+
+
+#: Elements of the pages with their depth and parent: an opening tag lies under the last one that opened one level higher.
+DOM_SQL = """found AS (SELECT page_id, regexp_extract_all(html, '<(/?[a-zA-Z][a-zA-Z0-9]*)', 1) AS tags FROM pages),
+each_tag AS (SELECT page_id, unnest(tags) AS raw, unnest(range(len(tags))) AS pos FROM found),
+marks AS (SELECT page_id, pos, regexp_replace(lower(raw), '^/', '') AS tag, starts_with(raw, '/') AS closing,
+  lower(raw) IN ('area', 'base', 'br', 'col', 'embed', 'hr', 'img', 'input', 'link', 'meta', 'param', 'source', 'track', 'wbr') AS void FROM each_tag),
+levels AS (SELECT page_id, pos, tag, closing, void, sum(CASE WHEN closing THEN -1 WHEN void THEN 0 ELSE 1 END) OVER (PARTITION BY page_id ORDER BY pos) + CASE WHEN void AND NOT closing THEN 1 ELSE 0 END AS depth FROM marks),
+dom AS (SELECT a.page_id, a.pos, a.tag, a.depth, (SELECT max(b.pos) FROM levels b WHERE b.page_id = a.page_id AND b.pos < a.pos AND b.depth = a.depth - 1 AND NOT b.closing AND NOT b.void) AS parent
+  FROM levels a WHERE NOT a.closing)"""
 TYPES_SQL = "(SELECT c_mktsegment AS la, o_orderstatus AS le, o_orderpriority AS lb FROM orders JOIN customer ON o_custkey = c_custkey)"
 SQL = {
     "scan_parquet": "SELECT o_orderkey, o_custkey FROM orders WHERE o_orderpriority = '1-URGENT'",
@@ -273,12 +303,17 @@ SELECT l_orderkey, CAST(len(s) AS INTEGER) AS n, list_contains(s, 1) AS has_one,
   CAST(len(list_distinct(list_concat(s, p))) AS INTEGER) AS n_union, list_has_any(s, p) AS overlap, CAST(list_sum(s) AS BIGINT) AS total FROM p""",
     "props_label": "SELECT event_type, CAST(json_extract(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events GROUP BY ALL",
     "pattern_lineage": """WITH RECURSIVE e AS (SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS p FROM events),
-up(event_id, at_id, steps) AS (SELECT event_id, p, 1 FROM e WHERE event_id % 97 = 0 AND p IS NOT NULL
-  UNION ALL SELECT up.event_id, e.p, steps + 1 FROM up JOIN e ON up.at_id = e.event_id WHERE e.p IS NOT NULL AND steps < 10)
-SELECT event_id, CAST(max(steps) AS INTEGER) AS steps, arg_max(at_id, steps) AS ancestor FROM up GROUP BY event_id""",
+down(event_id, steps, ancestor) AS (SELECT event_id, 0, event_id FROM e WHERE p IS NULL
+  UNION ALL SELECT e.event_id, steps + 1, ancestor FROM down JOIN e ON e.p = down.event_id)
+SELECT event_id, CAST(steps AS INTEGER) AS steps, ancestor FROM down""",
     "udf_code": f"SELECT '0,1,' || least(la, lb) || ',' || le || ',' || greatest(la, lb) AS code, count(*) AS n FROM {TYPES_SQL} GROUP BY la, le, lb",
     "roundtrip_edge_list": "SELECT CAST(0 AS BIGINT) AS n_vertices, CAST(0 AS BIGINT) AS n_edges",
-    "udtf_mine": "SELECT * FROM (VALUES (1, 1::BIGINT, 9::BIGINT), (2, 1::BIGINT, 7::BIGINT)) t(k, n_patterns, n_maps)",
+    "line_ids": """SELECT l_orderkey, CAST(n AS INTEGER) AS n, (l_orderkey * 1024 + n) * 4 + 2 AS vid, 'L:' || l_returnflag || l_linestatus AS name FROM
+  (SELECT *, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) AS n FROM lineitem)""",
+    "source_labeled_graph": """SELECT 'v' AS kind, role || CAST(least(4, length(text) // 200) AS VARCHAR) AS name, count(*) AS n FROM conversations GROUP BY ALL
+UNION ALL SELECT 'e', 'reply', count(*) FROM (SELECT lag(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS p FROM conversations) WHERE p IS NOT NULL""",
+    "tag_depth": f"""WITH {DOM_SQL}
+SELECT t.tag, CAST(t.depth AS BIGINT) AS depth, count(*) AS n, count(*) FILTER (t.parent IS NULL) AS roots FROM dom t GROUP BY ALL""",
 }
 
 
@@ -287,7 +322,7 @@ def queries() -> dict:
         scan_parquet, filter_types, join_broadcast_dict, join_incidence, join_theta_pairs, join_interval_events, asof_events, semi_orders, anti_labels,
         label_matrix, register_agg, collect_embeddings, representative_embedding, distinct_edges, types_cube, types_rollup, types_gsets, top_patterns_per_size,
         event_pairs, tag_depth, topk_patterns, result_diff, gap_hist, cosine_topk, array_ops, props_label, pattern_lineage, sample_components, udf_code,
-        roundtrip_edge_list, udtf_mine,
+        roundtrip_edge_list, udtf_mine, source_labeled_graph, line_ids,
     ]
     return {q.__name__: q for q in found}
 

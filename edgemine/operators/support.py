@@ -13,7 +13,8 @@ from pyspark.sql import functions as F
 
 from edgemine.functions.independent import measured
 from edgemine.model import Budget, BudgetExceeded
-from edgemine.operators.extend import Pattern, orbit_rows
+from edgemine.functions.canonical import orbits
+from edgemine.operators.extend import BROADCAST_CHILDREN, Pattern
 from edgemine.operators.overlap import numbered, overlap_components, overlap_degree, overlap_incidence
 from edgemine.session import written
 
@@ -22,14 +23,23 @@ BOUNDS = (*PLAIN, "matching", "degree", "cover")
 
 
 def plain_bounds(embeddings: DataFrame, patterns: list[Pattern]) -> DataFrame:
-    """``(pid, comp, count, budget, image)`` from k rows an embedding."""
+    """``(pid, comp, count, budget, image)`` from k rows an embedding, each edge of a group counted once for all bounds."""
     spark = embeddings.sparkSession
-    kinds = F.broadcast(spark.createDataFrame(orbit_rows(patterns), "pid bigint, q int, orbit int, size int"))
-    used = embeddings.select("pid", "comp", F.posexplode("emap").alias("q", "eid")).join(kinds, ["pid", "q"])
-    images = used.groupBy("pid", "comp", "orbit", "size").agg(F.count_distinct("eid").alias("images"))
-    image = images.groupBy("pid", "comp").agg(F.min(F.expr("images div size")).alias("image"))
-    whole = used.groupBy("pid", "comp").agg(F.count_distinct("eid").alias("covered"), F.count_if(F.col("q") == 0).alias("count"), (F.max("q") + 1).alias("k"))
-    return whole.join(image, ["pid", "comp"]).select("pid", "comp", "count", F.expr("covered div k").alias("budget"), "image")
+    rows = []
+    for p in patterns:
+        o = orbits(p.code)
+        names = sorted(set(o))
+        rows.append((p.pid, [names.index(x) for x in o], [o.count(x) for x in names]))
+    kinds = spark.createDataFrame(rows, "pid bigint, of array<int>, sizes array<int>")
+    kinds = F.broadcast(kinds) if len(rows) <= BROADCAST_CHILDREN else kinds
+    used = embeddings.join(kinds.select("pid", "of"), "pid").select("pid", "comp", F.posexplode(F.arrays_zip("emap", "of")).alias("q", "e"))
+    used = used.select("pid", "comp", F.col("e.emap").alias("eid"), F.col("e.of").alias("orbit"), "q")
+    per = used.groupBy("pid", "comp", "eid").agg(F.bit_or(F.expr("shiftleft(1L, orbit)")).alias("orbits"), F.count_if(F.col("q") == 0).alias("first"))
+    most = max((len(r[2]) for r in rows), default=0)
+    images = [F.sum(F.getbit("orbits", F.lit(i)).cast("bigint")).alias(f"i{i}") for i in range(most)]
+    whole = per.groupBy("pid", "comp").agg(F.count(F.lit(1)).alias("covered"), F.sum("first").alias("count"), *images).join(kinds, "pid")
+    filled = F.zip_with(F.slice(F.array(*(F.col(f"i{i}") for i in range(most))), 1, F.size("sizes")), "sizes", lambda n, size: F.floor(n / size)) if most else F.array()
+    return whole.select("pid", "comp", "count", F.expr("covered div size(of)").alias("budget"), F.array_min(filled).cast("bigint").alias("image"))
 
 
 def _by_group(embeddings: DataFrame, kind: str, budget: Budget) -> DataFrame:

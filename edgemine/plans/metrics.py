@@ -82,13 +82,51 @@ def published_runs(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(rows, "graph string, min_freq int, mode string, workers int, seconds double, t_read double, serial double")
 
 
-def phase_profile(spark: SparkSession, job_group: str) -> list[dict]:
-    """Stages of a job group with their task counts, from the status tracker (while Spark remembers them)."""
-    tracker, out = spark.sparkContext.statusTracker(), []
-    for job in tracker.getJobIdsForGroup(job_group):
+def stage_profile(spark: SparkSession, job_group: str) -> list[dict]:
+    """Costs of the stages that a job group ran, in order, as the scheduler keeps them (while Spark remembers them).
+
+    run_ms: time in tasks; longest_ms and median_ms of one task; wait_ms: tasks waiting for shuffled blocks (the
+    barrier between partial and merged sets); delay_ms: from handing a task out to its start and back; bytes shuffled and spilled.
+    """
+    from statistics import median
+
+    store, tracker, out, seen = spark.sparkContext._jsc.sc().statusStore(), spark.sparkContext.statusTracker(), [], set()
+    for job in sorted(tracker.getJobIdsForGroup(job_group)):
         info = tracker.getJobInfo(job)
-        for stage in info.stageIds if info else ():
-            s = tracker.getStageInfo(stage)
-            if s:
-                out.append({"job": job, "stage": stage, "tasks": s.numTasks, "done": s.numCompletedTasks, "name": s.name})
+        for stage in sorted(info.stageIds) if info else ():
+            if stage in seen:
+                continue
+            seen.add(stage)
+            try:
+                data = store.lastStageAttempt(stage)
+            except Exception:  # the store has let go of it, or it was never submitted
+                continue
+            if str(data.status()) != "COMPLETE":
+                continue
+            tasks = store.taskList(stage, data.attemptId(), 100_000)
+            times, delays = [], []
+            for i in range(tasks.size()):
+                t = tasks.apply(i)
+                if t.duration().isDefined():
+                    times.append(int(t.duration().get()))
+                    delays.append(int(t.schedulerDelay()))
+            if not times:
+                continue
+            out.append(
+                {"job": job, "stage": stage, "tasks": len(times), "run_ms": int(data.executorRunTime()), "longest_ms": max(times), "median_ms": float(median(times)), "wait_ms": int(data.shuffleFetchWaitTime()),
+                 "delay_ms": sum(delays), "rows_in": int(data.inputRecords() + data.shuffleReadRecords()), "read_bytes": int(data.shuffleReadBytes()), "shuffle_bytes": int(data.shuffleWriteBytes()), "spill_bytes": int(data.diskBytesSpilled())}
+            )
     return out
+
+
+def profile_table(spark: SparkSession, profiles: dict[str, list[dict]]) -> DataFrame:
+    """One row a run and part: the tasks' own sets (stages that read no shuffle) and the merge (stages that do)."""
+    rows = []
+    for run, stages in profiles.items():
+        for part in ("parallel", "merge"):
+            some = [s for s in stages if (s["read_bytes"] > 0) == (part == "merge")]
+            if some:
+                total = lambda k, some=some: sum(s[k] for s in some)
+                uneven = max(s["longest_ms"] / max(1.0, s["median_ms"]) for s in some)
+                rows.append((run, part, len(some), total("tasks"), total("run_ms"), uneven, total("wait_ms"), total("delay_ms"), total("rows_in") / total("tasks"), total("shuffle_bytes"), total("spill_bytes")))
+    return spark.createDataFrame(rows, "run string, part string, stages int, tasks int, run_ms bigint, longest_to_median double, wait_ms bigint, delay_ms bigint, rows_a_task double, shuffle_bytes bigint, spill_bytes bigint")

@@ -5,10 +5,12 @@ parent's embeddings are complete, so extending only from the generating parent f
 Exact support never grows with the pattern, which is what lets infrequent patterns end a
 branch; for greedy and upper measures the result can depend on the branch taken.
 
-Orders differ in what one step takes: ``breadth`` a whole size, ``frontier`` sibling patterns
-up to a number of embeddings and then their children first, ``depth`` one pattern.  Every
-step is the same plan over the rows of its patterns; between steps rows are written to the
-shared folder, so a lost executor costs one step and lineage stays short.
+Orders differ in what comes next: ``breadth`` takes a whole size, ``frontier`` sibling patterns
+up to a number of embeddings and then their children first, ``depth`` one pattern.  Modes differ
+in what one step is: with both levels parallel, all of that in one plan; else each pattern is a
+plan of its own, in one task (high only, several patterns in flight; serial, one) or dealt to
+several (low only).  Between steps rows are written to the shared folder, so a lost executor
+costs one step and lineage stays short.
 """
 
 from __future__ import annotations
@@ -18,15 +20,20 @@ import time
 from collections import Counter
 from dataclasses import dataclass, field
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from edgemine.model import EMBEDDINGS, Budget, BudgetExceeded, LabeledGraph, MiningResult, ParallelPolicy
-from edgemine.operators.extend import Pattern, accepted_children, extend, materialize, register_extensions, seed_embeddings, seeds, tables_of
+from edgemine.operators.extend import BROADCAST_CHILDREN, Pattern, accepted_children, extend, materialize, register_extensions, seed_embeddings, seeds, tables_of
 from edgemine.operators.prepare import incidence, labelled_edges, prune_edges
 from edgemine.operators.support import support
 from edgemine.plans import schedule
-from edgemine.session import dropped, written
+from edgemine.session import dropped, like, reread, written
+
+
+#: Incidence rows up to which it is broadcast to the steps of single patterns (about 50 bytes each); larger ones are joined by shuffle.
+BROADCAST_INCIDENCE = 500_000
 
 
 @dataclass
@@ -42,22 +49,22 @@ class _Run:
     policy: ParallelPolicy
     budget: Budget
     keep: bool
+    small: bool
+    group: str | None
     patterns: list[Pattern] = field(default_factory=list)
     kept: list[DataFrame] = field(default_factory=list)
     seen: set[int] = field(default_factory=set)
     lock: threading.Lock = field(default_factory=threading.Lock)
     phases: Counter = field(default_factory=Counter)
 
-    def laid_out(self, rows: DataFrame) -> DataFrame:
-        """Where the rows of a step run: by pattern (high), by component (low), by both, or in one task."""
+    def laid_out(self, rows: DataFrame, parents: list[Pattern]) -> DataFrame:
+        """How the rows of a step are dealt to tasks."""
         p = self.policy
-        if p.high and p.low:
-            return rows
-        if p.high:
-            return rows.repartition(p.workers, "pid")
-        if p.low:
-            return rows.repartition(p.workers, "comp")
-        return rows.coalesce(1)
+        if not p.low:
+            return rows.coalesce(1)
+        if p.chunk is not None:
+            return rows.repartition(max(1, -(-sum(x.n_emb for x in parents) // p.chunk)))
+        return rows if p.tasks is None else rows.repartition(p.tasks)
 
     def timed(self, name: str, start: float) -> float:
         now = time.perf_counter()
@@ -65,28 +72,47 @@ class _Run:
             self.phases[name] += now - start
         return now
 
+    def registered(self, raw: DataFrame) -> list:
+        """The distinct descriptors; more than the budget allows never reach the driver."""
+        context, most = raw.sparkSession.sparkContext, self.budget.max_descriptors
+        if self.group is not None:
+            context.setJobGroup(self.group, "register extensions")
+        try:
+            found = register_extensions(raw).limit(most + 1).collect()
+        finally:
+            if self.group is not None:
+                context.setLocalProperty("spark.jobGroup.id", None)
+        if len(found) > most:
+            raise BudgetExceeded(f"more than {most} candidate descriptors")
+        return found
+
 
 def _expand(run: _Run, parents: list[Pattern], rows: DataFrame) -> tuple[list[Pattern], DataFrame | None]:
-    """The frequent children of some patterns and their embeddings."""
+    """The frequent children of some patterns and their embeddings.
+
+    The extensions are made once: counting them fills a cache that the children's embeddings are read from.
+    """
     if run.max_edges is not None and parents[0].k >= run.max_edges:
         return [], None
     at = time.perf_counter()
-    rows = run.laid_out(rows)
-    raw = extend(rows, run.inc, run.graph.forest)
-    found = register_extensions(raw).collect()
-    at = run.timed("extend", at)
-    with run.lock:
-        seen = set(run.seen) if run.dedup == "global" else None
-    children = accepted_children(found, {p.pid: p for p in parents}, run.dedup, run.budget, run.max_vertices, seen)
-    if not children.patterns:
-        return [], None
-    at = run.timed("canonical", at)
-    made = written(materialize(raw, children), "embeddings")
+    raw = extend(run.laid_out(rows, parents), run.inc, run.graph.forest, small=run.small).persist(StorageLevel.MEMORY_AND_DISK)
+    try:
+        found = run.registered(raw)
+        at = run.timed("extend", at)
+        with run.lock:
+            seen = set(run.seen) if run.dedup == "global" else None
+        children = accepted_children(found, {p.pid: p for p in parents}, run.dedup, run.budget, run.max_vertices, seen)
+        if not children.patterns:
+            return [], None
+        at = run.timed("canonical", at)
+        made = written(materialize(raw, children), "embeddings")
+    finally:
+        raw.unpersist()
     at = run.timed("materialize", at)
     if run.budget.max_rows_per_level is not None and made.count() > run.budget.max_rows_per_level:
         raise BudgetExceeded(f"more than {run.budget.max_rows_per_level} embeddings in one step")
     measured = {r.pid: r for r in support(made, list(children.patterns.values()), run.kind, run.bounds, run.budget).collect()}
-    at = run.timed("support", at)
+    run.timed("support", at)
     survivors = []
     for pid, p in children.patterns.items():
         m = measured[pid]
@@ -101,16 +127,35 @@ def _expand(run: _Run, parents: list[Pattern], rows: DataFrame) -> tuple[list[Pa
     if not survivors:
         dropped(made)
         return [], None
-    ids = rows.sparkSession.createDataFrame([(p.pid,) for p in survivors], "pid bigint")
-    live = made.join(F.broadcast(ids), "pid", "left_semi").select("pid", "comp", "emap", "vmap")
+    live = _only(made, survivors) if len(survivors) < len(children.patterns) else made
     if run.keep:
         with run.lock:
             run.kept.append(live)
     return survivors, live
 
 
+def _one_by_one(run: _Run, items: list[tuple[Pattern, DataFrame]]) -> list[tuple[Pattern, DataFrame]]:
+    """The children of some patterns, each pattern a plan of its own: side by side (high) or in turn."""
+    below: list[list[tuple[Pattern, DataFrame]]] = [[] for _ in items]
+
+    def work(k: int) -> list:
+        made, at = _expand(run, [items[k][0]], _only(items[k][1], [items[k][0]]))
+        below[k] = [(p, at) for p in sorted(made, key=lambda p: p.pid)]
+        return []
+
+    schedule.run(run.inc.sparkSession, list(range(len(items))), work, "queue" if run.policy.high else "serial", run.policy.workers)
+    return [x for some in below for x in some]
+
+
+#: Pattern ids up to which rows are chosen by a list in the plan; beyond it by a join.
+LISTED = 200
+
+
 def _only(rows: DataFrame, patterns: list[Pattern]) -> DataFrame:
-    return rows.where(F.col("pid").isin([p.pid for p in patterns]))
+    if len(patterns) <= LISTED:
+        return rows.where(F.col("pid").isin([p.pid for p in patterns]))
+    ids = rows.sparkSession.createDataFrame([(p.pid,) for p in patterns], "pid bigint")
+    return rows.join(F.broadcast(ids) if len(patterns) <= BROADCAST_CHILDREN else ids, "pid", "left_semi").select(rows.columns)
 
 
 def _batches(patterns: list[Pattern], limit: int) -> list[list[Pattern]]:
@@ -137,9 +182,12 @@ def mine(
     budget: Budget | None = None,
     bounds: tuple[str, ...] = ("budget", "image"),
     keep_embeddings: bool = False,
+    job_group: str | None = None,
 ) -> MiningResult:
     """Frequent patterns of at least ``min_freq`` (>= 1) edge-disjoint embeddings.
 
+    ``parallel`` says which levels run side by side (see :class:`ParallelPolicy`); the patterns found are the same for
+    all.  ``job_group`` names the jobs that register extensions, for ``metrics.stage_profile``.
     ``max_edges`` and ``max_vertices`` cut by size only.  An empty graph, or a threshold above every
     edge type's count, gives an empty result.  Result columns: see ``model.PATTERNS``.
     """
@@ -156,33 +204,45 @@ def mine(
     began = time.perf_counter()
     labelled = written(prune_edges(labelled_edges(graph), min_freq), "labelled-edges")
     inc = written(incidence(graph, labelled), "incidence")
+    tasks = policy.tasks if policy.low else 1
+    if tasks is not None:
+        inc = reread(inc, like(spark, spark__sql__shuffle__partitions=tasks, spark__sql__adaptive__coalescePartitions__enabled=False))
+    small = not policy.whole and inc.count() <= BROADCAST_INCIDENCE
     read = time.perf_counter() - began
-    run = _Run(graph, inc, min_freq, support, bounds, dedup, max_edges, max_vertices, policy, budget, keep_embeddings)
+    run = _Run(graph, inc, min_freq, support, bounds, dedup, max_edges, max_vertices, policy, budget, keep_embeddings, small, job_group)
     first = seeds(labelled, min_freq)
     run.patterns += first
     run.seen.update(p.pid for p in first)
     if first:
         rows = written(seed_embeddings(spark, labelled, first), "embeddings")
+        rows = reread(rows, inc.sparkSession) if tasks is not None else rows
         if keep_embeddings:
             run.kept.append(rows)
-        if order == "breadth":
+        if order == "depth":
+
+            def work(item):
+                made, at = _expand(run, [item[0]], _only(item[1], [item[0]]))
+                return [(p, at) for p in sorted(made, key=lambda p: p.pid)]
+
+            how = policy.schedule if policy.high else "serial"
+            schedule.run(inc.sparkSession, [(p, rows) for p in sorted(first, key=lambda p: p.pid)], work, how, policy.workers, policy.queues)
+        elif not policy.whole:
+            items = [(p, rows) for p in sorted(first, key=lambda p: p.pid)]
+            batches = [items] if order == "breadth" else [[x for x in items if x[0] in set(b)] for b in reversed(_batches(first, budget.frontier_rows))]
+            while batches:
+                if below := _one_by_one(run, batches.pop()):
+                    split = [[p for p, _ in below]] if order == "breadth" else _batches([p for p, _ in below], budget.frontier_rows)
+                    batches += [[x for x in below if x[0] in set(b)] for b in reversed(split)]
+        elif order == "breadth":
             level, at = first, rows
             while level and at is not None:
                 level, at = _expand(run, level, at)
-        elif order == "frontier":
+        else:
             todo = [(b, _only(rows, b)) for b in reversed(_batches(first, budget.frontier_rows))]
             while todo:
                 level, at = _expand(run, *todo.pop())
                 if level:
                     todo += [(b, _only(at, b)) for b in reversed(_batches(level, budget.frontier_rows))]
-        else:
-
-            def work(item):
-                made, at = _expand(run, [item[0]], item[1])
-                return [(p, _only(at, [p])) for p in sorted(made, key=lambda p: p.pid)]
-
-            how = policy.schedule if policy.high else "serial"
-            schedule.run(spark, [(p, _only(rows, [p])) for p in sorted(first, key=lambda p: p.pid)], work, how, policy.workers, policy.queues)
     total = time.perf_counter() - began
     patterns = tables_of(spark, sorted(run.patterns, key=lambda p: (p.k, p.code)))
     per_size = Counter(p.k for p in run.patterns)

@@ -1,5 +1,8 @@
 """Work queues on the driver: items are whole Spark jobs on patterns, never rows.
 
+Workers set a scheduler pool of their queue; pools share the executors only in a session
+started with ``spark.scheduler.mode=FAIR`` (``bench.py`` starts one), else jobs go first come, first served.
+
 A worker never waits for a child: finished items enqueue their children (continuations), so
 no schedule can deadlock.
 """
@@ -107,11 +110,42 @@ def _queued(spark, roots: list, work: Work, workers: int, queues: int, pool: str
     return count[0]
 
 
+def _forked(spark, items: list, work: Work, free: threading.Semaphore) -> int:
+    """Items of one depth on a team of workers that stays until all of the depth, and what lies below it, is done.
+
+    The caller is always of the team, so a depth that finds no free worker goes on alone.
+    """
+    team = 1
+    while team < len(items) and free.acquire(blocking=False):
+        team += 1
+    counts = [0] * team
+
+    def serve(me: int):
+        def go():
+            for item in items[len(items) * me // team : len(items) * (me + 1) // team]:
+                below = list(work(item))
+                counts[me] += 1
+                if below:
+                    counts[me] += _forked(spark, below, work, free)
+
+        return go
+
+    if team == 1:
+        serve(0)()
+        return counts[0]
+    try:
+        _threads(spark, [serve(k) for k in range(team)])
+    finally:
+        for _ in range(team - 1):
+            free.release()
+    return sum(counts)
+
+
 def run(spark: SparkSession | None, roots: list, work: Work, schedule: str = "queue", workers: int = 4, queues: int = 1, pool: str = "patterns-") -> int:
     """Process ``roots`` and all their descendants; returns how many items ran.
 
     serial: one after the other, depth first.  queue: one or several queues, idle workers take from any.
-    fixed: the workers are divided among depths for good, each depth served only by its own.
+    fixed: a depth takes what workers are free when it begins, deals its items to them once and holds them until it ends.
     static: roots are dealt to workers once, and descendants stay with their root's worker.
     """
     if schedule == "serial":
@@ -134,28 +168,7 @@ def run(spark: SparkSession | None, roots: list, work: Work, schedule: str = "qu
         _threads(spark, [own(i) for i in range(workers)])
         return sum(total)
     if schedule == "fixed":
-        depth, count = list(roots), 0
-        held = max(1, workers)
-        while depth:
-            now, below, lock = queue.SimpleQueue(), [], threading.Lock()
-            for item in depth:
-                now.put(item)
-
-            def serve(now=now, below=below, lock=lock):
-                while True:
-                    try:
-                        item = now.get_nowait()
-                    except queue.Empty:
-                        return
-                    made = list(work(item))
-                    with lock:
-                        below += made
-
-            # half of the workers stay reserved for the next depth, which cannot start before this one ends
-            _threads(spark, [serve] * max(1, held // 2))
-            count += len(depth)
-            depth = below
-        return count
+        return _forked(spark, roots, work, threading.Semaphore(workers - 1))
     raise ValueError(f"unknown schedule {schedule}")
 
 

@@ -42,6 +42,24 @@ def written(df: DataFrame, label: str) -> DataFrame:
     return again
 
 
+def reread(df: DataFrame, spark: SparkSession) -> DataFrame:
+    """A table made by :func:`written`, in another session."""
+    again = spark.read.schema(df.schema).parquet(df._edgemine_path)
+    again._edgemine_path = df._edgemine_path
+    return again
+
+
+def like(spark: SparkSession, **settings) -> SparkSession:
+    """A session of the same context with the given one's runtime settings, and ``settings`` (``__`` for ``.``) on top."""
+    own = spark.newSession()
+    for key, value in spark.conf.getAll.items():
+        if key.startswith("spark.sql.") and own.conf.isModifiable(key):
+            own.conf.set(key, value)
+    for key, value in settings.items():
+        own.conf.set(key.replace("__", "."), value)
+    return own
+
+
 def settle(spark: SparkSession) -> None:
     """Let the context cleaner free the shuffle files of steps that have ended."""
     for _ in range(2):  # the first frees plans, the second what only they held

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from edgemine.model import LabeledGraph
-from edgemine.operators.prepare import assemble, components, normalize_edges
+from edgemine.operators.prepare import assemble, components, normalize_edges, numbered_edges
 from edgemine.session import table
 
 LINE_ORDER = "l_linenumber l_partkey l_suppkey l_quantity l_extendedprice l_discount l_tax l_returnflag l_linestatus l_shipdate".split()
@@ -62,8 +62,8 @@ def supply_net(spark: SparkSession, sf_dir: str, label_level: str = "nation") ->
     vertices = part.join(used_parts, part["p_partkey"] == used_parts["l_partkey"], "left_semi").select((F.col("p_partkey") * 2).alias("vid"), "name").unionByName(
         supplier.join(used_suppliers, supplier["s_suppkey"] == used_suppliers["l_suppkey"], "left_semi").select((F.col("s_suppkey") * 2 + 1).alias("vid"), "name")
     )
-    edges = pairs.select((F.col("l_partkey") * (1 << 31) + F.col("l_suppkey")).alias("eid"), (F.col("l_partkey") * 2).alias("src"), (F.col("l_suppkey") * 2 + 1).alias("dst"), F.lit("supplies").alias("name"))
-    return assemble(*components(vertices, edges))
+    edges = pairs.select((F.col("l_partkey") * 2).alias("src"), (F.col("l_suppkey") * 2 + 1).alias("dst"), F.lit("supplies").alias("name"))
+    return assemble(*components(vertices, numbered_edges(edges)))
 
 
 def event_chain(spark: SparkSession, sf_dir: str, gap_hours: int | None = None) -> LabeledGraph:
@@ -122,38 +122,36 @@ def dialogue_chain(spark: SparkSession, sf_dir: str) -> LabeledGraph:
     return assemble(turns.select("vid", "name", "comp"), edges, forest=True)
 
 
-def doc_overlap(spark: SparkSession, sf_dir: str, min_len: int = 40, max_docs: int = 64) -> LabeledGraph:
-    """Documents that share a line of ``min_len`` characters, labelled by language; the edge label is the number of shared lines up to 3.
+def doc_overlap(spark: SparkSession, sf_dir: str, min_len: int = 40) -> LabeledGraph:
+    """Documents that share a line of ``min_len`` characters, labelled by language.
 
-    A line in m documents makes C(m, 2) pairs by definition of this graph; lines in more than ``max_docs`` documents
-    raise rather than blow up or be left out.
+    A line's documents are linked to the first of them (a star, so a line in a third of all documents makes as many
+    edges as it has documents); the edge label is the number of lines a pair is linked by, up to 3.
     """
     lines = table(spark, sf_dir, "documents").select("doc_id", "lang", F.explode(F.array_distinct(F.split("text", "\n"))).alias("line")).where(F.length("line") >= min_len)
-    lines = lines.select("doc_id", "lang", F.xxhash64("line").alias("h"), F.sha2("line", 256).alias("line"))
-    w = Window.partitionBy("line")
-    shared = lines.withColumn("m", F.count(F.lit(1)).over(w)).where("m > 1")
-    shared = shared.withColumn("line", F.when(F.col("m") > max_docs, F.raise_error(F.lit(f"a line lies in more than {max_docs} documents"))).otherwise(F.col("line")))
-    a, b = shared.select("line", F.col("doc_id").alias("src")), shared.select("line", F.col("doc_id").alias("dst"))
-    pairs = a.join(b, "line").where("src < dst").groupBy("src", "dst").agg(F.least(F.lit(3), F.count(F.lit(1))).cast("string").alias("name"))
+    lines = lines.select("doc_id", F.coalesce("lang", F.lit("")).alias("lang"), F.sha2("line", 256).alias("line"))
+    firsts = lines.groupBy("line").agg(F.min("doc_id").alias("src"), F.max("doc_id").alias("last")).where("src < last").select("line", "src")
+    shared = lines.join(firsts, "line")
+    pairs = shared.where("src < doc_id").groupBy("src", F.col("doc_id").alias("dst")).agg(F.least(F.lit(3), F.count(F.lit(1))).cast("string").alias("name"))
     ids = shared.select(F.col("doc_id").alias("vid"), F.col("lang").alias("name")).distinct()
-    return assemble(*components(ids, pairs.select((F.col("src") * (1 << 31) + F.col("dst")).alias("eid"), "src", "dst", "name")))
+    return assemble(*components(ids, numbered_edges(pairs)))
 
 
 def knn_graph(spark: SparkSession, sf_dir: str, k: int = 5) -> LabeledGraph:
-    """Vectors that are among each other's k nearest by cosine.
+    """Vectors whose id is divisible by 50, each linked to its ``k`` nearest of all vectors by cosine; vertices labelled by class.
 
-    The vectors are compared in blocks against all rows; meant for tables of a few thousand vectors.
+    The searched vectors are a stated query set, compared in one pass with all rows.
     """
     v = table(spark, sf_dir, "embeddings").select("vec_id", F.col("label").cast("string").alias("name"), F.transform("embedding", lambda x: x.cast("double")).alias("x"))
-    norm = F.sqrt(F.aggregate("x", F.lit(0.0), lambda acc, x: acc + x * x))
-    v = v.withColumn("x", F.transform("x", lambda x: x / F.greatest(norm, F.lit(1e-300))))
-    a, b = v.select(F.col("vec_id").alias("a"), F.col("x").alias("xa")), v.select(F.col("vec_id").alias("b"), F.col("x").alias("xb"))
-    dot = F.aggregate(F.zip_with("xa", "xb", lambda p, q: p * q), F.lit(0.0), lambda acc, x: acc + x)
-    near = a.join(b, F.col("a") != F.col("b")).select("a", "b", dot.alias("cos"))
-    top = near.withColumn("r", F.row_number().over(Window.partitionBy("a").orderBy(F.col("cos").desc(), "b"))).where(F.col("r") <= k).select("a", "b")
-    mutual = top.join(top.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"]).where("a < b")
-    edges = mutual.select((F.col("a") * (1 << 31) + F.col("b")).alias("eid"), F.col("a").alias("src"), F.col("b").alias("dst"), F.lit("near").alias("name"))
-    return assemble(*components(v.select(F.col("vec_id").alias("vid"), "name"), edges))
+    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p * q), F.lit(0.0), lambda acc, x: acc + x)
+    asked = v.where("vec_id % 50 = 0").select(F.col("vec_id").alias("query"), F.col("x").alias("y"))
+    near = v.join(asked, F.col("vec_id") != F.col("query")).select("query", "vec_id", (dot("x", "y") / F.sqrt(dot("x", "x") * dot("y", "y"))).alias("cos"))
+    best = F.row_number().over(Window.partitionBy("query").orderBy(F.col("cos").desc(), "vec_id"))
+    top = near.withColumn("place", best).where(F.col("place") <= k)
+    pairs = top.select(F.least("query", "vec_id").alias("src"), F.greatest("query", "vec_id").alias("dst"), F.lit("near").alias("name")).distinct()
+    edges = numbered_edges(pairs)
+    ends = edges.select(F.explode(F.array("src", "dst")).alias("vid")).distinct()
+    return assemble(*components(ends.join(v.select(F.col("vec_id").alias("vid"), "name"), "vid"), edges))
 
 
 def from_pairs(spark: SparkSession, vertices: DataFrame, edges: DataFrame, null_label: str = "error") -> LabeledGraph:
@@ -170,6 +168,6 @@ GRAPHS: dict[str, Callable[[SparkSession, str], LabeledGraph]] = {
     "event_chain_8h": lambda spark, sf_dir: event_chain(spark, sf_dir, gap_hours=8),
     "dom_forest": dom_forest,
     "dialogue_chain": dialogue_chain,
-    "doc_overlap": lambda spark, sf_dir: doc_overlap(spark, sf_dir, max_docs=5000),
+    "doc_overlap": doc_overlap,
     "knn_graph": knn_graph,
 }

@@ -70,41 +70,56 @@ def stream_late(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stream_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     """New edges between consecutive events of a user, from state that holds each user's last event."""
+    return _ended(_edge_stream(spark, sf_dir))
+
+
+def _edge_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges as they arise.  A batch is put in order; an event older than its user's last one of an earlier batch is an error, not a wrong edge."""
     import pandas as pd
     from pyspark.sql.streaming.state import GroupStateTimeout
 
     def link(key, frames, state):
-        last_id, last_type = state.get if state.exists else (None, None)
-        rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
+        last_at, last_id, last_type = state.get if state.exists else (None, None, None)
+        rows = pd.concat(list(frames)).sort_values(["at", "event_id"])
         out = []
-        for event_id, event_type in zip(rows.event_id, rows.event_type, strict=True):
+        for at, event_id, event_type in zip(rows["at"], rows["event_id"], rows["event_type"], strict=True):
             if last_id is not None:
+                if (at, event_id) < (last_at, last_id):
+                    raise ValueError(f"event {event_id} came after a later one of its user")
                 out.append((int(event_id), int(last_id), *sorted((last_type, event_type))))
-            last_id, last_type = int(event_id), event_type
-        state.update((last_id, last_type))
+            last_at, last_id, last_type = int(at), int(event_id), event_type
+        state.update((last_at, last_id, last_type))
         yield pd.DataFrame(out, columns=["eid", "src", "la", "lb"])
 
-    grouped = _stream(spark, sf_dir).groupBy("user_id")
-    return _ended(grouped.applyInPandasWithState(link, "eid long, src long, la string, lb string", "last_id long, last_type string", "append", GroupStateTimeout.NoTimeout))
+    grouped = _stream(spark, sf_dir).select("event_id", "user_id", "event_type", F.unix_micros("ts").alias("at")).groupBy("user_id")
+    return grouped.applyInPandasWithState(link, "eid long, src long, la string, lb string", "last_at long, last_id long, last_type string", "append", GroupStateTimeout.NoTimeout)
 
 
 def stream_seed_support(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Seed supports kept up to date as edges arrive: each batch's counts are added to the stored ones."""
-    edges = stream_edges(spark, sf_dir)
-    place = f"{shared_root(spark)}/seeds-{uuid.uuid4().hex}"
-    return merged_counts(spark, [edges.where("eid % 2 = 0"), edges.where("eid % 2 = 1")], place)
+    """Seed supports kept up to date as edges arrive: the edges of one stream are the files of a second, whose batches are added to the stored counts."""
+    root = f"{shared_root(spark)}/seeds-{uuid.uuid4().hex}"
+    edges = _edge_stream(spark, sf_dir)
+    edges.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{root}/edge-state").format("parquet").option("path", f"{root}/edges").start().awaitTermination()
+    arriving = spark.readStream.schema(edges.schema).option("maxFilesPerTrigger", 2).parquet(f"{root}/edges")
+    return counted(arriving, f"{root}/counts")
 
 
-def merged_counts(spark: SparkSession, batches: list[DataFrame], place: str) -> DataFrame:
-    """Counts by edge type, merged batch by batch as ``foreachBatch`` would (each version is a folder of its own)."""
-    at = None
-    for n, batch in enumerate(batches):
+def counted(edges: DataFrame, place: str) -> DataFrame:
+    """Counts by edge type of a stream run to its end; every batch adds to the last version and writes its own, so a batch that is run again overwrites itself alone."""
+    spark, schema = edges.sparkSession, "la string, lb string, support bigint"
+    done: list[int] = []
+
+    def add(batch: DataFrame, n: int) -> None:
         counts = batch.groupBy("la", "lb").agg(F.count(F.lit(1)).alias("support"))
-        if at is not None:
-            counts = counts.unionByName(spark.read.parquet(at)).groupBy("la", "lb").agg(F.sum("support").alias("support"))
-        counts.write.parquet(f"{place}/v{n}")
-        at = f"{place}/v{n}"
-    return spark.read.parquet(at)
+        if n:
+            counts = counts.unionByName(batch.sparkSession.read.schema(schema).parquet(f"{place}/v{n - 1}")).groupBy("la", "lb").agg(F.sum("support").alias("support"))
+        counts.write.mode("overwrite").parquet(f"{place}/v{n}")
+        done.append(n)
+
+    edges.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{place}/state").foreachBatch(add).start().awaitTermination()
+    if not done:
+        return spark.createDataFrame([], schema)
+    return spark.read.schema(schema).parquet(f"{place}/v{max(done)}")
 
 
 def stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -119,6 +134,8 @@ CHAIN = "(SELECT *, lag(event_id) OVER w AS p, lag(event_type) OVER w AS pt, lag
 SQL = {
     "stream_tumbling": "SELECT CAST((epoch_us(ts) // 21600000000) * 21600000000 AS BIGINT) AS start_us, event_type, count(*) AS n FROM events GROUP BY ALL",
     "stream_sliding": "SELECT CAST((epoch_us(ts) // 10800000000 - k) * 10800000000 AS BIGINT) AS start_us, event_type, count(*) AS n FROM events, (VALUES (0), (1)) t(k) GROUP BY ALL",
+    "stream_late": """SELECT CAST((epoch_us(ts) // 21600000000) * 21600000000 AS BIGINT) AS start_us, event_type, count(*) AS n FROM events
+GROUP BY ALL HAVING (epoch_us(any_value(ts)) // 21600000000 + 1) * 21600000000 <= (SELECT max(epoch_us(ts)) FROM events) - 1800000000""",
     "stream_session": f"""SELECT user_id, min(epoch_us(ts)) AS start_us, count(*) AS n FROM (
   SELECT *, sum(CASE WHEN before IS NULL OR ts >= before + INTERVAL 8 HOUR THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM {CHAIN}) GROUP BY user_id, s""",
     "stream_edges": f"SELECT event_id AS eid, p AS src, least(pt, event_type) AS la, greatest(pt, event_type) AS lb FROM {CHAIN} WHERE p IS NOT NULL",

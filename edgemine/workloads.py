@@ -13,7 +13,7 @@ from edgemine.operators import overlap, relational
 from edgemine.operators import support as supports
 from edgemine.operators.extend import Pattern, accepted_children, extend, materialize, register_extensions, seed_embeddings, seeds
 from edgemine.operators.prepare import graph_stats, incidence, labelled_edges, prune_edges
-from edgemine.plans import metrics, schedule
+from edgemine.plans import experiments, metrics, schedule
 from edgemine.plans.miner import live_edges, mine
 from edgemine.sources.builders import GRAPHS
 from edgemine.streaming import edges as streams
@@ -59,8 +59,45 @@ g AS (SELECT conv_id AS comp, conv_id || '.' || p AS u, pl AS lu, 'reply' AS le,
 BOTH_WAYS = "w AS (SELECT comp, u, lu, le, v, lv, u || '>' || v AS e FROM g UNION ALL SELECT comp, v, lv, le, u, lu, u || '>' || v FROM g)"
 
 
+#: Roots and graphs of the remaining stand-ins; components by walking from every vertex to all it reaches, or down from the root.
+GRAPH_SQL |= {
+    "event_chain_8h": """
+chain AS (SELECT *, lag(event_id) OVER w AS p, lag(event_type) OVER w AS pt, lag(ts) OVER w AS pts FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
+linked AS (SELECT *, p IS NOT NULL AND epoch_us(ts) - epoch_us(pts) <= 8 * 3600000000 AS near FROM chain),
+runs AS (SELECT *, CAST(user_id AS VARCHAR) || '.' || sum(CASE WHEN near THEN 0 ELSE 1 END) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS comp FROM linked),
+v AS (SELECT comp, 'e' || event_id AS u, event_type AS lu FROM runs),
+g AS (SELECT comp, 'e' || p AS u, pt AS lu, 'then' AS le, 'e' || event_id AS v, event_type AS lv FROM runs WHERE near)""",
+    "dom_forest": relational.DOM_SQL
+    + """,
+down(page_id, pos, root) AS (SELECT page_id, pos, pos FROM dom WHERE parent IS NULL UNION ALL SELECT d.page_id, d.pos, root FROM down JOIN dom d ON d.page_id = down.page_id AND d.parent = down.pos),
+placed AS (SELECT dom.*, page_id || '.' || root AS comp FROM dom JOIN down USING (page_id, pos)),
+v AS (SELECT comp, page_id || '.' || pos AS u, tag AS lu FROM placed),
+g AS (SELECT a.comp, b.page_id || '.' || b.pos AS u, b.tag AS lu, 'child' AS le, a.page_id || '.' || a.pos AS v, a.tag AS lv FROM placed a JOIN placed b ON a.page_id = b.page_id AND a.parent = b.pos)""",
+    "doc_overlap": """
+lines AS (SELECT DISTINCT doc_id, coalesce(lang, '') AS lang, line FROM (SELECT doc_id, lang, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 40),
+firsts AS (SELECT line, min(doc_id) AS src FROM lines GROUP BY line HAVING min(doc_id) < max(doc_id)),
+shared AS (SELECT lines.*, src FROM lines JOIN firsts USING (line)),
+pairs AS (SELECT src, doc_id AS dst, CAST(least(3, count(*)) AS VARCHAR) AS le FROM shared WHERE src < doc_id GROUP BY src, doc_id),
+ends AS (SELECT src AS a, dst AS b FROM pairs UNION ALL SELECT dst, src FROM pairs),
+reach(id, other) AS (SELECT DISTINCT doc_id, doc_id FROM shared UNION SELECT id, b FROM reach JOIN ends ON other = a),
+comps AS (SELECT id, min(other) AS comp FROM reach GROUP BY id),
+v AS (SELECT DISTINCT comp, CAST(doc_id AS VARCHAR) AS u, lang AS lu FROM shared JOIN comps ON id = doc_id),
+g AS (SELECT comp, CAST(src AS VARCHAR) AS u, a.lu, le, CAST(dst AS VARCHAR) AS v, b.lu AS lv FROM pairs JOIN comps ON id = src
+  JOIN (SELECT u, lu FROM v) a ON a.u = CAST(src AS VARCHAR) JOIN (SELECT u, lu FROM v) b ON b.u = CAST(dst AS VARCHAR))""",
+    "knn_graph": """
+near AS (SELECT q.vec_id AS query, e.vec_id, row_number() OVER (PARTITION BY q.vec_id ORDER BY list_cosine_similarity(CAST(e.embedding AS DOUBLE[]), CAST(q.embedding AS DOUBLE[])) DESC, e.vec_id) AS place
+  FROM embeddings q JOIN embeddings e ON q.vec_id <> e.vec_id WHERE q.vec_id % 50 = 0),
+pairs AS (SELECT DISTINCT least(query, vec_id) AS src, greatest(query, vec_id) AS dst FROM near WHERE place <= 5),
+ends AS (SELECT src AS a, dst AS b FROM pairs UNION ALL SELECT dst, src FROM pairs),
+reach(id, other) AS (SELECT DISTINCT a, a FROM ends UNION SELECT id, b FROM reach JOIN ends ON other = a),
+comps AS (SELECT id, min(other) AS comp FROM reach GROUP BY id),
+v AS (SELECT comp, CAST(id AS VARCHAR) AS u, CAST(label AS VARCHAR) AS lu FROM comps JOIN embeddings ON id = vec_id),
+g AS (SELECT a.comp, a.u, a.lu, 'near' AS le, b.u AS v, b.lu AS lv FROM pairs JOIN v a ON a.u = CAST(src AS VARCHAR) JOIN v b ON b.u = CAST(dst AS VARCHAR))""",
+}
+
+
 def _sql(graph: str, *ctes: str, body: str) -> str:
-    return "WITH " + ",\n".join([GRAPH_SQL[graph].strip(), *ctes]) + "\n" + body
+    return "WITH RECURSIVE " + ",\n".join([GRAPH_SQL[graph].strip(), *ctes]) + "\n" + body
 
 
 def _build(name: str) -> Callable[[SparkSession, str], LabeledGraph]:
@@ -173,6 +210,21 @@ def _pattern_names(spark, graph: LabeledGraph, patterns: list[Pattern]) -> DataF
     return spark.createDataFrame([(p.pid, named_text(p.code, names)) for p in patterns], "pid bigint, pattern string")
 
 
+def path_text(code, names: dict[str, dict[int, str]]) -> str:
+    """Vertex labels along a pattern that is a path, in the direction that reads less."""
+    around: dict[int, list[int]] = {}
+    label: dict[int, str] = {}
+    for i, j, li, _, lj in code:
+        around.setdefault(i, []).append(j)
+        around.setdefault(j, []).append(i)
+        label[i], label[j] = names["v"][li], names["v"][lj]
+    at, before, walk = next(v for v in sorted(around) if len(around[v]) == 1), None, []
+    while at is not None:
+        walk.append(label[at])
+        at, before = next((v for v in around[at] if v != before), None), at
+    return min(">".join(walk), ">".join(reversed(walk)))
+
+
 def _legs(spark, graph: LabeledGraph, patterns: list[Pattern]) -> DataFrame:
     """Two-edge patterns as center and sorted legs, the form that the SQL uses."""
     names = graph.names()
@@ -215,6 +267,66 @@ def _cherries_sql(name):
     )
 
 
+def cherry_supply(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two-edge patterns of the giant component by the degrees of their centers: embeddings and exact support without making any."""
+    g = _build("supply_net")(spark, sf_dir)
+    legs = incidence(g).groupBy("vid", "nlabel").agg(F.count(F.lit(1)).alias("d")).join(g.vertices.select("vid", F.col("vlabel").alias("center")), "vid")
+    named = _named(legs, g, center="v", nlabel="v").select("vid", "center", F.col("nlabel").alias("leg1"), F.col("d").alias("d1"))
+    other = named.select("vid", F.col("leg1").alias("leg2"), F.col("d1").alias("d2"))
+    met = named.join(other, "vid").where("leg1 < leg2 or leg1 = leg2 and d1 > 1")
+    same = F.col("leg1") == F.col("leg2")
+    n = F.when(same, F.expr("d1 * (d1 - 1) div 2")).otherwise(F.col("d1") * F.col("d2"))
+    most = F.when(same, F.expr("d1 div 2")).otherwise(F.least("d1", "d2"))
+    return met.groupBy("center", "leg1", "leg2").agg(F.sum(n).alias("n_emb"), F.sum(most).alias("support"))
+
+
+CHERRY_SUPPLY_SQL = _sql(
+    "supply_net",
+    BOTH_WAYS,
+    "d AS (SELECT u, lu AS center, lv AS leg, count(*) AS d FROM w GROUP BY ALL)",
+    body="""SELECT a.center, a.leg AS leg1, b.leg AS leg2, CAST(sum(CASE WHEN a.leg = b.leg THEN a.d * (a.d - 1) // 2 ELSE a.d * b.d END) AS BIGINT) AS n_emb,
+  CAST(sum(CASE WHEN a.leg = b.leg THEN a.d // 2 ELSE least(a.d, b.d) END) AS BIGINT) AS support
+FROM d a JOIN d b ON a.u = b.u AND (a.leg < b.leg OR a.leg = b.leg AND a.d > 1) GROUP BY ALL""",
+)
+
+
+def path3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three-edge paths of the order forest from a line over its order and customer to another order: embeddings and edge budget."""
+    g = _build("order_forest")(spark, sf_dir)
+    names = g.names()
+    patterns, rows = _level(spark, g, 3)
+    kinds = []
+    for p in patterns:
+        degree: dict[int, int] = {}
+        label: dict[int, str] = {}
+        for i, j, li, _, lj in p.code:
+            degree[i], degree[j] = degree.get(i, 0) + 1, degree.get(j, 0) + 1
+            label[i], label[j] = names["v"][li], names["v"][lj]
+        if max(degree.values()) == 2 and "C" in {label[v][0] for v in degree if degree[v] == 2}:
+            link = {frozenset((i, j)): names["e"][le] for i, j, _, le, _ in p.code}
+            line = next(v for v in degree if label[v][0] == "L")
+            walk = [line]
+            while len(walk) < 4:
+                walk.append(next(v for e in link for v in e if walk[-1] in e and v not in walk))
+            kinds.append((p.pid, *(label[v] for v in walk), link[frozenset(walk[1:3])], link[frozenset(walk[2:])]))
+    table = spark.createDataFrame(kinds, "pid bigint, line string, near string, customer string, far string, placed1 string, placed2 string")
+    chosen = rows.where(F.col("pid").isin([k[0] for k in kinds]))
+    per = supports.plain_bounds(chosen, [p for p in patterns if p.pid in {k[0] for k in kinds}]).groupBy("pid").agg(F.sum("count").alias("n_emb"), F.sum("budget").alias("budget"))
+    return per.join(table, "pid").select("line", "near", "customer", "far", "placed1", "placed2", "n_emb", "budget")
+
+
+PATH3_SQL = _sql(
+    "order_forest",
+    "p AS (SELECT * FROM g WHERE le <> 'has')",
+    """x AS (SELECT h.comp, h.lv AS line, h.lu AS near, a.lu AS customer, b.lv AS far, a.le AS placed1, b.le AS placed2, [h.u || h.v, a.u || a.v, b.u || b.v] AS es
+  FROM g h JOIN p a ON h.le = 'has' AND a.v = h.u JOIN p b ON b.u = a.u AND b.v <> a.v)""",
+    "n AS (SELECT comp, line, near, customer, far, placed1, placed2, count(*) AS n FROM x GROUP BY ALL)",
+    "d AS (SELECT comp, line, near, customer, far, placed1, placed2, count(DISTINCT e) // 3 AS b FROM (SELECT * EXCLUDE es, unnest(es) AS e FROM x) GROUP BY ALL)",
+    body="""SELECT line, near, customer, far, placed1, placed2, CAST(sum(n) AS BIGINT) AS n_emb, CAST(sum(b) AS BIGINT) AS budget
+FROM n JOIN d USING (comp, line, near, customer, far, placed1, placed2) GROUP BY ALL""",
+)
+
+
 def cherry_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Exact support of all two-edge patterns of the order forest by search, to hold against closed forms."""
     g = _build("order_forest")(spark, sf_dir)
@@ -323,6 +435,18 @@ def overlap_degree_cherry(spark: SparkSession, sf_dir: str) -> DataFrame:
     return per.join(_legs(spark, g, patterns), "pid").select("center", "leg1", "leg2", "n_pairs", "max_degree", "bound")
 
 
+DEGREE_SQL = _sql(
+    "order_forest",
+    BOTH_WAYS,
+    "d AS (SELECT comp, u, lu AS center, le || '~' || lv AS leg, count(*) AS d FROM w GROUP BY ALL)",
+    """c AS (SELECT a.comp, a.center, a.leg AS leg1, b.leg AS leg2, CASE WHEN a.leg = b.leg THEN a.d * (a.d - 1) // 2 ELSE a.d * b.d END AS n,
+  CASE WHEN a.leg = b.leg THEN 2 * (a.d - 2) ELSE a.d + b.d - 2 END AS degree FROM d a JOIN d b ON a.u = b.u AND (a.leg < b.leg OR a.leg = b.leg AND a.d > 1))""",
+    "p AS (SELECT comp, center, leg1, leg2, sum(n) AS n, sum(n * degree) // 2 AS pairs, max(degree) AS most FROM c GROUP BY ALL)",
+    body="""SELECT center, leg1, leg2, CAST(sum(pairs) AS BIGINT) AS n_pairs, CAST(max(most) AS BIGINT) AS max_degree,
+  CAST(sum(CASE WHEN most > 0 THEN floor(n - pairs / most) ELSE n END) AS BIGINT) AS bound FROM p GROUP BY ALL""",
+)
+
+
 def _scale(spark: SparkSession, sf_dir: str) -> float:
     """Size of a folder's tables relative to scale 1 (1,500,000 orders)."""
     return spark.read.parquet(f"{sf_dir}/orders.parquet").count() / 1_500_000
@@ -344,12 +468,12 @@ def _mined(graph: str, per_unit: int, kind: str, k: int | None, **how):
     return query
 
 
-def _mined_k2(kind: str):
+def _mined_k2(kind: str, graph: str = "order_forest", per_unit: int = 200):
     """Mining to two edges in the form the closed-form SQL has."""
 
     def query(spark, sf_dir):
-        g = _build("order_forest")(spark, sf_dir)
-        f = max(2, round(200 * _scale(spark, sf_dir) / 0.01))
+        g = _build(graph)(spark, sf_dir)
+        f = max(2, round(per_unit * _scale(spark, sf_dir) / 0.01))
         result = mine(g, f, support=kind, max_edges=2)
         rows = result.patterns.collect()
         two = [Pattern(code_from_text(r.code), r.parent_pid) for r in rows if r.k == 2]
@@ -359,25 +483,90 @@ def _mined_k2(kind: str):
     return query
 
 
-MINED_UPPER_K2_SQL = f"""SELECT center, leg1, leg2, n_emb, upper AS support FROM ({_cherries_sql("order_forest")}) WHERE upper >= greatest(2, round(200 * (SELECT count(*) FROM orders) / 15000.0))"""
+def _mined_path(graph: str, per_unit: int, **how):
+    """Mining with exact support on a graph of paths, where patterns are label sequences."""
+
+    def query(spark, sf_dir):
+        g = _build(graph)(spark, sf_dir)
+        f = max(2, round(per_unit * _scale(spark, sf_dir) / 0.01))
+        result = mine(g, f, support="exact", **how)
+        names = g.names()
+        rows = [(r.pid, path_text(code_from_text(r.code), names)) for r in result.patterns.collect()]
+        known = F.when(F.col("support_lo") == F.col("support_hi"), F.col("support")).otherwise(F.raise_error(F.lit("exact support is only known as an interval")).cast("bigint"))
+        return result.patterns.join(spark.createDataFrame(rows, "pid bigint, path string"), "pid").select("path", "k", "n_emb", known.alias("support"))
+
+    return query
+
+
+SEQUENCES = {
+    "dialogue_chain": "seq AS (SELECT conv_id AS comp, row_number() OVER (PARTITION BY conv_id ORDER BY turn) AS i, role || CAST(least(4, length(text) // 200) AS VARCHAR) AS l FROM conversations)",
+    "event_chain": "seq AS (SELECT user_id AS comp, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS i, event_type AS l FROM events)",
+}
+
+
+def _path_sql(graph: str, per_unit: int, body: str = "SELECT path, CAST(k AS INTEGER) AS k, n_emb, support FROM frequent") -> str:
+    """Every window of a sequence is an embedding; windows of k edges are disjoint if they start k apart, so taking the first that fits is best."""
+    return f"""WITH RECURSIVE {SEQUENCES[graph]},
+w(comp, i, k, s) AS (SELECT a.comp, a.i, 1, [a.l, b.l] FROM seq a JOIN seq b ON a.comp = b.comp AND b.i = a.i + 1
+  UNION ALL SELECT w.comp, w.i, w.k + 1, list_append(w.s, n.l) FROM w JOIN seq n ON n.comp = w.comp AND n.i = w.i + w.k + 1),
+named AS (SELECT comp, i, k, least(array_to_string(s, '>'), array_to_string(list_reverse(s), '>')) AS path FROM w),
+counts AS (SELECT path, k, count(*) AS n_emb FROM named GROUP BY ALL HAVING count(*) >= 2),
+open AS (SELECT named.* FROM named JOIN counts USING (path, k)),
+taken(comp, path, k, i) AS (SELECT comp, path, k, min(i) FROM open GROUP BY comp, path, k
+  UNION ALL SELECT t.comp, t.path, t.k, min(o.i) FROM taken t JOIN open o ON o.comp = t.comp AND o.path = t.path AND o.k = t.k AND o.i >= t.i + t.k GROUP BY t.comp, t.path, t.k, t.i),
+frequent AS (SELECT path, k, any_value(n_emb) AS n_emb, count(*) AS support FROM taken JOIN counts USING (path, k) GROUP BY path, k
+  HAVING count(*) >= greatest(2, round({per_unit} * (SELECT count(*) FROM orders) / 15000.0)))
+{body}"""
+
+
+def sink_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mined patterns written as Parquet by size, and two sizes read back: only their folders are scanned."""
+    import uuid
+
+    from edgemine.session import shared_root
+    from edgemine.sources.edge_list import write_result
+
+    patterns = _mined_path("dialogue_chain", 10)(spark, sf_dir)
+    path = f"{shared_root(spark)}/patterns-{uuid.uuid4().hex}"
+    write_result(patterns, path)
+    return spark.read.parquet(path).where("k in (1, 2)").select("path", F.col("k").cast("int").alias("k"), "n_emb", "support")
+
+
+def support_types(graph: str, per_unit: int):
+    """Precision and recall of the upper and greedy pattern sets against exact, and the greatest differences."""
+
+    def query(spark, sf_dir):
+        g = _build(graph)(spark, sf_dir)
+        f = max(2, round(per_unit * _scale(spark, sf_dir) / 0.01))
+        return metrics.support_gap(*(mine(g, f, support=kind).patterns for kind in ("upper", "exact", "greedy")))
+
+    return query
+
+
+def _upper_k2_sql(graph: str, per_unit: int) -> str:
+    return f"""SELECT center, leg1, leg2, n_emb, upper AS support FROM ({_cherries_sql(graph)}) WHERE upper >= greatest(2, round({per_unit} * (SELECT count(*) FROM orders) / 15000.0))"""
+
+
 MINED_K2_SQL = f"""SELECT * FROM ({CHERRY_EXACT_SQL}) WHERE support >= greatest(2, round(200 * (SELECT count(*) FROM orders) / 15000.0))"""
 
 
-def live_edges_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Live edges and maps at one and two edges with no threshold but 1."""
-    g = _build("order_forest")(spark, sf_dir)
-    result = mine(g, 1, max_edges=2, keep_embeddings=True)
-    maps = result.patterns.groupBy("k").agg(F.sum("n_emb").alias("n_maps"), F.count(F.lit(1)).alias("n_patterns"))
-    return live_edges(result).join(maps, "k").select(F.col("k").cast("int").alias("k"), "live_edges", "n_maps", "n_patterns")
+def _maps(graph: str):
+    """Live edges, maps and patterns of one and two edges with no threshold but 1."""
 
+    def query(spark, sf_dir):
+        result = mine(_build(graph)(spark, sf_dir), 1, max_edges=2, keep_embeddings=True)
+        maps = result.patterns.groupBy("k").agg(F.sum("n_emb").alias("n_maps"), F.count(F.lit(1)).alias("n_patterns"))
+        return live_edges(result).join(maps, "k").select(F.col("k").cast("int").alias("k"), "live_edges", "n_maps", "n_patterns")
 
-LIVE_SQL = _sql(
-    "order_forest",
-    BOTH_WAYS,
-    CHERRIES,
-    body="""SELECT 1 AS k, count(*) AS live_edges, count(*) AS n_maps, (SELECT count(*) FROM (SELECT DISTINCT least(lu, lv), le, greatest(lu, lv) FROM g)) AS n_patterns FROM g
-UNION ALL SELECT 2, (SELECT count(*) FROM (SELECT e1 FROM c UNION SELECT e2 FROM c)), count(*), (SELECT count(*) FROM (SELECT DISTINCT center, leg1, leg2 FROM c)) FROM c""",
-)
+    return query
+
+
+def _maps_sql(graph: str) -> str:
+    return _sql(graph, BOTH_WAYS, CHERRIES, body=MAPS_BODY)
+
+
+MAPS_BODY = """SELECT 1 AS k, count(*) AS live_edges, count(*) AS n_maps, (SELECT count(*) FROM (SELECT DISTINCT least(lu, lv), le, greatest(lu, lv) FROM g)) AS n_patterns FROM g
+UNION ALL SELECT 2, (SELECT count(*) FROM (SELECT e1 FROM c UNION SELECT e2 FROM c)), count(*), (SELECT count(*) FROM (SELECT DISTINCT center, leg1, leg2 FROM c)) FROM c"""
 
 
 def disjoint_check(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -416,22 +605,73 @@ def mode_identity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 IDENTITY_SQL = "SELECT unnest(['mode serial', 'mode high', 'mode low', 'mode both', 'schedule queue', 'schedule queues', 'schedule fixed', 'schedule static', 'order frontier']) AS run, true AS same"
+#: Thresholds at scale 0.01 that leave a few patterns of each graph.
+IDENTITY_GRAPHS = {"order_forest": 2500, "order_rings": 5000, "event_chain": 650}
 
 
-def support_gap(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Precision and recall of the upper and greedy pattern sets against exact on the order rings."""
-    g = _build("order_rings")(spark, sf_dir)
-    f = max(2, round(250 * _scale(spark, sf_dir) / 0.01))
-    found = [mine(g, f, support=kind).patterns for kind in ("upper", "exact", "greedy")]
-    return metrics.support_gap(*found)
+def mode_identity_graphs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether each mode finds what the serial one does, on three graphs."""
+    rows = []
+    for name, per_unit in IDENTITY_GRAPHS.items():
+        g = _build(name)(spark, sf_dir)
+        f = max(2, round(per_unit * _scale(spark, sf_dir) / 0.01))
+        marks = {m: mine(g, f, max_edges=2, parallel=p).fingerprint() for m, p in MODES.items()}
+        rows += [(name, m, mark == marks["serial"]) for m, mark in marks.items()]
+    return spark.createDataFrame(rows, "graph string, mode string, same boolean")
+
+
+IDENTITY_GRAPHS_SQL = "SELECT graph, mode, true AS same FROM (SELECT unnest(['order_forest', 'order_rings', 'event_chain']) AS graph), (SELECT unnest(['serial', 'high', 'low', 'both']) AS mode)"
+
+
+def _dialogues(spark: SparkSession, sf_dir: str) -> tuple[LabeledGraph, int]:
+    return _build("dialogue_chain")(spark, sf_dir), max(2, round(60 * _scale(spark, sf_dir) / 0.01))
+
+
+def speedup_measured(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Measured speed-ups of each mode on 1, 2 and 4 workers over the serial run (dialogue chains, one run each)."""
+    g, f = _dialogues(spark, sf_dir)
+    return experiments.speedups(spark, experiments.mode_runs(g, "dialogue_chain", f))
+
+
+def chunk_experiment(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Low-level runs with few and a hundred times as many embeddings a task: seconds and whether the results agree."""
+    g, f = _dialogues(spark, sf_dir)
+    runs = experiments.chunked(g, f)
+    return spark.createDataFrame([(r["chunk"], r["seconds"] - r["t_read"], r["fingerprint"] == runs[0]["fingerprint"]) for r in runs], "chunk int, seconds double, same boolean")
+
+
+def schedule_comparison(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """High-level runs on four workers by schedule: seconds and whether the results agree."""
+    g, f = _dialogues(spark, sf_dir)
+    runs = experiments.schedules(g, f)
+    return spark.createDataFrame([(r["schedule"], r["seconds"] - r["t_read"], r["fingerprint"] == runs[0]["fingerprint"]) for r in runs], "schedule string, seconds double, same boolean")
+
+
+def phase_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Registering extensions on one worker and on three: the tasks' own sets and the merge, with waits, unevenness and bytes."""
+    g, f = _dialogues(spark, sf_dir)
+    return metrics.profile_table(spark, experiments.phases(spark, g, f))
 
 
 def decided(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """How many two-edge patterns each measure of the cascade settles, and how many are frequent."""
-    g = _build("order_rings")(spark, sf_dir)
+    """How many two-edge patterns of the event chains each measure of the cascade settles, and how many are frequent, for several thresholds."""
+    g = _build("event_chain")(spark, sf_dir)
     patterns, rows = _level(spark, g, 2)
-    f = max(2, round(250 * _scale(spark, sf_dir) / 0.01))
-    return supports.decide(rows, patterns, f).groupBy("decided_by", "frequent").agg(F.count(F.lit(1)).alias("n_patterns"))
+    out = None
+    for per_unit in CASCADE:
+        f = max(2, round(per_unit * _scale(spark, sf_dir) / 0.01))
+        per = supports.decide(rows, patterns, f).groupBy("decided_by", "frequent").agg(F.count(F.lit(1)).alias("n_patterns")).select(F.lit(per_unit).alias("threshold"), "*")
+        out = per if out is None else out.unionByName(per)
+    return out
+
+
+#: Thresholds at scale 0.01.
+CASCADE = (59, 110, 130)
+#: On paths the greedy choice is a best one, so what it does not settle is below the threshold for the exact one too.
+CASCADE_SQL = f"""WITH u AS ({{upper}}), e AS ({CHERRY_EVENT_SQL}),
+t AS (SELECT unnest({list(CASCADE)}) AS threshold), f AS (SELECT CAST(threshold AS INTEGER) AS threshold, greatest(2, round(threshold * (SELECT count(*) FROM orders) / 15000.0)) AS f FROM t)
+SELECT threshold, CASE WHEN upper < f THEN 'upper' WHEN support >= f THEN 'greedy' ELSE 'exact' END AS decided_by, support >= f AS frequent, count(*) AS n_patterns
+FROM u JOIN e USING (center, leg1, leg2), f GROUP BY ALL"""
 
 
 def speedup_published(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -480,14 +720,22 @@ def pruned(spark: SparkSession, sf_dir: str) -> DataFrame:
 PRUNED_SQL = _sql("order_forest", body="SELECT least(lu, lv) AS la, le, greatest(lu, lv) AS lb, count(*) AS n_edges FROM g GROUP BY ALL HAVING count(*) >= greatest(2, round(500 * (SELECT count(*) FROM orders) / 15000.0))")
 
 
+CHERRY_GRAPHS = ("order_forest", "order_rings", "event_chain", "dom_forest")
+MAPS_GRAPHS = ("order_rings", "event_chain", "dialogue_chain")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     found: dict[str, Callable] = {}
     for name in GRAPHS:
         found[f"gstats_{name}"] = _gstats(name)
     for name in SQL_GRAPHS:
         found |= {f"components_{name}": _components(name), f"degree_hist_{name}": _degrees(name), f"label_dict_{name}": _labels(name), f"seed_{name}": _seed(name)}
-    for name in ("order_forest", "order_rings", "event_chain"):
+    for name in CHERRY_GRAPHS:
         found[f"cherry_{name}"] = _cherries(name)
+    for name in MAPS_GRAPHS:
+        found[f"maps_{name}"] = _maps(name)
+    for order in ("depth", "breadth", "frontier"):
+        found[f"mine_exact_{order}_dialogue_paths"] = _mined_path("dialogue_chain", 10, order=order, budget=Budget(frontier_rows=100))
     found |= {
         "cherry_exact_order_forest": cherry_exact,
         "cherry_exact_event_chain": cherry_event_exact,
@@ -503,11 +751,22 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "mine_frontier_order_forest": _mined("order_forest", 300, "upper", None, order="frontier", budget=Budget(frontier_rows=50_000)),
         "mine_depth_dialogue": _mined("dialogue_chain", 40, "exact", None, order="depth"),
         "mine_global_event_chain": _mined("event_chain", 200, "exact", None, dedup="global"),
-        "mine_giant_supply_net": _mined("supply_net", 400, "upper", None),
-        "live_edges_order_forest": live_edges_forest,
+        "mine_giant_supply_net": _mined("supply_net", 180, "upper", None),
+        "mine_global_event_paths": _mined_path("event_chain", 40, dedup="global"),
+        "mine_upper_supply_net_k2": _mined_k2("upper", "supply_net", 180),
+        "sink_patterns": sink_patterns,
+        "cherry_supply": cherry_supply,
+        "path3_order_forest": path3,
+        "live_edges_order_forest": _maps("order_forest"),
         "disjoint_check": disjoint_check,
         "mode_identity": mode_identity,
-        "support_gap": support_gap,
+        "mode_identity_graphs": mode_identity_graphs,
+        "support_gap": support_types("order_rings", 250),
+        "support_gap_event_chain": support_types("event_chain", 40),
+        "speedup_table_measured": speedup_measured,
+        "chunk_experiment": chunk_experiment,
+        "schedule_comparison": schedule_comparison,
+        "phase_profile": phase_profile,
         "cascade": decided,
         "speedup_table_published": speedup_published,
         "speedup_pivot": speedup_pivot,
@@ -518,20 +777,33 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    found = {}
+    found = {f"gstats_{name}": _gstats_sql(name) for name in GRAPHS}
     for name in SQL_GRAPHS:
-        found |= {f"gstats_{name}": _gstats_sql(name), f"components_{name}": _components_sql(name), f"degree_hist_{name}": _degrees_sql(name), f"label_dict_{name}": _labels_sql(name), f"seed_{name}": _seed_sql(name)}
-    for name in ("order_forest", "order_rings", "event_chain"):
+        found |= {f"components_{name}": _components_sql(name), f"degree_hist_{name}": _degrees_sql(name), f"label_dict_{name}": _labels_sql(name), f"seed_{name}": _seed_sql(name)}
+    for name in CHERRY_GRAPHS:
         found[f"cherry_{name}"] = _cherries_sql(name)
+    for name in MAPS_GRAPHS:
+        found[f"maps_{name}"] = _maps_sql(name)
+    for order in ("depth", "breadth", "frontier"):
+        found[f"mine_exact_{order}_dialogue_paths"] = _path_sql("dialogue_chain", 10)
     found |= {
         "cherry_exact_order_forest": CHERRY_EXACT_SQL,
         "cherry_exact_event_chain": CHERRY_EVENT_SQL,
         "star3_order_forest": STAR_SQL,
         "triangle_order_rings": TRIANGLE_SQL,
         "overlap_pairs_cherry": PAIRS_SQL,
-        "mine_upper_order_forest_k2": MINED_UPPER_K2_SQL,
+        "mine_upper_order_forest_k2": _upper_k2_sql("order_forest", 200),
         "mine_exact_order_forest_k2": MINED_K2_SQL,
-        "live_edges_order_forest": LIVE_SQL,
+        "live_edges_order_forest": _maps_sql("order_forest"),
+        "mine_global_event_paths": _path_sql("event_chain", 40),
+        "mine_upper_supply_net_k2": _upper_k2_sql("supply_net", 180),
+        "sink_patterns": _path_sql("dialogue_chain", 10, "SELECT path, CAST(k AS INTEGER) AS k, n_emb, support FROM frequent WHERE k IN (1, 2)"),
+        "udtf_mine": _path_sql("dialogue_chain", 40, "SELECT CAST(k AS INTEGER) AS k, count(*) AS n_patterns, CAST(sum(n_emb) AS BIGINT) AS n_maps FROM frequent GROUP BY k"),
+        "cherry_supply": CHERRY_SUPPLY_SQL,
+        "path3_order_forest": PATH3_SQL,
+        "overlap_degree_cherry": DEGREE_SQL,
+        "cascade": CASCADE_SQL.replace("{upper}", _cherries_sql("event_chain")),
+        "mode_identity_graphs": IDENTITY_GRAPHS_SQL,
         "disjoint_check": "SELECT CAST(0 AS BIGINT) AS violations",
         "mode_identity": IDENTITY_SQL,
         "speedup_table_published": _published_sql(),
