@@ -30,7 +30,8 @@ def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")
     counts = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
-    return quality.judged(docs).select("doc_id", *(f"q.{c}" for c in counts), "q.base_failed", "kept")
+    fences = [F.col(f"fences.{m}").alias(f"fence_{m[2:]}") for m in quality.METRICS]
+    return quality.judged(docs).select("doc_id", *(f"q.{c}" for c in counts), "q.base_failed", "kept", *fences)
 
 
 def op4_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:

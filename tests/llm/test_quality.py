@@ -37,7 +37,7 @@ def test_counts_against_brute_force(spark):
 
 
 def test_thresholds_adapt_and_clean_documents_stay(spark, monkeypatch):
-    monkeypatch.setattr(quality, "LEAST", 20)
+    monkeypatch.setattr(quality, "PRIOR", 5)
     rng = random.Random(2)
     word = lambda k: "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randrange(2, 9))) + "#" * k
     rows = []
@@ -52,6 +52,74 @@ def test_thresholds_adapt_and_clean_documents_stay(spark, monkeypatch):
     assert limits == {"en/plain": 1, "en/code": 1, "en": 1}
 
 
+def fences_by_hand(rows):
+    """Fences of every group, straight from the definition."""
+    import math
+    from collections import defaultdict
+
+    def ratios(text):
+        n, chars, symbols, later, repeats, failed = brute(text)
+        lines = sum(bool(WORD.search(x)) for x in (text or "").split("\n"))
+        return failed, {"m_symbols": 1000 * symbols // chars if chars else 0, "m_dup_lines": 1000 * later // lines if lines else 0, "m_repeats": 1000 * repeats // n if n else 0, "m_length": 10 * chars // n if n else 0}
+
+    def spread(weights, metric):
+        total, run, found = sum(weights.values()), 0, {}
+        for b in sorted(weights):
+            run += weights[b]
+            for p in (0.25, 0.75):
+                if p not in found and run >= total * p - 1e-9:
+                    found[p] = 2 * quality.GAMMA ** (b - 1) / (1 + quality.GAMMA) if b else 0.0
+        return found[0.75] + quality.SPREADS * max(found[0.75] - found[0.25], quality.LEAST_SPREAD[metric])
+
+    own, of_lang, of_all = defaultdict(Counter), defaultdict(Counter), defaultdict(Counter)
+    for _, text, lang, source in rows:
+        failed, m = ratios(text)
+        if failed:
+            continue
+        for k, v in m.items():
+            b = math.ceil(math.log(v) / math.log(quality.GAMMA)) + 1 if v else 0
+            own[lang, source, k][b] += 1
+            of_lang[lang, k][b] += 1
+            of_all[k][b] += 1
+
+    def shrunk(mine, wider):
+        out = Counter({b: float(n) for b, n in mine.items()})
+        for b, n in wider.items():
+            out[b] += n * quality.PRIOR / sum(wider.values())
+        return out
+
+    limits = {}
+    for (lang, source, k), bins in own.items():
+        around = [spread(shrunk(bins, of_lang[lang, k]), k), spread(shrunk(of_lang[lang, k], of_all[k]), k)]
+        limits[lang, source, k] = min(around + ([spread(of_all[k], k)] if k in quality.ANY_LANGUAGE else []))
+    kept = {}
+    for i, text, lang, source in rows:
+        failed, m = ratios(text)
+        kept[i] = not failed and all(v <= limits[lang, source, k] for k, v in m.items())
+    return limits, kept
+
+
+def test_verdicts_on_the_given_documents_against_brute_force(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang", "source")
+    limits, kept = fences_by_hand([tuple(r) for r in docs.collect()])
+    got = quality.judged(docs).select("doc_id", "lang", "source", "kept", "fences").collect()
+    assert {r.doc_id: r.kept for r in got} == kept
+    for r in got:
+        for m in quality.METRICS:
+            if (r.lang, r.source, m) in limits:
+                assert r.fences[m] == pytest.approx(limits[r.lang, r.source, m])
+    assert len({round(limits[k], 6) for k in limits if k[2] == "m_length"}) > 4  # the other ratios are 0 in over three quarters of every group here
+
+
+def test_sketches_merge_in_any_order(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text", "lang", "source")
+    marked = quality.measured(docs)
+    whole = quality.sketches(marked)
+    halves = [quality.sketches(marked.where(f"doc_id % 2 = {k}")) for k in (1, 0)]
+    added = halves[0].unionByName(halves[1]).groupBy("lang", "source", "metric", "bin").agg({"n": "sum"}).withColumnRenamed("sum(n)", "n")
+    assert whole.exceptAll(added).count() == added.exceptAll(whole).count() == 0
+
+
 def test_defined_cases(spark):
     empty = spark.createDataFrame([], "doc_id long, text string, lang string, source string")
     assert quality.judged(empty).count() == 0 and quality.accepted(empty).columns == empty.columns
@@ -60,7 +128,7 @@ def test_defined_cases(spark):
 
 
 def test_quantiles_decide_and_junk_does_not_lift_its_own_fence(spark, monkeypatch):
-    monkeypatch.setattr(quality, "LEAST", 20)
+    monkeypatch.setattr(quality, "PRIOR", 5)
     rng = random.Random(3)
     text = lambda n, end="": " ".join("".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(n)) + end for _ in range(100))
     rows = [(i, text(5), "en", f"s{i % 4}") for i in range(160)] + [(1000 + i, text(9), "de", f"s{i % 4}") for i in range(160)]
