@@ -1,18 +1,24 @@
 """Main text of web pages with a site style tree.
 
-Pages of one host are merged: every container (by its path of tags and classes) keeps how
-many pages have it, and the distributions of the layouts of its children and of its contents
-over those pages.  A branch's importance is the larger of the two entropies, scaled to 0..1 by
-the number of pages; branches of low importance (the same thing on page after page) are
-removed from each page, as are elements that are no article text by their kind.
+Pages of one host are merged: every branch (by its path of tags and classes) keeps how many
+pages have it, how much text it holds, and the distributions of the layouts of its children and
+of its contents over those pages.  A branch's importance is the larger of the two entropies,
+scaled to 0..1 by the number of its occurrences.  The tree decides twice.  The main branch of a
+host (of two pages or more) is the deepest one, once on a page and with blocks of its own, whose text times importance
+is at least :data:`MAIN_SHARE` of all text of the host: menus, adverts and notices beside it fall away
+whatever their tags and classes.  Within it, branches of low importance (the same thing on page
+after page) are removed, as are elements that are no article text by their kind.
 
 Every branch can be removed, paragraphs included; single headings go only with their branch.
 An article that a whole host repeats stays: a branch with paragraphs that holds more than half of
 its page's text is kept, and if it is itself the same on page after page, with all that lies in it.
+A page without its host's main branch, or of a host without one, is read from its article elements.
 Statistics are counts, added before the shuffle, of what is distinct within each page.
 
 Defined cases: null html or html without text gives an empty text; tags left open close with
-the page; repeated pages and ids are judged one by one; a null url shares one nameless host.
+the page; repeated pages and ids are judged one by one; a null url shares one nameless host;
+very long pages are parsed whole, a page at a time; extra columns are not carried, whatever their
+names; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -25,10 +31,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from edgemine.session import dropped as forget
 from edgemine.session import written
 
 #: Pages of a host that must share a container before it can count as site style, and the importance below which it does.
 LEAST_PAGES, LEAST_IMPORTANCE = 5, 0.2
+#: Share of a host's text that its main branch holds at least.
+MAIN_SHARE = 0.5
 #: Hosts with removed branches up to this many are broadcast; beyond it the join is salted.
 BROADCAST_HOSTS, SALTS = 50_000, 16
 #: Elements without end tags, elements that are no article text, elements that end a run of text.
@@ -223,13 +232,27 @@ def _mains(root: _Node) -> list[_Node]:
     return [root]
 
 
-def main_text(page: str | None, dropped: frozenset = frozenset()) -> str:
-    """Article text of a page; ``dropped`` are paths of branches that are site style."""
+def _at(root: _Node, path: str) -> list[_Node]:
+    """The outermost nodes of a path outside menus and the like."""
+    found, todo = [], [root]
+    while todo:
+        for child in todo.pop().children:
+            if child.noise:
+                continue
+            if child.path == path and child.tag not in INLINE:
+                found.append(child)
+            else:
+                todo.append(child)
+    return found
+
+
+def main_text(page: str | None, dropped: frozenset = frozenset(), main: str | None = None) -> str:
+    """Article text of a page; ``dropped`` are paths of branches that are site style, ``main`` is the path of the host's main branch."""
     if not page:
         return ""
     out: list[str] = []
     root = parsed(page)
-    nodes = _mains(root)
+    nodes = (main and _at(root, main)) or _mains(root)
     if dropped:
         _measured(root)
     total = sum(node.size for node in nodes)
@@ -240,45 +263,71 @@ def main_text(page: str | None, dropped: frozenset = frozenset()) -> str:
 
 
 def containers(page: str | None):
-    """(path, layout, content, 1 for the path's first row) of every branch, once for each distinct layout and content of a path."""
+    """(path, layout, content, pages, size, most, depth, blocks) of every branch, once for each distinct layout and content of a path.
+
+    The first row of a path carries 1 page, the path's text length and how often the page has it; further rows 0.
+    """
     if not page:
         return
-    rows, paths = set(), set()
-    for node in _measured(parsed(page))[1:]:
-        if node.tag in INLINE:
+    rows: dict[str, dict] = {}
+    size, most, depth, blocks = {}, {}, {"": 0}, {}
+    for node in _measured(parsed(page)):
+        inside = depth.get(node.path, 0)
+        for child in node.children:
+            if not child.noise and child.tag not in INLINE:
+                depth.setdefault(child.path, inside + 1)
+        if not node.path or node.tag in INLINE:
             continue
         layout = hashlib.blake2b(" ".join(c.tag for c in node.children).encode("utf-8", "surrogatepass"), digest_size=8).hexdigest()
-        row = (node.path, layout, node.digest)
-        if row not in rows:
-            rows.add(row)
-            yield *row, int(node.path not in paths)
-            paths.add(node.path)
+        rows.setdefault(node.path, {})[layout, node.digest] = None
+        size[node.path] = size.get(node.path, 0) + node.size
+        most[node.path] = most.get(node.path, 0) + 1
+        blocks[node.path] = blocks.get(node.path, 0) or int(any(c.tag not in INLINE and not c.noise for c in node.children))
+    for path, kinds in rows.items():
+        first = 1
+        for layout, content in kinds:
+            yield path, layout, content, first, size[path] * first, most[path] * first, depth[path], blocks[path]
+            first = 0
+
+
+_NAMES = ["host", "path", "layout", "content", "page", "size", "most", "depth", "blocks"]
 
 
 def site_styles(pages: DataFrame) -> DataFrame:
-    """``(host, path, pages, importance)`` of the branches of ``pages(host, html)``."""
+    """``(host, path, pages, importance, size, most, depth, blocks)`` of the branches of ``pages(host, html)``, which are parsed once."""
 
     def emit(batches):
         for batch in batches:
             rows = [(h, *c) for h, page in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) for c in containers(page)]
-            names = ["host", "path", "layout", "content", "page"]
-            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.string() if k < 4 else pa.int64()) for k in range(5)], names=names)
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.string() if k < 4 else pa.int64()) for k in range(len(_NAMES))], names=_NAMES)
 
-    seen = pages.select("host", "html").mapInArrow(emit, "host string, path string, layout string, content string, page long")
-    each = seen.select("host", "path", "page", F.posexplode(F.array("layout", "content")).alias("kind", "value"))
-    counts = each.groupBy("host", "path", "kind", "value").agg(F.count(F.lit(1)).alias("n"), F.sum("page").alias("page"))
+    seen = pages.select("host", "html").mapInArrow(emit, ", ".join(f"{n} {'string' if k < 4 else 'long'}" for k, n in enumerate(_NAMES)))
+    sums = [F.sum("page").alias("page"), F.sum("size").alias("size"), F.max("most").alias("most"), F.max("depth").alias("depth"), F.max("blocks").alias("blocks")]
+    joint = seen.groupBy("host", "path", "layout", "content").agg(F.count(F.lit(1)).alias("n"), *sums)
+    each = joint.select("host", "path", "n", "page", "size", "most", "depth", "blocks", F.posexplode(F.array("layout", "content")).alias("kind", "value"))
+    counts = each.groupBy("host", "path", "kind", "value").agg(F.sum("n").alias("n"), *sums)
     m = F.sum("n")
     entropy = F.when(m > 1, (F.log(m) - F.sum(F.col("n") * F.log("n")) / m) / F.log(m)).otherwise(1.0)
-    per = counts.groupBy("host", "path", "kind").agg(F.sum("page").alias("pages"), entropy.alias("entropy"))
-    return per.groupBy("host", "path").agg(F.max("pages").alias("pages"), F.max("entropy").alias("importance"))
+    per = counts.groupBy("host", "path", "kind").agg(entropy.alias("entropy"), *sums)
+    rest = [F.max(c).alias(c) for c in ("size", "most", "depth", "blocks")]
+    return per.groupBy("host", "path").agg(F.max("page").alias("pages"), F.max("entropy").alias("importance"), *rest)
+
+
+def main_branches(styles: DataFrame) -> DataFrame:
+    """``(host, main)``: the path of each host's main branch, where it has one."""
+    totals = styles.where("depth = 1").groupBy("host").agg(F.sum("size").alias("total"))
+    likely = styles.where("most = 1 and blocks = 1 and pages > 1").join(totals, "host").where(F.col("importance") * F.col("size") >= MAIN_SHARE * F.col("total"))
+    return likely.groupBy("host").agg(F.max(F.struct("depth", "path")).alias("m")).select("host", F.col("m.path").alias("main"))
 
 
 def extracted(pages: DataFrame, url: str = "url") -> DataFrame:
     """``(page_id, url, text)`` for every row of ``pages(page_id, url, html)``."""
     host = F.coalesce(F.lower(F.regexp_extract(F.col(url), r"://([^/?#]*)", 1)), F.lit(""))
     rows = pages.select("page_id", F.col(url).alias("url"), F.col("html").cast("string"), host.alias("host"))
-    styles = site_styles(rows).where((F.col("pages") >= LEAST_PAGES) & (F.col("importance") < LEAST_IMPORTANCE))
-    styles = written(styles.groupBy("host").agg(F.collect_set("path").alias("dropped")), "site-styles")
+    tree = written(site_styles(rows), "site-tree")
+    low = tree.where((F.col("pages") >= LEAST_PAGES) & (F.col("importance") < LEAST_IMPORTANCE)).groupBy("host").agg(F.collect_set("path").alias("dropped"))
+    styles = written(low.join(main_branches(tree), "host", "full_outer"), "site-styles")
+    forget(tree)
     keys = ["host"]
     if styles.count() <= BROADCAST_HOSTS:
         styles = F.broadcast(styles)
@@ -286,11 +335,11 @@ def extracted(pages: DataFrame, url: str = "url") -> DataFrame:
         rows = rows.withColumn("salt", F.pmod(F.xxhash64("page_id", "html"), F.lit(SALTS)))
         styles = styles.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
         keys.append("salt")
-    met = rows.join(styles, keys, "left").select("page_id", "url", "html", "dropped")
+    met = rows.join(styles, keys, "left").select("page_id", "url", "html", "dropped", "main")
 
     def cut(batches):
         for batch in batches:
-            texts = [main_text(page, frozenset(dropped or ())) for page, dropped in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
+            texts = [main_text(page, frozenset(dropped or ()), main) for page, dropped, main in zip(*(batch.column(k).to_pylist() for k in (2, 3, 4)), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
 
     types = dict(pages.dtypes)

@@ -51,3 +51,69 @@ def test_repeated_paragraphs_are_removed_and_repeated_articles_stay(spark):
     assert all(got[i] == f"Part Story {i} tells a long and winding tale of number {i}, which no other page has. End of {i}" for i in range(30))
     assert all(got[100 + i] == f"Seen {i} times The first half of the same article. The second half of the same article." for i in range(200))
     assert got[400] == " ".join(["said again"] * 6 + ["and once"])
+
+
+def given_pages(spark, anonymous):
+    """The given pages, and with ``anonymous`` every element that tells its purpose by tag or class renamed to a plain one."""
+    import pandas as pd
+
+    rows = spark.read.parquet("/root/testdata/sf0.1/pages.parquet").select("page_id", "url", "html").toPandas()
+    if anonymous:
+        for old, new in (("<nav>", '<div class="x1">'), ("</nav>", "</div>"), ('<div class="ad">', '<div class="x2">'), ("<article>", '<div class="x3">'), ("</article>", "</div>"), ("<footer>", '<div class="x4">'), ("</footer>", "</div>")):
+            rows["html"] = rows["html"].str.replace(old, new, regex=False)
+    return pd.DataFrame(rows)
+
+
+def test_the_tree_finds_articles_without_the_help_of_tags(spark):
+    schema = "page_id long, url string, html string"
+    plain, renamed = given_pages(spark, False), given_pages(spark, True)
+    want = {int(i): mt.main_text(h) for i, h in zip(plain.page_id, plain.html)}
+    for pages in (plain, renamed):
+        got = {r.page_id: r.text for r in mt.extracted(spark.createDataFrame(pages, schema)).collect()}
+        assert got == want
+    off = {int(i): mt.main_text(h) for i, h in zip(renamed.page_id, renamed.html)}
+    assert not any(off[i] == want[i] for i in want)
+
+
+def test_tree_against_brute_force(spark):
+    import math
+    from collections import Counter, defaultdict
+
+    rows = [r for r in given_pages(spark, True).itertuples(index=False) if r.page_id % 5 == 0]
+    host = lambda url: (url or "").partition("://")[2].split("/")[0].split("?")[0].split("#")[0].lower()
+    seen: dict = defaultdict(lambda: [Counter(), Counter(), 0, 0, 0])
+    for r in rows:
+        pages = set()
+        kinds: dict = defaultdict(dict)
+        todo = [mt.parsed(r.html)]
+        mt._measured(todo[0])
+        while todo:
+            node = todo.pop()
+            todo += [c for c in node.children if not c.noise]
+            if node.path and node.tag not in mt.INLINE:
+                kinds[node.path][" ".join(c.tag for c in node.children), node.digest] = None
+                seen[host(r.url), node.path][3] += node.size
+                pages.add(node.path)
+        for path, pairs in kinds.items():
+            for layout, content in pairs:
+                seen[host(r.url), path][0][layout] += 1
+                seen[host(r.url), path][1][content] += 1
+            seen[host(r.url), path][2] += 1
+
+    def entropy(counts):
+        m = sum(counts.values())
+        return -sum(n / m * math.log(n / m) for n in counts.values()) / math.log(m) if m > 1 else 1.0
+
+    df = spark.createDataFrame([(host(r.url), r.html) for r in rows], "host string, html string")
+    got = {(r.host, r.path): r for r in mt.site_styles(df).collect()}
+    assert got.keys() == seen.keys()
+    for key, (layouts, contents, pages, size, _) in seen.items():
+        assert (got[key].pages, got[key]["size"]) == (pages, size)
+        assert abs(got[key].importance - max(entropy(layouts), entropy(contents))) < 1e-9
+
+
+def test_clashing_columns_and_repeated_rows(spark):
+    rows = [(1, "https://a.example.com/", "<article>x y</article>", "t", "h")] * 3 + [(None, None, None, None, None)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string, text string, host string")
+    got = mt.extracted(df).collect()
+    assert sorted(map(str, ((r.page_id, r.text) for r in got))) == sorted(map(str, [(1, "x y")] * 3 + [(None, "")]))
