@@ -1,8 +1,9 @@
 """URL rules by host suffix and path prefix.
 
-Each distinct (host, path) is expanded into every host suffix (at label borders) joined with
+Each row's host and path are expanded into every host suffix (at label borders) joined with
 every path prefix of a length that some rule has.  Expressions meet rules by an equi-join on
-the first 32 bits of their SHA-256; the full digest confirms the match; the longest rule wins.
+the first 32 bits of their SHA-256 alone; among what meets, the full digest confirms the match;
+the longest rule wins.
 
 Defined cases: a null url, or one without ``://``, has an empty host and path and gets the
 default verdict; ties between equally long rules go to the longer host, then to block;
@@ -71,7 +72,7 @@ def judged(pages: DataFrame, rules: DataFrame, default: str = "allow") -> DataFr
     stats = rules.agg(F.count(F.lit(1)).alias("n"), F.sort_array(F.collect_set(F.length("path"))).alias("lengths")).first()
     rows = located(pages.select("page_id", "url")).select("page_id", "host", "path").withColumn("_row", F.monotonically_increasing_id())
     asked = expressions(rows, stats.lengths)
-    keys = ["short", "digest"]
+    keys = ["short"]
     if stats.n <= BROADCAST_RULES:
         ready = F.broadcast(ready)
         small = ready
@@ -80,6 +81,7 @@ def judged(pages: DataFrame, rules: DataFrame, default: str = "allow") -> DataFr
         asked = asked.withColumn("_salt", F.pmod(F.xxhash64("_row"), F.lit(SALTS)).cast("int"))
         ready = ready.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
         keys = ["_salt", *keys]
-    met = asked.join(ready.select(*keys, "rank"), keys, "left")
+    met = asked.join(ready.select(*keys, "rank", F.col("digest").alias("_sure")), keys, "left")
+    met = met.withColumn("rank", F.when(F.col("digest") == F.col("_sure"), F.col("rank")))
     best = met.groupBy("_row", "page_id", "host", "path").agg(F.max("rank").alias("rank"))
     return best.join(small.select("rank", "rule", "verdict"), "rank", "left").select("page_id", "host", "path", "rule", F.coalesce("verdict", F.lit(default)).alias("verdict"))
