@@ -8,10 +8,14 @@ descending key order, and the last one only as far as the budget reaches.
 
 Order statistics over a source of any size use two levels: keys fall into bins of about
 :data:`BIN` documents, bins are prefix-summed (one row a bin), and documents only within a bin.
+Bins are equal steps of the key's logarithm: whatever the weights, no more than
+:data:`DENSEST` of a source's documents lie within one unit of it.
 
 Defined cases: a null text has no words, a null source is a source of its own and last; ties
-of the key go by id, size and text; repeated rows are documents of their own; extra columns
-are not carried; an empty table gives no rows.
+of the key go by id, size and text; repeated rows are documents of their own, and rows equal in
+every column are used as often as the plan says of all of them together; an empty table gives no
+rows.  :func:`mixed` carries no extra columns, :func:`repeated` all, of any name but those in
+:data:`OWN`, which raise.
 """
 
 from __future__ import annotations
@@ -23,17 +27,21 @@ from edgemine.session import written
 
 WEIGHTS = (5, 2, 1)
 BIN = 2048
+#: Greatest density of the natural logarithm of an exponential variable, rounded up.
+DENSEST = 0.37
+OWN = ("_mark", "_again", "_copies", "_times", "_rest", "_copy")
 #: Source tables up to this many rows are broadcast; beyond it the join is a shuffle.
 BROADCAST_SOURCES = 200_000
 #: Characters of a usual word and the space after it; other word lengths lower a document's quality weight.
 USUAL = 6
 
 
-def sized(docs: DataFrame, seed: str = "mix") -> DataFrame:
-    """Words, quality weight and sampling key of each document, written once."""
-    rows = docs.select("doc_id", F.col("source").cast("string").alias("source"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+def sized(docs: DataFrame, seed: str = "mix", marks: tuple[str, ...] = ()) -> DataFrame:
+    """Words, quality weight and sampling key of each document; ``marks`` are columns to carry."""
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    rows = docs.select("doc_id", F.col("source").cast("string").alias("source"), text.alias("text"), *marks)
     size = F.regexp_count("text", F.lit(r"[^\x20\x09-\x0D]+")).cast("long")
-    rows = rows.select("doc_id", "source", size.alias("size"), F.length("text").alias("chars"), F.xxhash64("text").alias("tie"))
+    rows = rows.select("doc_id", "source", size.alias("size"), F.length("text").alias("chars"), F.xxhash64("text").alias("tie"), *marks)
     usual = F.col("size") * USUAL
     quality = F.when(usual > 0, usual / (usual + F.abs(usual - F.col("chars")))).otherwise(1.0)
     hashed = F.conv(F.substring(F.md5(F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), F.lit(seed))), 1, 12), 16, 10).cast("double")
@@ -55,18 +63,18 @@ def targets(sizes: DataFrame, weights=WEIGHTS, share: float = 1.5, most: int = 2
     return sources.select("unnamed", "named", "source_size", "n_docs", F.least(limit.cast("double"), F.col("weight") * F.col("level")).alias("target"))
 
 
-def mixed(docs: DataFrame, weights=WEIGHTS, share: float = 1.5, most: int = 2, seed: str = "mix") -> DataFrame:
-    """``(doc_id, source, size, source_size, target, taken, copies)`` for every row of ``docs(doc_id, source, text)``.
+def mixed(docs: DataFrame, weights=WEIGHTS, share: float = 1.5, most: int = 2, seed: str = "mix", marks: tuple[str, ...] = ()) -> DataFrame:
+    """``(doc_id, source, size, source_size, target, taken, copies)`` for every row of ``docs(doc_id, source, text)``, then ``marks``.
 
     ``taken`` counts words, repeats included; ``copies`` is how often the whole document is used, rounded.
     """
-    sizes = written(sized(docs, seed), "sizes")
+    sizes = written(sized(docs, seed, marks), "sizes")
     budgets = written(targets(sizes, weights, share, most), "budgets")
     if budgets.count() <= BROADCAST_SOURCES:
         budgets = F.broadcast(budgets)
     met = sizes.join(budgets, ["unnamed", "named"])
-    bins = F.greatest(F.lit(1), F.ceil(F.col("n_docs") / BIN))
-    met = met.withColumn("bin", F.least(bins - 1, F.floor(bins * (1 - F.exp("key")))).cast("long"))
+    steps = F.greatest(F.lit(1), F.ceil(F.col("n_docs") * DENSEST / BIN))
+    met = met.withColumn("bin", F.floor(steps * F.log(-F.col("key"))).cast("long"))
     keys = ["unnamed", "named", "bin"]
     per_bin = met.groupBy(*keys).agg(F.sum("size").alias("in_bin"))
     earlier = Window.partitionBy("unnamed", "named").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
@@ -77,15 +85,33 @@ def mixed(docs: DataFrame, weights=WEIGHTS, share: float = 1.5, most: int = 2, s
     rest = F.round(F.col("target") - epochs * F.col("source_size")).cast("long")
     part = F.greatest(F.lit(0), F.least(F.col("size"), rest - F.col("before") - F.col("ahead")))
     taken = F.least(most * F.col("size"), epochs * F.col("size") + part).cast("long")
-    out = ranked.select("doc_id", "source", "size", "source_size", "target", taken.alias("taken"))
+    out = ranked.select("doc_id", "source", "size", "source_size", "target", taken.alias("taken"), *marks)
     return out.withColumn("copies", F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size") + 0.5)).otherwise(F.lit(0)).cast("int"))
 
 
 def repeated(docs: DataFrame, **how) -> DataFrame:
-    """The rows of ``docs`` as often as the mix uses them, with their columns."""
-    plan = mixed(docs, **how).groupBy("doc_id").agg(F.max("copies").alias("_copies")).where("_copies > 0").withColumnRenamed("doc_id", "_id")
-    met = docs.join(plan, docs["doc_id"].eqNullSafe(plan["_id"])).withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
-    return met.select(*(docs[c] for c in docs.columns))
+    """The rows of ``docs`` as often as the mix uses them, with their columns.
+
+    Rows are known by a hash of all their columns.  Rows that are equal throughout share what the plan gives them:
+    each is used as often as it divides evenly, and one of them for the remainder.
+    """
+    if clash := set(OWN) & set(docs.columns):
+        raise ValueError(f"columns {sorted(clash)} clash with the mix")
+    marks = ("_mark", "_again")
+    whole = F.struct(*(F.col(f"`{c}`") for c in docs.columns))
+    if any(kind.startswith(("map", "variant")) for kind in dict(docs.dtypes).values()):
+        whole = F.to_json(whole)
+    marked = docs.withColumn("_mark", F.xxhash64(whole)).withColumn("_again", F.xxhash64(F.lit(1), whole))
+    used = mixed(marked, marks=marks, **how).groupBy(*marks).agg(F.sum("copies").alias("_copies"), F.count(F.lit(1)).alias("_rows")).where("_copies > 0")
+    plan = written(used.select(*marks, F.expr("_copies div _rows").cast("int").alias("_times"), F.expr("_copies % _rows").cast("int").alias("_rest")), "copies")
+
+    def times(rows: DataFrame, count: str) -> DataFrame:
+        met = rows.join(plan.where(f"{count} > 0"), list(marks))
+        return met.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col(count)))).select(*(F.col(f"`{c}`") for c in docs.columns))
+
+    out = times(marked, "_times")
+    uneven = plan.where("_rest > 0")
+    return out if uneven.isEmpty() else out.unionByName(times(marked.join(uneven.select(*marks), list(marks), "left_semi").dropDuplicates(list(marks)), "_rest"))
 
 
 SQL = r"""

@@ -16,8 +16,11 @@ components compare members of different components only, in blocks, by an equi-j
 (bucket, block pair); a pair comes from the first band it shares.
 
 Defined cases: a null or word-less text has an empty set and is linked with nothing;
-with fewer than n words the whole sequence is the one shingle; rows that share a
-doc_id are one node; a null doc_id is linked with nothing and kept.
+with fewer than n words the whole sequence is the one shingle.  Rows with one doc_id and
+different texts, or without a doc_id, are nodes of their own (:mod:`rows`), rows with equal
+doc_id and text are one node; ``component_id`` is the doc_id of the component's least node, and
+null only if no member has one.  Very long texts are hashed whole; an empty table gives no
+rows; :func:`deduplicated` carries extra columns, of any name but ``_row``.
 """
 
 from __future__ import annotations
@@ -30,9 +33,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from edgemine.llm.rows import identified
 from edgemine.llm.words import CHUNK, U, bytes_of, chunks, grams, mix, release, words
 from edgemine.operators.components import components
-from edgemine.session import settle, written
+from edgemine.session import dropped, settle, written
 
 BANDS, ROWS, BITS = 32, 4, 4
 MINIMA = 256
@@ -101,17 +105,17 @@ def _band_keys(minima: np.ndarray) -> np.ndarray:
     return acc.view(np.int64)
 
 
-SIGNATURES = f"doc_id bigint, n_shingles bigint, digest binary, {', '.join(f'{s} bigint' for s in _SIG + _ODD)}, bands array<bigint>"
+SIGNATURES = f"node bigint, doc_id bigint, n_shingles bigint, digest binary, {', '.join(f'{s} bigint' for s in _SIG + _ODD)}, bands array<bigint>"
 
 
 def signatures(docs: DataFrame, n: int) -> DataFrame:
-    """One row per document: set size, set digest, packed signature, parity sketch and band keys."""
+    """One row for each of ``docs(node, doc_id, text)``: set size, set digest, packed signature, parity sketch and band keys."""
 
     def sign(batches):
         for batch in batches:
-            ids = batch.column(0)
+            nodes, ids = batch.column(0), batch.column(1)
             at = 0
-            for sets in shingle_sets(batch.column(1), n):
+            for sets in shingle_sets(batch.column(2), n):
                 some = [i for i, s in enumerate(sets) if len(s)]
                 packed = np.zeros((len(sets), LONGS + len(_ODD)), np.int64)
                 bands: list = [[]] * len(sets)
@@ -123,13 +127,13 @@ def signatures(docs: DataFrame, n: int) -> DataFrame:
                         bands[i] = row
                 digests = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]
                 yield pa.RecordBatch.from_arrays(
-                    [ids.slice(at, len(sets)), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), *(pa.array(packed[:, i]) for i in range(packed.shape[1])), pa.array(bands, pa.list_(pa.int64()))],
-                    names=["doc_id", "n_shingles", "digest", *_SIG, *_ODD, "bands"],
+                    [nodes.slice(at, len(sets)), ids.slice(at, len(sets)), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), *(pa.array(packed[:, i]) for i in range(packed.shape[1])), pa.array(bands, pa.list_(pa.int64()))],
+                    names=["node", "doc_id", "n_shingles", "digest", *_SIG, *_ODD, "bands"],
                 )
                 at += len(sets)
             release()
 
-    return docs.select(F.col("doc_id").cast("bigint"), F.col("text").cast("string")).mapInArrow(sign, SIGNATURES)
+    return docs.select("node", F.col("doc_id").cast("bigint"), F.col("text").cast("string")).mapInArrow(sign, SIGNATURES)
 
 
 def _equal_nibbles(a: str, b: str):
@@ -166,7 +170,7 @@ def _plausible(percent: int):
 
 def _confirmed(pairs: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
     """Pairs ``(a, b)`` whose full shingle sets reach the similarity."""
-    texts = docs.select(F.col("doc_id").cast("bigint").alias("id"), F.col("text").cast("string"))
+    texts = docs.select(F.col("node").alias("id"), F.col("text").cast("string"))
     both = pairs.join(texts.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a")
     both = both.join(texts.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b").select("a", "b", "text_a", "text_b")
 
@@ -198,11 +202,27 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
     Documents with ``100 * |A & B| >= percent * |A | B|`` are linked; ``component_id`` is the least
     doc_id reachable over links; ``kept`` marks the document that stays for its component.
     """
+    rows, names = identified(docs.select("doc_id", "text"), "node")
+    marked = _marked(rows, n, percent).select("doc_id", "n_shingles", "component", (F.col("node") == F.col("component")).alias("kept"))
+    if names is None:
+        return marked.select("doc_id", "n_shingles", F.col("component").alias("component_id"), "kept")
+    names = names.select(F.col("node").alias("component"), F.col("doc_id").alias("component_id"))
+    return marked.join(names, "component").select("doc_id", "n_shingles", "component_id", "kept")
+
+
+def _marked(docs: DataFrame, n: int, percent: int) -> DataFrame:
+    """``(node, doc_id, n_shingles, component)``, one row for each row of ``docs(node, doc_id, text)``."""
+    scratch: list[DataFrame] = []
+
+    def kept(df: DataFrame, label: str) -> DataFrame:
+        scratch.append(written(df, label))
+        return scratch[-1]
+
     signed = written(signatures(docs, n), "signatures")
-    full = signed.where("n_shingles > 0 and doc_id is not null")
-    same = written(full.groupBy("digest").agg(F.min("doc_id").alias("rep")), "same-sets")
-    nodes = written(
-        full.join(same, "digest").where("doc_id = rep").dropDuplicates(["rep"]).select("rep", F.col("n_shingles").alias("n"), *_SIG, *_ODD, "bands"),
+    full = signed.where("n_shingles > 0")
+    same = kept(full.groupBy("digest").agg(F.min("node").alias("rep")), "same-sets")
+    nodes = kept(
+        full.join(same, "digest").where("node = rep").dropDuplicates(["rep"]).select("rep", F.col("n_shingles").alias("n"), *_SIG, *_ODD, "bands"),
         "nodes",
     )
     slim = nodes.select("rep", "n", *_SIG, *_ODD)
@@ -217,26 +237,26 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
             placed = nodes.select("rep", "bands").join(comps, F.col("rep") == F.col("id"), "left").select("rep", "bands", F.coalesce("comp", "rep").alias("comp"))
         buckets = placed.select("rep", "comp", F.explode("bands").alias("key"))
         hubs = buckets.groupBy("key").agg(pick(F.struct("rep", "comp")).alias("hub"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi")
-        hubs = written(hubs.select("key", F.col("hub.rep").alias("hub"), F.col("hub.comp").alias("hub_comp")), "hubs")
+        hubs = kept(hubs.select("key", F.col("hub.rep").alias("hub"), F.col("hub.comp").alias("hub_comp")), "hubs")
         stars = buckets.join(hubs, "key").where("comp <> hub_comp").groupBy(F.col("rep").alias("a")).agg(pick("hub").alias("b"))
-        likely = written(stars, "stars").join(side("a_"), "a").join(side("b_"), "b").where(_plausible(percent)).select("a", "b")
-        found = written(_confirmed(likely, docs, n, percent), "links")
+        likely = kept(stars, "stars").join(side("a_"), "a").join(side("b_"), "b").where(_plausible(percent)).select("a", "b")
+        found = kept(_confirmed(likely, docs, n, percent), "links")
         settle(docs.sparkSession)
         links = found if links is None else links.unionByName(found)
-        comps = written(components(links, "a", "b"), "components")
+        comps = kept(components(links, "a", "b"), "components")
 
     placed = nodes.join(comps, F.col("rep") == F.col("id"), "left").select("rep", "n", *_SIG, *_ODD, "bands", F.coalesce("comp", "rep").alias("comp"))
-    placed = written(placed, "placed")
+    placed = kept(placed, "placed")
     mixed = (
         placed.select(F.explode("bands").alias("key"), "comp")
         .groupBy("key")
         .agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("size"))
         .where("lo <> hi")
     )
-    mixed = written(mixed.select("key", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks")), "mixed")
+    mixed = kept(mixed.select("key", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks")), "mixed")
     brief = F.transform("bands", lambda k: F.shiftright(k, 32).cast("int"))
     asked = placed.select("rep", F.posexplode("bands").alias("band", "key")).join(mixed, "key")
-    asked = written(asked.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")), "asked")
+    asked = kept(asked.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")), "asked")
     members = asked.join(placed.select("rep", "n", *_SIG, *_ODD, "comp", brief.alias("brief")), "rep")
     every = F.sequence(F.lit(0), F.col("blocks") - 1)
 
@@ -253,16 +273,26 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
         .select(F.greatest("a_rep", "b_rep").alias("a"), F.least("a_rep", "b_rep").alias("b"))
         .distinct()
     )
-    more = written(_confirmed(cross, docs, n, percent), "cross-links")
+    more = kept(_confirmed(cross, docs, n, percent), "cross-links")
     if not more.isEmpty():
-        comps = written(components(links.unionByName(more), "a", "b"), "components")
+        comps = kept(components(links.unionByName(more), "a", "b"), "components")
     ends = written(same.join(comps, F.col("rep") == F.col("id"), "left").select("digest", F.coalesce("comp", "rep").alias("comp")), "ends")
-    out = signed.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("digest")).alias("digest")).join(ends, "digest", "left")
-    component = F.coalesce("comp", "doc_id")
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
+    for table in scratch:
+        dropped(table)
+    out = signed.select("node", "doc_id", "n_shingles", "digest").join(ends, "digest", "left")
+    return out.select("node", "doc_id", "n_shingles", F.coalesce("comp", "node").alias("component"))
 
 
 def deduplicated(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of ``docs`` that stay, one document for each component, with their columns."""
-    gone = near_duplicates(docs, n, percent).where("not kept").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    """The rows of ``docs`` that stay, one document for each component, with their columns.
+
+    Of rows with equal doc_id and text the least by all columns stays.
+    """
+    rows, names = identified(docs, "_row")
+    marked = _marked(rows.select(F.col("_row").alias("node"), "doc_id", "text"), n, percent)
+    gone = marked.where("node <> component").select(F.col("node").alias("_row")).distinct()
+    left = rows.join(gone, "_row", "left_anti")
+    if names is None:
+        return left.select(*docs.columns)
+    one = left.groupBy("_row").agg(F.min(F.struct(*(F.col(f"`{c}`") for c in docs.columns))).alias("_one"))
+    return one.select(*(F.col(f"_one.`{c}`") for c in docs.columns))

@@ -17,8 +17,11 @@ shuffle, sorted by suffix; a streaming pass with one row of state finds later co
 suffixes whose runs differ ("open" ones: the edges of shared passages).  Only open runs are
 compared window by window, by the same family and shuffle.
 
-Defined cases: null texts are empty; rows that share a doc_id are the same document (a
-doc_id should have one text); null doc_ids come last, told apart by their text.
+Defined cases: null texts are empty; documents without a doc_id come last; those that share a
+doc_id (or have none) and differ in text are documents of their own, in the order of a hash of
+the text; rows equal in doc_id and text are one document and each gets its result (:mod:`rows`).
+An empty table gives no rows, extra columns are not carried, very long texts are indexed in
+pieces that overlap by ``length - 1`` bytes.
 """
 
 from __future__ import annotations
@@ -30,13 +33,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from edgemine.llm.rows import identified
 from edgemine.llm.words import CHUNK, U, bytes_of, chunks, mix, powers, prefix
 from edgemine.session import settle, written
 
 GRAM = 40
 #: A piece of a very long document, and the bits that hold a position in it.
 SEGMENT, MASK = 1 << 22, U((1 << 23) - 1)
-LAST = (1 << 63) - 1
 #: A run of windows is one number: first start * SPAN + number of windows.
 SPAN = 1 << 24
 
@@ -276,9 +279,9 @@ def without_repeats(docs: DataFrame, length: int = 100, gram: int = GRAM, digest
     Returns doc_id, n_bytes, n_removed, n_spans, removed (array of byte ranges) and kept (binary);
     with ``digest`` only kept_sha256 stands for the last two.
     """
-    null_key = F.lit(LAST) - F.xxhash64("text").bitwiseAND(F.lit((1 << 40) - 1).cast("bigint"))
-    keyed = docs.select("doc_id", F.col("text").cast("string").alias("text")).withColumn("doc", F.coalesce(F.col("doc_id").cast("bigint"), null_key))
-    found = repeated_ranges(keyed.select("doc", "text"), length, gram).groupBy("doc").agg(F.collect_list("pos").alias("runs"))
+    keyed, names = identified(docs.select(F.col("doc_id").cast("bigint"), F.col("text").cast("string").alias("text")), "doc")
+    alone = keyed if names is None else keyed.dropDuplicates(["doc"])
+    found = repeated_ranges(alone.select("doc", "text"), length, gram).groupBy("doc").agg(F.collect_list("pos").alias("runs"))
     tail = "kept_sha256 string" if digest else "removed array<struct<begin: bigint, end: bigint>>, kept binary"
     kind = pa.list_(pa.struct([("begin", pa.int64()), ("end", pa.int64())]))
 
