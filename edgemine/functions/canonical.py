@@ -95,6 +95,23 @@ def is_generating_parent(parent: Code, child: Code) -> bool:
     return child[:-1] == parent
 
 
+@lru_cache(maxsize=500_000)
+def last_edges(child: Code) -> tuple[int, ...]:
+    """Positions of the edges without which a pattern is its generating parent: those that an embedding can have got last."""
+    labels, edges = graph_of(child)
+    out = []
+    for q in range(len(edges)):
+        rest = edges[:q] + edges[q + 1 :]
+        place = {v: i for i, v in enumerate(sorted({v for i, j, _ in rest for v in (i, j)}))}
+        try:
+            without = canonical(tuple(labels[v] for v in place), tuple((place[i], place[j], le) for i, j, le in rest)).code
+        except ValueError:  # falls apart
+            continue
+        if without == child[:-1]:
+            out.append(q)
+    return tuple(out)
+
+
 @lru_cache(maxsize=100_000)
 def orbits(code: Code) -> tuple[int, ...]:
     return canonical(*graph_of(code)).orbits

@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgemine.functions.canonical import Canonical, Code, canonicalize, code_text, is_generating_parent, pattern_id
+from edgemine.functions.canonical import Canonical, Code, canonicalize, code_text, is_generating_parent, last_edges, pattern_id
 from edgemine.model import EMBEDDINGS, Budget, BudgetExceeded, assert_schema
 
 KEY = ["pid", "from_pos", "to_pos", "elabel", "nlabel"]
@@ -76,8 +76,11 @@ def register_extensions(raw: DataFrame) -> DataFrame:
 
 @dataclass
 class Children:
+    """Accepted patterns and the dictionary rows that lead to them; ``single`` if each comes from its generating parent alone."""
+
     patterns: dict[int, Pattern]
     rows: list[tuple]
+    single: bool = False
 
 
 def accepted_children(found: list, parents: dict[int, Pattern], dedup: str, budget: Budget, max_vertices: int | None = None, seen: set[int] | None = None) -> Children:
@@ -88,7 +91,7 @@ def accepted_children(found: list, parents: dict[int, Pattern], dedup: str, budg
     """
     if len(found) > budget.max_descriptors:
         raise BudgetExceeded(f"{len(found)} candidate descriptors")
-    out = Children({}, [])
+    out = Children({}, [], dedup == "generating_parent")
     for r in found:
         parent = parents[r.pid]
         child: Canonical = canonicalize(parent.code, r.from_pos, r.to_pos, r.elabel, r.nlabel)
@@ -102,28 +105,40 @@ def accepted_children(found: list, parents: dict[int, Pattern], dedup: str, budg
         if (known := out.patterns.get(pid)) is not None and known.code != child.code:
             raise RuntimeError("two codes share an id")
         out.patterns.setdefault(pid, Pattern(child.code, r.pid))
-        out.rows.append((r.pid, r.from_pos, r.to_pos, r.elabel, r.nlabel, pid, list(child.vertices), list(child.edges)))
+        out.rows.append((r.pid, r.from_pos, r.to_pos, r.elabel, r.nlabel, pid, list(child.vertices), list(child.edges), _rivals(child) if out.single else []))
     return out
 
 
+def _rivals(child: Canonical) -> list[bool]:
+    """For each edge of the parent, whether the child's embedding can have got it last."""
+    last = {child.edges[q] for q in last_edges(child.code)}
+    return [e in last for e in range(len(child.edges) - 1)]
+
+
 def materialize(raw: DataFrame, children: Children) -> DataFrame:
-    """Embeddings of the accepted children, one row an edge set whichever automorphic way it was reached."""
+    """Embeddings of the accepted children, one row an edge set whichever way it was reached.
+
+    A child's edge set is reached once for each edge without which it is an embedding of the generating parent, all of
+    whose embeddings are there.  The way that adds the greatest of these edges is taken: a test on the row itself, without a
+    shuffle.  Children that come from several parents are told apart by their edge sets instead.
+    """
     spark = raw.sparkSession
-    table = spark.createDataFrame(children.rows, "pid bigint, from_pos int, to_pos int, elabel int, nlabel int, child bigint, perm array<int>, eperm array<int>")
+    table = spark.createDataFrame(children.rows, "pid bigint, from_pos int, to_pos int, elabel int, nlabel int, child bigint, perm array<int>, eperm array<int>, rivals array<boolean>")
     if len(children.rows) <= BROADCAST_CHILDREN:
         table = F.broadcast(table)
     met = raw.join(table, KEY)
-    ext = F.when(F.col("to_pos") == 0, F.concat("vmap", F.array("nbr"))).otherwise(F.col("vmap"))
-    met = met.select("child", "comp", ext.alias("ext"), F.concat("emap", F.array("eid")).alias("eids"), "perm", "eperm")
-    rows = met.select(
-        F.col("child").alias("pid"),
-        "comp",
-        F.transform("eperm", lambda q: F.get("eids", q)).alias("emap"),
-        F.transform("perm", lambda q: F.get("ext", q)).alias("vmap"),
-        F.array_sort("eids").alias("eids"),
-    )
-    one = rows.groupBy("pid", "comp", "eids").agg(F.min(F.struct("emap", "vmap")).alias("m"))
-    return assert_schema(one.select("pid", "comp", F.col("m.emap").alias("emap"), F.col("m.vmap").alias("vmap")), EMBEDDINGS)
+    k, most = max(len(r[7]) for r in children.rows), max(len(r[6]) for r in children.rows)
+    if children.single:
+        for i in range(k - 1):
+            met = met.where(~F.get("rivals", F.lit(i)) | (F.get("emap", F.lit(i)) < F.col("eid")))
+    # written out position by position, which stays in generated code where a lambda would not
+    edges = F.array(*(F.coalesce(F.get("emap", F.get("eperm", F.lit(i))), F.col("eid")) for i in range(k)))
+    ends = F.slice(F.array(*(F.coalesce(F.get("vmap", F.get("perm", F.lit(i))), F.col("nbr")) for i in range(most))), F.lit(1), F.size("perm"))
+    rows = met.select(F.col("child").alias("pid"), "comp", edges.alias("emap"), ends.alias("vmap"))
+    if not children.single:
+        one = rows.groupBy("pid", "comp", F.array_sort("emap").alias("eids")).agg(F.min(F.struct("emap", "vmap")).alias("m"))
+        rows = one.select("pid", "comp", F.col("m.emap").alias("emap"), F.col("m.vmap").alias("vmap"))
+    return assert_schema(rows, EMBEDDINGS)
 
 
 def tables_of(spark: SparkSession, patterns: list[Pattern]) -> DataFrame:

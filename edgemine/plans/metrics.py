@@ -2,23 +2,10 @@
 
 from __future__ import annotations
 
-import time
-from collections.abc import Callable
-
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
-def bench(fn: Callable[[], object], repeats: int = 4) -> float:
-    """Least wall-clock seconds of some runs."""
-    times = []
-    for _ in range(max(1, repeats)):
-        start = time.perf_counter()
-        fn()
-        times.append(time.perf_counter() - start)
-    return min(times)
-
-
 def speedup(serial: float, parallel: float, read: float) -> float:
     """Ratio of times without input; each graph's own measured read time."""
     return (serial - read) / (parallel - read)

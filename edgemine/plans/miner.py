@@ -21,9 +21,10 @@ from collections import Counter
 from dataclasses import dataclass, field
 
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from edgemine.functions.canonical import code_from_text, code_text
 from edgemine.model import EMBEDDINGS, Budget, BudgetExceeded, LabeledGraph, MiningResult, ParallelPolicy
 from edgemine.operators.extend import BROADCAST_CHILDREN, Pattern, accepted_children, extend, materialize, register_extensions, seed_embeddings, seeds, tables_of
 from edgemine.operators.prepare import incidence, labelled_edges, prune_edges
@@ -54,6 +55,7 @@ class _Run:
     patterns: list[Pattern] = field(default_factory=list)
     kept: list[DataFrame] = field(default_factory=list)
     seen: set[int] = field(default_factory=set)
+    codes: dict[int, tuple] = field(default_factory=dict)
     lock: threading.Lock = field(default_factory=threading.Lock)
     phases: Counter = field(default_factory=Counter)
 
@@ -120,6 +122,9 @@ def _expand(run: _Run, parents: list[Pattern], rows: DataFrame) -> tuple[list[Pa
         if value >= run.min_freq or run.kind == "exact" and m.high >= run.min_freq:
             survivors.append(Pattern(p.code, p.parent, m.n_emb, value, m.low, m.high))
     with run.lock:
+        for p in survivors:
+            if run.codes.setdefault(p.pid, p.code) != p.code:
+                raise RuntimeError("two codes share an id")
         if run.dedup == "global":
             survivors = [p for p in survivors if p.pid not in run.seen]
             run.seen.update(p.pid for p in survivors)
@@ -134,6 +139,41 @@ def _expand(run: _Run, parents: list[Pattern], rows: DataFrame) -> tuple[list[Pa
     return survivors, live
 
 
+def _settings(run: _Run) -> str:
+    return f"min_freq={run.min_freq} support={run.kind} bounds={','.join(run.bounds)} dedup={run.dedup} max_vertices={run.max_vertices}"
+
+
+def _kept_size(run: _Run, spark: SparkSession, folder: str, level: list[Pattern], rows: DataFrame | None) -> None:
+    """Write the embeddings of a finished size, then its patterns: a size counts once its patterns are there."""
+    size = level[0].k if level else max(p.k for p in run.patterns) + 1
+    empty = spark.createDataFrame([], EMBEDDINGS)
+    (empty if rows is None else rows).write.mode("overwrite").parquet(f"{folder}/embeddings-{size}")
+    told = [(code_text(p.code), p.parent, p.n_emb, p.support, p.low, p.high, _settings(run)) for p in level]
+    spark.createDataFrame(told or [(None, None, None, None, None, None, _settings(run))], KEPT).coalesce(1).write.mode("overwrite").parquet(f"{folder}/patterns-{size}")
+
+
+KEPT = "code string, parent bigint, n_emb bigint, support bigint, low bigint, high bigint, settings string"
+
+
+def _resumed(run: _Run, spark: SparkSession, folder: str, level: list[Pattern], rows: DataFrame) -> tuple[list[Pattern], DataFrame | None]:
+    """The last finished size in the folder and all patterns before it, or the given first size."""
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+    files = path(folder).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    size = 2
+    while files.exists(path(f"{folder}/patterns-{size}/_SUCCESS")):
+        kept = spark.read.schema(KEPT).parquet(f"{folder}/patterns-{size}").collect()
+        if {r.settings for r in kept} != {_settings(run)}:
+            raise ValueError(f"{folder} holds a run with {kept[0].settings}")
+        level = [Pattern(code_from_text(r.code), r.parent, r.n_emb, r.support, r.low, r.high) for r in kept if r.code is not None]
+        run.patterns += level
+        run.seen.update(p.pid for p in level)
+        rows = spark.read.schema(EMBEDDINGS).parquet(f"{folder}/embeddings-{size}")
+        size += 1
+        if not level:
+            return [], None
+    return level, rows
+
+
 def _one_by_one(run: _Run, items: list[tuple[Pattern, DataFrame]]) -> list[tuple[Pattern, DataFrame]]:
     """The children of some patterns, each pattern a plan of its own: side by side (high) or in turn."""
     below: list[list[tuple[Pattern, DataFrame]]] = [[] for _ in items]
@@ -183,11 +223,14 @@ def mine(
     bounds: tuple[str, ...] = ("budget", "image"),
     keep_embeddings: bool = False,
     job_group: str | None = None,
+    checkpoint_dir: str | None = None,
 ) -> MiningResult:
     """Frequent patterns of at least ``min_freq`` (>= 1) edge-disjoint embeddings.
 
     ``parallel`` says which levels run side by side (see :class:`ParallelPolicy`); the patterns found are the same for
     all.  ``job_group`` names the jobs that register extensions, for ``metrics.stage_profile``.
+    ``checkpoint_dir`` (breadth, both levels) keeps each finished size in that folder; the same call on the same graph
+    goes on from the last size there, and a call with another threshold or measure is refused.
     ``max_edges`` and ``max_vertices`` cut by size only.  An empty graph, or a threshold above every
     edge type's count, gives an empty result.  Result columns: see ``model.PATTERNS``.
     """
@@ -200,6 +243,8 @@ def mine(
     if support not in ("greedy", "exact", "upper"):
         raise ValueError(f"support is greedy, exact or upper, not {support}")
     policy, budget = parallel or ParallelPolicy(), budget or Budget()
+    if checkpoint_dir is not None and (order != "breadth" or not policy.whole or keep_embeddings):
+        raise ValueError("checkpoint_dir goes with order breadth, both levels parallel and no kept embeddings")
     spark = graph.vertices.sparkSession
     began = time.perf_counter()
     labelled = written(prune_edges(labelled_edges(graph), min_freq), "labelled-edges")
@@ -235,8 +280,12 @@ def mine(
                     batches += [[x for x in below if x[0] in set(b)] for b in reversed(split)]
         elif order == "breadth":
             level, at = first, rows
-            while level and at is not None:
+            if checkpoint_dir is not None:
+                level, at = _resumed(run, spark, checkpoint_dir, level, at)
+            while level and at is not None and not (max_edges is not None and level[0].k >= max_edges):
                 level, at = _expand(run, level, at)
+                if checkpoint_dir is not None:
+                    _kept_size(run, spark, checkpoint_dir, level, at)
         else:
             todo = [(b, _only(rows, b)) for b in reversed(_batches(first, budget.frontier_rows))]
             while todo:

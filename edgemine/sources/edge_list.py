@@ -37,6 +37,6 @@ def read_text(spark: SparkSession, path: str) -> tuple[DataFrame, DataFrame]:
     return v, e
 
 
-def write_result(patterns: DataFrame, path: str) -> None:
-    """Patterns as Parquet in folders by size, so that one size is read alone."""
-    patterns.write.mode("overwrite").partitionBy("k").parquet(path)
+def write_result(patterns: DataFrame, path: str, mode: str = "errorifexists") -> None:
+    """Patterns as Parquet in folders by size, so that one size is read alone; a result that is there already is an error unless ``mode`` says otherwise."""
+    patterns.write.mode(mode).partitionBy("k").parquet(path)

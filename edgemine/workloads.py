@@ -205,11 +205,6 @@ def _level(spark, graph: LabeledGraph, k: int, min_freq: int = 1) -> tuple[list[
     return patterns, rows
 
 
-def _pattern_names(spark, graph: LabeledGraph, patterns: list[Pattern]) -> DataFrame:
-    names = graph.names()
-    return spark.createDataFrame([(p.pid, named_text(p.code, names)) for p in patterns], "pid bigint, pattern string")
-
-
 def path_text(code, names: dict[str, dict[int, str]]) -> str:
     """Vertex labels along a pattern that is a path, in the direction that reads less."""
     around: dict[int, list[int]] = {}
