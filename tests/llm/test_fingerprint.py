@@ -48,3 +48,44 @@ def test_defined_cases(spark):
     assert fp.compared(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     only = fp.compared(spark.createDataFrame([(5, "ab")], "doc_id long, text string")).first()
     assert only.edited_sha256 == hashlib.sha256(b"aa").hexdigest()
+
+
+def by_hand(text):
+    """The fingerprint from its definition, with another implementation of the hash."""
+    import re
+    import struct
+
+    import xxhash
+
+    def hashed(p, seed):
+        return xxhash.xxh64_intdigest(struct.pack("<i", seed), xxhash.xxh64_intdigest(p.encode(), 42))
+
+    items = re.findall(r"[^.!?\n]+[.!?\n]*|[.!?\n]+", text or "")
+    a, b = [hashed(p, 1) for p in items], [hashed(p, 2) for p in items]
+    spread = sum(1 << fp.WIDTH * k for k in range(fp.PER_LONG))
+    parts = [len(items)]
+    parts += [sum(part(h) for h in x) for x in (a, b) for part in (lambda h: h & 0xFFFFFFFF, lambda h: h >> 32)]
+    parts += [sum((h >> k) & spread for h in a) for k in range(fp.WIDTH)] + [sum(h >> 63 for h in a)]
+    bits = [sum(2 * ((h >> k) & 1) - 1 for h in a) for k in range(64)]
+    return "".join(f"{p % (1 << 62):016x}" for p in parts), bits
+
+
+def test_fingerprints_and_likeness_by_hand(spark):
+    texts = ["", None, "One line.\nTwo lines! Three? é\n", "same same same.", "same.\nsame.\nsame.", "\n\n..", "a long one " * 300 + ".", "中文。没有 dots", "One line.\nTwo lines! Four? é\n"]
+    rows = [(10 * i, t) for i, t in enumerate(texts)]
+    got = {r.doc_id: r for r in fp.compared(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    order = sorted(rows, reverse=True)
+
+    def cosine(x, y):
+        if by_hand(x)[0] == by_hand(y)[0]:
+            return 1.0
+        p, q = by_hand(x)[1], by_hand(y)[1]
+        size = (sum(v * v for v in p) * sum(v * v for v in q)) ** 0.5
+        return max(0.0, min(1.0, sum(v * w for v, w in zip(p, q)) / size)) if size else 0.0
+
+    for k, (i, text) in enumerate(order):
+        text, after = text or "", order[(k + 1) % len(order)][1] or ""
+        half = len(text) // 2
+        edited = text[: len(text) - half] + after[:half]
+        assert got[i].fingerprint == by_hand(text)[0] and got[i].edited_fingerprint == by_hand(edited)[0]
+        assert abs(got[i].near_edited - cosine(text, edited)) < 1e-9 and abs(got[i].near_next - cosine(text, after)) < 1e-9
