@@ -619,7 +619,7 @@ IDENTITY_GRAPHS_SQL = "SELECT graph, mode, true AS same FROM (SELECT unnest(['or
 
 
 def _dialogues(spark: SparkSession, sf_dir: str) -> tuple[LabeledGraph, int]:
-    return _build("dialogue_chain")(spark, sf_dir), max(2, round(60 * _scale(spark, sf_dir) / 0.01))
+    return _build("dialogue_chain")(spark, sf_dir), max(2, round(20 * _scale(spark, sf_dir) / 0.01))
 
 
 def speedup_measured(spark: SparkSession, sf_dir: str) -> DataFrame:
