@@ -188,8 +188,11 @@ def scanned(docs: DataFrame, forest=None, least: float = 0.5) -> DataFrame:
 
 
 def findings(docs: DataFrame, forest=None) -> DataFrame:
-    """One row per candidate: doc_id, start, found, score, is_secret."""
-    each = scanned(docs.select("doc_id", "text"), forest).select("doc_id", F.explode("findings").alias("f"))
+    """One row per candidate: doc_id, start, found, score, is_secret.
+
+    The outer explode keeps the planner from inferring a filter on the array, which would scan every text again to evaluate it.
+    """
+    each = scanned(docs.select("doc_id", "text"), forest).select("doc_id", F.explode_outer("findings").alias("f")).where("f is not null")
     return each.select("doc_id", F.col("f.start").cast("long").alias("start"), "f.found", "f.score", "f.is_secret")
 
 
