@@ -196,7 +196,8 @@ def judged(docs: DataFrame) -> DataFrame:
     if clash := {"q", "kept", "fences", *OWN} & set(docs.columns):
         raise ValueError(f"columns {sorted(clash)} clash with the result")
     marked = measured(docs)
-    limits = written(thresholds(sketches(marked)).select(F.struct("lang", "source").alias("g"), *(f"t_{m}" for m in METRICS)), "thresholds")
+    sketch = written(sketches(marked), "sketches")
+    limits = written(thresholds(sketch).select(F.struct("lang", "source").alias("g"), *(f"t_{m}" for m in METRICS)), "thresholds")
     limits = limits.select(F.xxhash64("g.lang", "g.source", F.isnull("g.lang"), F.isnull("g.source")).alias("_group"), F.col("g.lang").alias("_lang"), F.col("g.source").alias("_source"), *(f"t_{m}" for m in METRICS))
     if limits.count() <= BROADCAST_GROUPS:
         limits = F.broadcast(limits)
