@@ -49,3 +49,25 @@ def test_disjoint_check_looks_at_a_class_once_and_counts_every_order(spark, tabl
     monkeypatch.setattr(overlap, "disjoint_violations", twice)
     (row,) = workloads.disjoint_check(spark, "").collect()
     assert seen == [4] and row.violations > 0 and row.violations % 14 == 0
+
+
+def mined_alike(spark, monkeypatch, name):
+    """A query's rows, once from classes (which it must ask for) and once from every order."""
+    asked = []
+
+    def build(whole):
+        def of(graph):
+            asked.append(graph)
+            return builders.order_rings if whole else (builders.GRAPHS | builders.CLASSES)[graph]
+
+        return of
+
+    out = []
+    for whole in (False, True):
+        monkeypatch.setattr(workloads, "_build", build(whole))
+        out.append(Counter(workloads.queries()[name](spark, "").collect()))
+    assert out[0] == out[1] and out[0] and set(asked) == {"order_ring_classes"}
+
+
+def test_exact_rings(spark, tables, monkeypatch):
+    mined_alike(spark, monkeypatch, "mine_exact_order_rings")
