@@ -71,3 +71,7 @@ def mined_alike(spark, monkeypatch, name):
 
 def test_exact_rings(spark, tables, monkeypatch):
     mined_alike(spark, monkeypatch, "mine_exact_order_rings")
+
+
+def test_triangles(spark, tables, monkeypatch):
+    mined_alike(spark, monkeypatch, "triangle_order_rings")
