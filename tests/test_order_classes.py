@@ -75,3 +75,7 @@ def test_exact_rings(spark, tables, monkeypatch):
 
 def test_triangles(spark, tables, monkeypatch):
     mined_alike(spark, monkeypatch, "triangle_order_rings")
+
+
+def test_support_gap(spark, tables, monkeypatch):
+    mined_alike(spark, monkeypatch, "support_gap")
