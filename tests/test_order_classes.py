@@ -79,3 +79,7 @@ def test_triangles(spark, tables, monkeypatch):
 
 def test_support_gap(spark, tables, monkeypatch):
     mined_alike(spark, monkeypatch, "support_gap")
+
+
+def test_greedy_rings(spark, tables, monkeypatch):
+    mined_alike(spark, monkeypatch, "mine_greedy_order_rings")
