@@ -83,3 +83,7 @@ def test_support_gap(spark, tables, monkeypatch):
 
 def test_greedy_rings(spark, tables, monkeypatch):
     mined_alike(spark, monkeypatch, "mine_greedy_order_rings")
+
+
+def test_upper_rings(spark, tables, monkeypatch):
+    mined_alike(spark, monkeypatch, "mine_upper_order_rings")
