@@ -25,3 +25,9 @@ def test_speedups_of_lines_dealt_out(spark, monkeypatch):
     two, four = got[2], got[4]
     assert (two.graph, two.min_freq, two.mode) == ("A", 1, "F") and two.speedup == 1.5 and two.marginal is None
     assert four.speedup == round((63 - 0.03) / (31 - 0.03), 2) and four.marginal == 1.355 and not four.superlinear
+
+
+def test_pivot_of_lines_dealt_out(spark, monkeypatch):
+    lines(spark, monkeypatch, *THREE)
+    (row,) = workloads.speedup_pivot(spark, "").collect()
+    assert tuple(row) == ("A", 1, "F", 42.0, 31.0, 31.0, 31.0, 31.0, 31.0)
