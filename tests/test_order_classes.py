@@ -53,6 +53,7 @@ def test_disjoint_check_looks_at_a_class_once_and_counts_every_order(spark, tabl
 
 def mined_alike(spark, monkeypatch, name):
     """A query's rows, once from classes (which it must ask for) and once from every order."""
+    monkeypatch.setattr(workloads, "_scale", lambda spark, sf_dir: 0.0016)  # a threshold of 40
     asked = []
 
     def build(whole):
