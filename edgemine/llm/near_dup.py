@@ -53,7 +53,7 @@ _ODD = [f"o{i}" for i in range(CELLS // 64)]
 def shingle_sets(texts: pa.Array, n: int):
     """Sorted distinct shingle hashes of each text, a chunk of rows at a time."""
     data, offs = bytes_of(texts)
-    for i, j in chunks(offs, CHUNK):
+    for i, j in chunks(offs, CHUNK // 2):
         part = offs[i : j + 1] - offs[i]
         hashes, word_offs, _, _ = words(data[offs[i] : offs[j]], part, lower=True)
         shingles, gram_offs = grams(hashes, word_offs, n)

@@ -40,7 +40,7 @@ SPACE = "▁"
 #: Segments known to a task; beyond this it forgets them all and goes on.
 KNOWN = 400_000
 #: Bytes of text handled at a time, characters of new segments indexed at a time, and the length from which a segment is relaxed from left to right.
-PART, INDEXED, LONG = 1 << 22, 400_000, 256
+PART, INDEXED, LONG = 1 << 20, 100_000, 256
 #: Characters of a long segment that are indexed at a time, and symbol pairs remembered.
 BLOCK, PAIRS = 100_000, 200_000
 _NONE = np.int32(2**31 - 1)
@@ -385,6 +385,7 @@ def encoded(docs: DataFrame, model_file: str = MODEL, digests: bool = False) ->
     names = [*carried, "n_tokens", *(["ids_sha256", "decoded_sha256", "round_trip"] if digests else ["ids"])]
 
     def run(batches):
+        release()  # what this worker still holds of steps before
         model = model_of(blob.value)
         encoder = Encoder(model)
         for batch in batches:

@@ -52,7 +52,8 @@ def chunks(offs: np.ndarray, limit: int = CHUNK):
 
 
 def release() -> None:
-    """Give freed memory back to the system; Python workers live on between steps."""
+    """Give freed memory and the table of powers back to the system; Python workers live on between steps."""
+    _POW.update(p=np.ones(1, np.uint64), inv=np.ones(1, np.uint64))
     pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL(None).malloc_trim(0)
